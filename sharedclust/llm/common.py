@@ -27,6 +27,16 @@ def shared_folder(spark: SparkSession) -> str:
     return context.getCheckpointDir()
 
 
+#: Rows and bytes of an Arrow batch: a worker holds a few copies of one batch.
+BATCH = {"spark.sql.execution.arrow.maxRecordsPerBatch": 500, "spark.sql.execution.arrow.maxBytesPerBatch": 4 << 20}
+
+
+def small_batches(spark: SparkSession) -> None:
+    """Sets the session's Arrow batch limits to BATCH, to bound a worker's memory."""
+    for name, most in BATCH.items():
+        spark.conf.set(name, str(most))
+
+
 class Scratch:
     """Written intermediate tables: each `save` cuts the lineage and survives lost executors.
 

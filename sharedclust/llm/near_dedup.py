@@ -17,7 +17,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from . import textkernel as K
-from .common import Scratch, connected
+from .common import Scratch, connected, small_batches
 
 #: Slots of a signature (a prime) and the slots of one band: at a similarity of 0.8
 #: a pair misses all 42 bands once in about 10**7.
@@ -143,6 +143,7 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     groups are compared by signature, block by block, and verified too. No bucket is capped.
     """
     spark = docs.sparkSession
+    small_batches(spark)
     scratch = Scratch(spark, "near")
     texts = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text"))
     signed = scratch.save(texts.mapInArrow(_sign(shingle), SIGNED), "signed")

@@ -4,8 +4,24 @@ from __future__ import annotations
 
 from pyspark.sql import functions as F
 
+from . import bpe, pii
 from .common import read_table
 from .near_dedup import near_duplicates
+from .sharding import shard_documents
+
+
+def vocabulary_path() -> str:
+    from sharedclust import _tokenizer_assets
+
+    return _tokenizer_assets.path("byte_bpe_50k.json")
+
+
+def op5_personal_data(spark, sf_dir):
+    return pii.personal_data_digest(read_table(spark, sf_dir, "documents")).withColumnRenamed("id", "doc_id")
+
+
+def op6_forced_boundary_bpe(spark, sf_dir):
+    return bpe.encode_digest(read_table(spark, sf_dir, "documents"), vocabulary_path()).withColumnRenamed("id", "doc_id")
 
 
 def op7_near_duplicates(spark, sf_dir):
@@ -18,5 +34,23 @@ def op7_near_duplicates(spark, sf_dir):
     )
 
 
-QUERIES = {"op7_near_duplicates": op7_near_duplicates}
+def op9_kd_shards(spark, sf_dir):
+    placed = shard_documents(read_table(spark, sf_dir, "documents"), shards=24)
+    return placed.select(
+        F.col("id").alias("doc_id"),
+        "size",
+        "text_crc32",
+        F.lit("bytes").alias("law"),
+        F.col("shard").cast("int").alias("shard"),
+        F.col("slot").cast("int").alias("slot"),
+        F.lit(None).cast("int").alias("grown_shard"),
+    )
+
+
+QUERIES = {
+    "op5_personal_data": op5_personal_data,
+    "op6_forced_boundary_bpe": op6_forced_boundary_bpe,
+    "op7_near_duplicates": op7_near_duplicates,
+    "op9_kd_shards": op9_kd_shards,
+}
 ORACLE_SQL: dict[str, str] = {}
