@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import functions as F
 
-from . import bpe, pii
+from . import bpe, decontamination, pii, quality_rules, secrets, substring_dedup, toxicity
 from .common import read_table
 from .near_dedup import near_duplicates
 from .sharding import shard_documents
@@ -16,6 +16,23 @@ def vocabulary_path() -> str:
     return _tokenizer_assets.path("byte_bpe_50k.json")
 
 
+def op1_secrets(spark, sf_dir):
+    return secrets.secrets_digest(read_table(spark, sf_dir, "documents"), read_table(spark, sf_dir, "labels")).withColumnRenamed("id", "doc_id")
+
+
+def op2_toxicity(spark, sf_dir):
+    docs = read_table(spark, sf_dir, "documents")
+    model = toxicity.train(docs, read_table(spark, sf_dir, "labels"))
+    return toxicity.toxicity(docs, model).withColumnRenamed("id", "doc_id")
+
+
+def op3_quality_rules(spark, sf_dir):
+    judged = quality_rules.quality_verdicts(read_table(spark, sf_dir, "documents"), read_table(spark, sf_dir, "labels"))
+    return judged.select(
+        F.col("id").alias("doc_id"), "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "kept", "rule"
+    )
+
+
 def op5_personal_data(spark, sf_dir):
     return pii.personal_data_digest(read_table(spark, sf_dir, "documents")).withColumnRenamed("id", "doc_id")
 
@@ -34,6 +51,10 @@ def op7_near_duplicates(spark, sf_dir):
     )
 
 
+def op8_repeated_substrings(spark, sf_dir):
+    return substring_dedup.remove_repeats(read_table(spark, sf_dir, "documents"), window=200).withColumnRenamed("id", "doc_id")
+
+
 def op9_kd_shards(spark, sf_dir):
     placed = shard_documents(read_table(spark, sf_dir, "documents"), shards=24)
     return placed.select(
@@ -47,10 +68,20 @@ def op9_kd_shards(spark, sf_dir):
     )
 
 
+def op10_decontamination(spark, sf_dir):
+    judged = decontamination.contaminated_documents(read_table(spark, sf_dir, "documents"), read_table(spark, sf_dir, "benchmark"))
+    return judged.withColumnRenamed("id", "doc_id")
+
+
 QUERIES = {
+    "op1_secrets": op1_secrets,
+    "op2_toxicity": op2_toxicity,
+    "op3_quality_rules": op3_quality_rules,
     "op5_personal_data": op5_personal_data,
     "op6_forced_boundary_bpe": op6_forced_boundary_bpe,
     "op7_near_duplicates": op7_near_duplicates,
+    "op8_repeated_substrings": op8_repeated_substrings,
     "op9_kd_shards": op9_kd_shards,
+    "op10_decontamination": op10_decontamination,
 }
 ORACLE_SQL: dict[str, str] = {}

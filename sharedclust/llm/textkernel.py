@@ -10,6 +10,9 @@ import pyarrow as pa
 SPACES = b" \t\n\x0b\x0c\r"
 IS_SPACE = np.zeros(256, bool)
 IS_SPACE[list(SPACES)] = True
+#: Ends of words where punctuation does not belong to them.
+IS_PART = IS_SPACE.copy()
+IS_PART[[c for c in range(33, 127) if not chr(c).isalnum()]] = True
 LOWER = np.arange(256, dtype=np.uint8)
 LOWER[65:91] += 32
 _BASE = 0x9E3779B97F4A7C55
@@ -73,9 +76,9 @@ def blocks(offsets: np.ndarray) -> Iterator[tuple[int, int]]:
         row = stop
 
 
-def word_hashes(data: np.ndarray, offsets: np.ndarray, fold: bool = True):
-    """(hash, row) of every word; words end at white space and at text ends. fold: A-Z as a-z."""
-    solid = ~IS_SPACE[data]
+def word_hashes(data: np.ndarray, offsets: np.ndarray, ends: np.ndarray = IS_SPACE, form: np.ndarray = LOWER):
+    """(hash, row) of every word. ends: the bytes between words; form: what each byte counts as."""
+    solid = ~ends[data]
     begin, end = solid.copy(), solid.copy()
     begin[1:] &= ~solid[:-1]
     end[:-1] &= ~solid[1:]
@@ -85,19 +88,19 @@ def word_hashes(data: np.ndarray, offsets: np.ndarray, fold: bool = True):
     end[inner - 1] |= solid[inner - 1]
     first, last = np.flatnonzero(begin), np.flatnonzero(end) + 1
     up, down = Powers.of(len(data) + 1)
-    table = _BYTE[LOWER] if fold else _BYTE
+    table = _BYTE[form]
     total = np.zeros(len(data) + 1, np.uint64)
     np.cumsum(table[data] * up[: len(data)], out=total[1:])
     hashed = mix((total[last] - total[first]) * down[first] + (last - first).astype(np.uint64))
     return hashed, np.searchsorted(offsets, first, "right") - 1
 
 
-def shingle_sets(data: np.ndarray, offsets: np.ndarray, k: int):
+def shingle_sets(data: np.ndarray, offsets: np.ndarray, k: int, ends: np.ndarray = IS_SPACE, form: np.ndarray = LOWER):
     """(hash, row), sorted by row and hash, of each row's distinct k-word shingles.
 
     A text with fewer words has its whole sequence as one; a text without words has none.
     """
-    words, rows = word_hashes(data, offsets)
+    words, rows = word_hashes(data, offsets, ends, form)
     count = np.bincount(rows, minlength=len(offsets) - 1)
     factors = mix(np.arange(11, 11 + k, dtype=np.uint64)) | np.uint64(1)
     n = len(words) - k + 1
