@@ -6,8 +6,9 @@ from dataclasses import dataclass
 
 import numpy as np
 
-#: Buckets of the hashed features (a power of two), and documents a bucket must occur in to have a weight.
-BUCKETS, LEAST_DOCS = 1 << 18, 5
+#: Buckets of the hashed features (a power of two). A bucket has a weight if it occurs in so many documents
+#: and the labels of those are so many standard deviations from the mean label.
+BUCKETS, LEAST_DOCS, LEAST_DEVIATION = 1 << 18, 5, 4.0
 
 
 @dataclass
@@ -46,10 +47,12 @@ def fit(rows: Rows, label: np.ndarray, pairs: tuple[Rows, Rows] | None = None, p
     n = len(label)
     if not n:
         return weights, bias
-    allowed = np.bincount(rows.buckets, minlength=BUCKETS) >= LEAST_DOCS
     mean = float(np.clip(label.mean(), 1e-3, 1 - 1e-3))
     bias = float(np.log(mean / (1 - mean)))
     owner, seen, bias_seen = rows.owner, np.full(BUCKETS, 1e-8), 1e-8
+    held = np.bincount(rows.buckets, minlength=BUCKETS)
+    excess = np.bincount(rows.buckets, weights=label[owner] - mean, minlength=BUCKETS)
+    allowed = (held >= LEAST_DOCS) & (np.abs(excess) >= LEAST_DEVIATION * np.sqrt(np.maximum(held, 1) * mean * (1 - mean)))
     twins = [(p, p.owner) for p in pairs] if pairs and len(pairs[0].starts) > 1 else []
     for _ in range(steps):
         off = (sigmoid(rows.score(weights) + bias) - label) / n

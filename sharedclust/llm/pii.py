@@ -164,6 +164,20 @@ def find_personal_data(docs: DataFrame, id_col: str = "doc_id", text_col: str =
     return _mapped(docs, id_col, text_col, row, "spans array<struct<kind:string,start:int,stop:int>>; redacted string")
 
 
+def redacted_rows(docs: DataFrame, text_col: str = "text") -> DataFrame:
+    """`docs` with the personal data of `text_col` replaced by its kind; a null text stays null."""
+    small_batches(docs.sparkSession)
+    place = docs.columns.index(text_col)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        scanner = AnchorScanner()
+        for batch in batches:
+            texts = [None if t is None else redact(t, scanner.scan(t)) for t in batch.column(place).to_pylist()]
+            yield pa.RecordBatch.from_arrays([pa.array(texts, pa.string()) if i == place else batch.column(i) for i in range(batch.num_columns)], names=batch.schema.names)
+
+    return docs.mapInArrow(run, docs.schema)
+
+
 def redact(text: str, spans) -> str:
     """Overlapping spans go together, under the kind of the first."""
     out, done = [], 0

@@ -144,12 +144,16 @@ def verdict(rules: list[Rule]) -> Column:
     return out
 
 
+def _bin(value: Column, limits: list[float]) -> Column:
+    return F.size(F.filter(F.array(*map(F.lit, limits)), lambda x: value > x))
+
+
 def _counts(rows: DataFrame, limits: dict[str, list[float]]) -> dict[str, list[tuple[float, float]]]:
     """Good and bad growing rows in each bin of each statistic."""
     bins = F.explode(
         F.array(
             *[
-                F.struct(F.lit(s).alias("s"), F.aggregate(F.array(*map(F.lit, limits[s])), F.lit(0), lambda a, x, s=s: a + (F.col(s) > x).cast("int")).alias("b"))
+                F.struct(F.lit(s).alias("s"), _bin(F.col(s), limits[s]).alias("b"))
                 for s in limits
             ]
         )

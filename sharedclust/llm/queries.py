@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import functions as F
 
-from . import bpe, decontamination, pii, quality_rules, secrets, substring_dedup, toxicity
+from . import bpe, decontamination, pii, quality_rules, secrets, substring_dedup, toxicity, weak_quality
 from .common import read_table
 from .near_dedup import near_duplicates
 from .sharding import shard_documents
@@ -33,6 +33,10 @@ def op3_quality_rules(spark, sf_dir):
     )
 
 
+def op4_weak_quality(spark, sf_dir):
+    return weak_quality.weak_quality(read_table(spark, sf_dir, "documents")).withColumnRenamed("id", "doc_id")
+
+
 def op5_personal_data(spark, sf_dir):
     return pii.personal_data_digest(read_table(spark, sf_dir, "documents")).withColumnRenamed("id", "doc_id")
 
@@ -77,6 +81,7 @@ QUERIES = {
     "op1_secrets": op1_secrets,
     "op2_toxicity": op2_toxicity,
     "op3_quality_rules": op3_quality_rules,
+    "op4_weak_quality": op4_weak_quality,
     "op5_personal_data": op5_personal_data,
     "op6_forced_boundary_bpe": op6_forced_boundary_bpe,
     "op7_near_duplicates": op7_near_duplicates,
