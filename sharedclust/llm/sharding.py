@@ -11,7 +11,7 @@ columns are read, so extra columns cannot clash.
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from .common import Scratch
@@ -24,6 +24,14 @@ SLACK = 0.002
 SLOT_ROWS = 50_000
 
 
+def literal_rows(spark: SparkSession, columns: str, rows: list[tuple]) -> DataFrame:
+    """A small table of numbers and booleans, written out in SQL so that no Python runs on executors."""
+    fields = [c.split(" ") for c in columns.split(", ")]
+    lines = ", ".join("(" + ", ".join("NULL" if v is None else f"{v!r}D" if isinstance(v, float) else str(v) for v in row) + ")" for row in rows)
+    casts = ", ".join(f"CAST({name} AS {kind}) AS {name}" for name, kind in fields)
+    return spark.sql(f"SELECT {casts} FROM VALUES {lines} AS t({', '.join(name for name, _ in fields)})")
+
+
 def text_metadata(text: Column) -> dict[str, Column]:
     """Metadata of a text; equal texts agree in all of it."""
     size = F.coalesce(F.octet_length(text), F.lit(0)).cast("long")
@@ -49,7 +57,7 @@ def kd_shards(rows: DataFrame, weight: str, dims: list[str], group: str, tie: st
     while any(n > 1 for _, n in spans.values()):
         cuts = _cuts(tree, weight, names, tie, {b: n for b, (_, n) in spans.items() if n > 1}, SLACK * share)
         spans = {c: span for b, (lo, n) in spans.items() for c, span in (((2 * b, (lo, n // 2)), (2 * b + 1, (lo + n // 2, n - n // 2))) if n > 1 else ((b, (lo, n)),))}
-        table = rows.sparkSession.createDataFrame([(b, *c) for b, c in cuts.items()], "box int, axis int, cut long, cut_tie long")
+        table = literal_rows(rows.sparkSession, "box int, axis int, cut bigint, cut_tie bigint", [(b, *c) for b, c in cuts.items()])
         value = F.coalesce(*[F.when(F.col("axis") == i, F.col(k)) for i, k in enumerate(names)])
         right = (value > F.col("cut")) | ((value == F.col("cut")) & (F.col(tie) > F.col("cut_tie")))
         box = F.when(F.col("axis").isNull(), F.col("box")).otherwise(2 * F.col("box") + right.cast("int"))
@@ -77,9 +85,10 @@ def _cuts(tree: DataFrame, weight: str, names: list[str], tie: str, leaves: dict
         if b not in state:
             out[b] = (0, 0, 0)
     while state:
-        table = tree.sparkSession.createDataFrame(
+        table = literal_rows(
+            tree.sparkSession,
+            "box int, axis int, by_tie boolean, at bigint, lo bigint, step bigint",
             [(b, s["axis"], s["at"] is not None, s["at"], s["lo"], max(1, (s["hi"] - s["lo"]) // BINS + 1)) for b, s in state.items()],
-            "box int, axis int, by_tie boolean, at long, lo long, step long",
         )
         value = F.coalesce(*[F.when(F.col("axis") == i, F.col(k)) for i, k in enumerate(names)])
         sought = F.when(F.col("by_tie"), F.when(value == F.col("at"), F.col(tie))).otherwise(value)
@@ -90,7 +99,7 @@ def _cuts(tree: DataFrame, weight: str, names: list[str], tie: str, leaves: dict
             .groupBy("box", "bin")
             .agg(F.sum(weight).alias("w"))
         )
-        wish = tree.sparkSession.createDataFrame([(b, float(s["wish"] - s["below"])) for b, s in state.items()], "box int, wish double")
+        wish = literal_rows(tree.sparkSession, "box int, wish double", [(b, float(s["wish"] - s["below"])) for b, s in state.items()])
         running = F.sum("w").over(Window.partitionBy("box").orderBy("bin"))
         hit = (
             binned.select("box", "bin", "w", running.alias("upto"))
