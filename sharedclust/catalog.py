@@ -308,7 +308,7 @@ def _guided_by(kind: str, view: str = "P2", anchor: int = 2, follower: int = 2):
     return run
 
 
-for _kind in ("nearest", "all", "bounds", "sequential"):
+for _kind in ("nearest", "all", "bounds", "sequential", "chain"):
     query(f"assign_guided_{ {'all': 'allguides', 'sequential': 'intra'}.get(_kind, _kind) }", _follower_sql())(_guided_by(_kind))
 
 
@@ -351,6 +351,7 @@ _mode("joint_disjoint_attrs", "P6", DISJOINT, "joint_nested", 2)
 SEGMENT = TaskGroup([ClusterTask("two", 2, g(4), 0), ClusterTask("four", 4, g(4), 1), ClusterTask("narrow", 2, ("g0", "g2"), 2)])
 _mode("w1_segmentation", "CU", SEGMENT, "joint_cells", 3)
 _mode("events_joint", "EV", tasks(3, 5, d=4), "joint_nested", 3)
+_mode("w18_docs", "DOC", tasks(3, 4, d=4), "joint_nested", 2)
 
 CENTROID_TOY = TaskGroup([ClusterTask("a", 2, ("g0",), ((0.3 * 2**20,), (0.8 * 2**20,))), ClusterTask("b", 4, ("g0",), tuple((x * 2**20,) for x in (0.15, 0.5, 0.7, 0.95)))], "a", "b")
 TOY = (0.45, 0.40, 0.18, 0.75, 0.91, 0.58)

@@ -67,16 +67,20 @@ class Isolated:
 
     combine: partial sums before the shuffle; without it, every point crosses it.
     cache: the points stay in memory over jobs. concurrent: the jobs of the tasks run at once.
+    kernel: "expr" assigns by an unrolled expression, "arrow" in the batch, which large k needs.
     """
 
     combine: bool = True
     cache: bool = False
     concurrent: bool = False
+    kernel: str = "expr"
     shares_scan = False
     name = "isolated"
 
     def partials(self, points: DataFrame, group: TaskGroup, models: dict[str, np.ndarray]) -> DataFrame:
         union, frames = group.union_attributes(), []
+        if self.kernel == "arrow" and len(group.tasks) == 1:
+            return arrow_partials(points, group, models, joint=False)
         for i, t in enumerate(group.tasks):
             placed = points.select(*t.attributes).withColumn("c", label(t.attributes, models[t.name], t.metric))
             if not self.combine:
@@ -250,6 +254,7 @@ class _Spec:
     metric: dict[int, str]
     guided: dict[int, str]
     tables: dict[int, G.GuideTable] = field(default_factory=dict)
+    chain: dict[tuple[int, int], G.GuideTable] = field(default_factory=dict)
 
 
 def make_spec(group: TaskGroup, models: dict[str, np.ndarray], guided: str | None) -> _Spec:
@@ -269,9 +274,23 @@ def make_spec(group: TaskGroup, models: dict[str, np.ndarray], guided: str | Non
                 i = number[t.name]
                 spec.guided[i] = guided
                 spec.tables[i] = G.build(spec.models[spec.anchor][:, places], spec.models[i], t.metric)
+        if guided == "chain":
+            for at, t in enumerate(followers):
+                for earlier in followers[:at]:
+                    if earlier.attributes == t.attributes and earlier.metric == t.metric:
+                        i, j = number[t.name], number[earlier.name]
+                        spec.chain[j, i] = G.build(spec.models[j], spec.models[i], t.metric)
     return spec
 
 
+def _to_own(x: np.ndarray, c: np.ndarray, cluster: np.ndarray, form) -> np.ndarray:
+    """The rank value of each point to the centroid of its own cluster."""
+    out = np.empty(len(x))
+    for a in np.unique(cluster):
+        out[cluster == a] = form.block(x[cluster == a], c[a : a + 1])[:, 0]
+    return out
+
+
 def assign_block(x: np.ndarray, spec: _Spec) -> tuple[dict[int, np.ndarray], dict[int, np.ndarray]]:
     """(cluster, distances examined) of each task for a block of points over the union attributes."""
     own = x[:, spec.places[spec.anchor]]
@@ -288,13 +307,21 @@ def assign_block(x: np.ndarray, spec: _Spec) -> tuple[dict[int, np.ndarray], dic
         # In the follower's own subspace, so that a subset of the anchor's attributes may be guided too.
         inner = spec.models[spec.anchor][:, [spec.places[spec.anchor].index(a) for a in spec.places[i]]]
         same = spec.places[i] == spec.places[spec.anchor]
-        if kind in ("nearest", "sequential"):
+        if kind in ("nearest", "sequential", "chain"):
             if same:
                 radius = form.length(rank)
             else:
-                radius = np.empty(len(x))
-                for a in np.unique(p):
-                    radius[p == a] = form.length(form.block(mine[p == a], inner[a : a + 1])[:, 0])
+                radius = form.length(_to_own(mine, inner, p, form))
+            if kind == "chain":
+                mask = table.by_centroid[p] <= G.widened(2 * radius)[:, None]
+                for j in cluster:
+                    if (j, i) in spec.chain:
+                        # A follower that has its clusters already guides the next one as an anchor does.
+                        other = x[:, spec.places[j]]
+                        own = form.length(_to_own(other, spec.models[j], cluster[j], form))
+                        mask &= spec.chain[j, i].by_centroid[cluster[j]] <= G.widened(2 * own)[:, None]
+                cluster[i], examined[i] = K.guided_masked(mine, c, mask, metric)
+                continue
             search = K.guided_block if kind == "nearest" else K.guided_sequential
             cluster[i], examined[i] = search(mine, c, table, p, radius, metric)
         else:

@@ -19,6 +19,7 @@ MODES = {
     "isolated_raw": Isolated(combine=False),
     "isolated_cached": Isolated(cache=True),
     "isolated_concurrent": Isolated(concurrent=True),
+    "isolated_arrow": Isolated(kernel="arrow"),
     "scan_merged": ScanMerged(),
     "scan_merged_raw": ScanMerged(combine=False),
     "scan_merged_arrow": ScanMerged(kernel="arrow"),

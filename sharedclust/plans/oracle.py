@@ -28,6 +28,16 @@ VIEWS: dict[str, tuple[str, list[str], list[str]]] = {
         ["value", "CAST(hour(ts) AS DOUBLE)", "CAST(isodow(ts) - 1 AS DOUBLE)", "CAST(coalesce(CAST(json_extract_string(props, '$.k') AS BIGINT), 0) AS DOUBLE)"],
         ["event_id"],
     ),
+    "DOC": (
+        "(SELECT doc_id, coalesce(text, '') AS t FROM documents)",
+        [
+            "CAST(length(t) AS DOUBLE)",
+            "CAST(len(regexp_extract_all(t, '[A-Za-z]+')) AS DOUBLE)",
+            "CAST(length(t) - length(replace(t, chr(10), '')) + 1 AS DOUBLE)",
+            "len(regexp_extract_all(t, '[0-9]')) / greatest(length(t), 1)",
+        ],
+        ["doc_id"],
+    ),
 }
 
 
