@@ -29,7 +29,7 @@ ROUNDS = 100
 _SHAPE = np.arange(256, dtype=np.uint8)
 _SHAPE[48:58], _SHAPE[65:91], _SHAPE[97:123], _SHAPE[128:] = 48, 65, 97, 97
 _MARKED = np.zeros((6, 256), bool)
-for _i, _c in enumerate((b"#*$%&|<>", b"0123456789", bytes(range(65, 91)), b"!?", b".,;:", b"\n")):
+for _i, _c in enumerate((b"#*$%&|<>", b"0123456789", bytes(range(65, 91)), b"!?", b".,;:", bytes([*range(65, 91), *range(97, 123), *range(128, 256)]))):
     _MARKED[_i, list(_c)] = True
 
 
@@ -44,7 +44,9 @@ def statistics(data: np.ndarray, offsets: np.ndarray) -> dict[str, np.ndarray]:
     words, rows = K.word_hashes(data, offsets)
     count = np.bincount(rows, minlength=n)
     solid = _per_row(~K.IS_SPACE[data], offsets)
-    symbols, digits, capitals, marks, stops, _ = (_per_row(m[data], offsets) for m in _MARKED)
+    symbols, digits, capitals, marks, stops, letters = (_per_row(m[data], offsets) for m in _MARKED)
+    symbol = _MARKED[0][data]
+    symbol[1:] &= ~_MARKED[0][data][:-1]
     _, of_word = K.shingle_sets(data, offsets, 1)
     _, of_three = K.shingle_sets(data, offsets, 3)
     windows = np.maximum(count - 2, np.minimum(count, 1))
@@ -58,6 +60,8 @@ def statistics(data: np.ndarray, offsets: np.ndarray) -> dict[str, np.ndarray]:
         "words": count,
         "word_length": solid / one,
         "symbols": symbols / one,
+        "symbol_runs": _per_row(symbol, offsets) / one,
+        "letters": letters / np.maximum(solid, 1),
         "digits": digits / np.maximum(solid, 1),
         "capitals": capitals / np.maximum(solid, 1),
         "marks": marks / one,
@@ -79,6 +83,8 @@ def votes(x: dict[str, np.ndarray]) -> np.ndarray:
             judge(x["words"] >= 80, x["words"] < 20),
             judge((x["word_length"] > 2.5) & (x["word_length"] < 9), (x["word_length"] < 2) | (x["word_length"] > 15)),
             judge(x["symbols"] < 0.02, x["symbols"] > 0.2),
+            judge(x["symbol_runs"] < 0.02, x["symbol_runs"] > 0.2),
+            judge(x["letters"] > 0.93, x["letters"] < 0.85),
             judge(x["capitals"] < 0.1, x["capitals"] > 0.4),
             judge(x["marks"] < 0.02, x["marks"] > 0.2),
             judge((x["stops"] > 0.04) & (x["stops"] < 0.5), x["stops"] < 0.005),
@@ -145,7 +151,7 @@ def weak_quality(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
     scratch = Scratch(spark, "weak")
     rows = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text"))
     voted = scratch.save(rows.mapInArrow(_vote, "id long, votes string"), "votes")
-    seen = voted.groupBy("votes").count().collect()  # patterns of ten labellers, whatever the rows
+    seen = voted.groupBy("votes").count().collect()  # patterns of twelve labellers, whatever the rows
     patterns = np.array([[int(c) for c in r["votes"]] for r in seen])
     good = dict(zip([r["votes"] for r in seen], estimate(patterns, np.array([r["count"] for r in seen], float)).tolist(), strict=True))
     table = F.broadcast(spark.createDataFrame([(k, round(v, 9)) for k, v in good.items()] or [("", 0.5)], "votes string, posterior double"))
