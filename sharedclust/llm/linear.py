@@ -28,6 +28,11 @@ class Rows:
     def owner(self) -> np.ndarray:
         return np.repeat(np.arange(len(self.starts) - 1), np.diff(self.starts))
 
+    def among(self, allowed: np.ndarray) -> Rows:
+        """The same rows with the allowed buckets alone."""
+        kept = allowed[self.buckets]
+        return Rows(self.buckets[kept], np.concatenate(([0], np.cumsum(kept)))[self.starts])
+
     def score(self, weights: np.ndarray) -> np.ndarray:
         total = np.concatenate(([0.0], np.cumsum(weights[self.buckets], dtype=np.float64)))
         return total[self.starts[1:]] - total[self.starts[:-1]]
@@ -53,6 +58,9 @@ def fit(rows: Rows, label: np.ndarray, pairs: tuple[Rows, Rows] | None = None, p
     held = np.bincount(rows.buckets, minlength=BUCKETS)
     excess = np.bincount(rows.buckets, weights=label[owner] - mean, minlength=BUCKETS)
     allowed = (held >= LEAST_DOCS) & (np.abs(excess) >= LEAST_DEVIATION * np.sqrt(np.maximum(held, 1) * mean * (1 - mean)))
+    rows = rows.among(allowed)
+    owner = rows.owner
+    pairs = tuple(p.among(allowed) for p in pairs) if pairs else None
     twins = [(p, p.owner) for p in pairs] if pairs and len(pairs[0].starts) > 1 else []
     for _ in range(steps):
         off = (sigmoid(rows.score(weights) + bias) - label) / n

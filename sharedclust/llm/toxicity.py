@@ -26,7 +26,7 @@ from .common import small_batches
 from .linear import BUCKETS, Rows, fit, sigmoid
 
 #: Labelled rows that teach the model, at most (those with the smallest hash of their id).
-MAX_LABELLED = 12_000
+MAX_LABELLED = 10_000
 #: Weight of the counterfactual penalty.
 PENALTY = 1.0
 #: Identity terms, by group.
