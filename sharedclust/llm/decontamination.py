@@ -21,7 +21,7 @@ from pyspark.sql import functions as F
 MASKS = ("11011011", "1110010111", "101101001101")
 LEAST_WORDS = 5
 #: Share of an item's words that must be found on the diagonals of its hits.
-SHARE = 0.8
+SHARE = 0.7
 #: Windows of the benchmark that are broadcast, at most; beyond, both sides are dealt out by hash.
 MAX_BROADCAST = 1_000_000
 
