@@ -8,10 +8,11 @@ each distinct phrase once, with its count.
 
 Equal windows have equal triggers, so they are found from the trigger on: a window is a
 suffix of what stands before its trigger and a prefix of what follows. Phrases whose
-following bytes occur once in the corpus are settled as new, phrases that occur twice as repeated;
-for the rest, each distinct phrase of the dictionary is expanded into its windows, once for all its
-occurrences, and those are counted. Where an order by suffix rank would bring equal
-windows together, their fingerprints do: whether a window occurs elsewhere needs equality, not order.
+following bytes occur once in the corpus are settled as new, phrases that occur twice as repeated.
+The other phrases of the dictionary are brought together by their following bytes, once for all their
+occurrences; the suffixes of each such part of the dictionary are ranked in byte order by prefix
+doubling, and equal windows are neighbours in that order. Only parts with very many phrases, such as a common
+passage in ever new surroundings, are not ranked in one place: their windows are counted by fingerprint.
 
 Defined results: a null text is empty; texts shorter than the window lose nothing; the
 copies of repeated rows count as occurrences of each other; null ids are ids like any
@@ -35,6 +36,8 @@ from .common import Scratch, small_batches
 
 #: Bytes of a rolling hash, and places among which a window's trigger is sought.
 GRAM, REACH = 16, 100
+#: Distinct phrases with the same following bytes that are ranked in one place, and phrases ranked at once.
+PART, CHUNK = 1000, 2000
 
 
 class Parse:
@@ -118,25 +121,129 @@ def _phrases(window: int):
     return run
 
 
-def _members(lists, a: int, b: int) -> tuple[np.ndarray, np.ndarray]:
-    """(row, value) of the lists of rows a to b."""
+def _lists(lists, a: int, b: int) -> tuple[np.ndarray, pa.Array]:
+    """(row, values) of the lists of rows a to b."""
     part = lists.slice(a, b - a)
-    values = part.flatten().to_numpy(zero_copy_only=False).astype(np.int64)
     counts = pc.fill_null(pc.list_value_length(part), 0).to_numpy(zero_copy_only=False).astype(np.int64)
-    return np.repeat(np.arange(b - a), counts), values
+    return np.repeat(np.arange(b - a), counts), part.flatten()
+
+
+def _members(lists, a: int, b: int) -> tuple[np.ndarray, np.ndarray]:
+    rows, values = _lists(lists, a, b)
+    return rows, values.to_numpy(zero_copy_only=False).astype(np.int64)
+
+
+def _paired(rows: np.ndarray, prints: np.ndarray) -> np.ndarray:
+    return K.mix(rows.astype(np.uint64) * np.uint64(K._BASE) + prints.view(np.uint64))
+
+
+def _matched(rows: np.ndarray, prints: np.ndarray, own_rows: np.ndarray, own: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """All places (i, j) with (rows, prints)[i] equal to (own_rows, own)[j]."""
+    key, known = _paired(rows, prints), _paired(own_rows, own)
+    order = np.argsort(known, kind="stable")
+    lo, hi = np.searchsorted(known[order], key, "left"), np.searchsorted(known[order], key, "right")
+    left = np.repeat(np.arange(len(key)), hi - lo)
+    within = np.arange(len(left)) - np.repeat(np.cumsum(hi - lo) - (hi - lo), hi - lo)
+    return left, order[lo[left] + within]
 
 
 def _among(rows: np.ndarray, prints: np.ndarray, own_rows: np.ndarray, own: np.ndarray) -> np.ndarray:
     """Whether (row, print) is one of the pairs (own_rows, own)."""
     if not len(own):
         return np.zeros(len(rows), bool)
+    known, key = np.sort(_paired(own_rows, own)), _paired(rows, prints)
+    return known[np.minimum(np.searchsorted(known, key), len(known) - 1)] == key
 
-    def paired(r, p):
-        return K.mix(r.astype(np.uint64) * np.uint64(K._BASE) + p.view(np.uint64))
 
-    known = np.sort(paired(own_rows, own))
-    key = paired(rows, prints)
-    return known[np.minimum(np.searchsorted(known, key), len(known) - 1)] == key
+def _dictionary(window: int):
+    """Rows (id, text, closed, open, leading): the phrases that are still to be ranked, with their bytes."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for a, b, part, _, parse in _each(batch.column(1), window):
+                follow, phrase = parse.follow(), parse.phrase()
+                is_closed = _among(parse.row, phrase, *_members(batch.column(2), a, b))
+                is_open = ~is_closed & _among(parse.row, follow, *_members(batch.column(3), a, b))
+                leads = is_closed & _among(parse.row, phrase, *_members(batch.column(4), a, b))
+                which = np.flatnonzero(is_open | leads)
+                if len(which):
+                    raw = part.tobytes()
+                    yield pa.RecordBatch.from_arrays(
+                        [
+                            batch.column(0).take(pa.array(a + parse.row[which])),
+                            _signed(follow[which]),
+                            _signed(phrase[which]),
+                            pa.array(np.where(leads[which], 2, 1).astype(np.int32)),
+                            pa.array([raw[x:y] for x, y in zip(parse.first[which], parse.last[which] + window, strict=True)], pa.binary()),
+                        ],
+                        names=["id", "follow", "phrase", "weight", "body"],
+                    )
+
+    return run
+
+
+def suffix_ranks(data: np.ndarray, length: int) -> np.ndarray:
+    """The rank, in byte order, of the `length` bytes from each place on (at least 8); equal bytes have equal ranks.
+
+    Eight bytes are compared as numbers, then the ranks of two halves as pairs; the last
+    step lets the halves overlap. Places less than `length` from the end have no meaning.
+    """
+    n = len(data)
+    padded = np.concatenate((data, np.zeros(8, np.uint8)))
+    value = np.zeros(n, np.uint64)
+    for k in range(8):
+        value = value << np.uint64(8) | padded[k : n + k]
+    rank = np.unique(value, return_inverse=True)[1]
+    held = 8
+    while held < length:
+        step = min(held, length - held)
+        other = np.concatenate((rank[step:], np.zeros(min(step, n), rank.dtype)))
+        rank = np.unique(rank * (int(rank.max()) + 1) + other, return_inverse=True)[1]
+        held += step
+    return rank
+
+
+def _rank(window: int):
+    """Rows (id, follow, phrase, weight, body), sorted by `follow`: the repeated windows of each open phrase, as runs of places."""
+
+    def ranked(rows: pa.Table) -> pa.RecordBatch:
+        bodies = rows["body"].to_pylist()
+        size = np.array([len(x) for x in bodies])
+        edge = np.concatenate(([0], np.cumsum(size)))
+        rank = suffix_ranks(np.frombuffer(b"".join(bodies), np.uint8), window)
+        count = size - window + 1
+        number = np.repeat(np.arange(len(size)), count)
+        place = np.arange(count.sum()) - np.repeat(np.cumsum(count) - count, count)
+        own = rank[edge[number] + place]
+        weight = rows["weight"].to_numpy()
+        times = np.bincount(own, weights=weight[number])
+        again = (times[own] > 1) & (weight[number] == 1)
+        number, place = number[again], place[again]
+        new = np.ones(len(number), bool)
+        new[1:] = (number[1:] != number[:-1]) | (place[1:] != place[:-1] + 1)
+        at = np.flatnonzero(new)
+        end = np.append(at[1:], len(number))[: len(at)] - 1
+        of = pa.array(number[at])
+        return pa.RecordBatch.from_arrays(
+            [rows["id"].combine_chunks().take(of), rows["phrase"].combine_chunks().take(of), pa.array(place[at].astype(np.int32)), pa.array(place[end].astype(np.int32))],
+            names=["id", "phrase", "start", "stop"],
+        )
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held: list[pa.RecordBatch] = []
+        for batch in batches:
+            held.append(batch)
+            if sum(x.num_rows for x in held) >= CHUNK:
+                rows = pa.Table.from_batches(held)
+                follow = rows["follow"].to_numpy()
+                cut = int(np.searchsorted(follow, follow[-1], "left"))
+                if cut:
+                    yield ranked(rows.slice(0, cut))
+                held = rows.slice(cut).combine_chunks().to_batches()
+        if sum(x.num_rows for x in held):
+            yield ranked(pa.Table.from_batches(held))
+
+    return run
 
 
 def _windows(window: int):
@@ -162,7 +269,7 @@ def _windows(window: int):
 
 
 def _cut(window: int):
-    """Rows (id, text, whole, closed, open, found): what is left of each text."""
+    """Rows (id, text, whole, closed, runs, open, found): what is left of each text."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -171,18 +278,26 @@ def _cut(window: int):
                 follow, phrase = parse.follow(), parse.phrase()
                 is_closed = _among(parse.row, phrase, *_members(batch.column(3), a, b))
                 edge = np.zeros(len(part) + 1, np.int32)
-                np.add.at(edge, parse.first[is_closed], 1)
-                np.add.at(edge, parse.last[is_closed] + window, -1)
-                which = np.flatnonzero(~is_closed & _among(parse.row, follow, *_members(batch.column(4), a, b)))
-                number, start = parse.windows(which)
-                again = _among(parse.row[which][number], parse.print_of(start, start + window), *_members(batch.column(5), a, b))
-                np.add.at(edge, start[again], 1)
-                np.add.at(edge, start[again] + window, -1)
+
+                def lose(first, last, edge=edge):
+                    np.add.at(edge, first, 1)
+                    np.add.at(edge, last + window, -1)
+
+                lose(parse.first[is_closed], parse.last[is_closed])
+                of, runs = _lists(batch.column(4), a, b)
+                if len(of):
+                    names, start, stop = (runs.field(k).to_numpy() for k in ("phrase", "start", "stop"))
+                    left, right = _matched(parse.row, phrase, of, names)
+                    lose(parse.first[left] + start[right], parse.first[left] + stop[right])
+                which = np.flatnonzero(~is_closed & _among(parse.row, follow, *_members(batch.column(5), a, b)))
+                number, places = parse.windows(which)
+                again = _among(parse.row[which][number], parse.print_of(places, places + window), *_members(batch.column(6), a, b))
+                lose(places[again], places[again])
                 gone = np.cumsum(edge[:-1]) > 0
                 for i in range(b - a):
                     text, lost = part[at[i] : at[i + 1]], gone[at[i] : at[i + 1]]
-                    runs = int(lost[:1].sum() + (lost[1:] & ~lost[:-1]).sum())
-                    out.append((int(lost.sum()), runs, text[~lost].tobytes()))
+                    spans = int(lost[:1].sum() + (lost[1:] & ~lost[:-1]).sum())
+                    out.append((int(lost.sum()), spans, text[~lost].tobytes()))
             yield pa.RecordBatch.from_arrays(
                 [
                     batch.column(0),
@@ -212,19 +327,27 @@ def remove_repeats(docs: DataFrame, window: int = 200, id_col: str = "doc_id", t
     scratch.drop(parse)
     phrases = kept.groupBy("follow", "phrase").agg(F.count("*").alias("n"), F.min("id").alias("lead"))
     phrases = scratch.save(phrases, "phrases")
-    several = phrases.groupBy("follow").agg((F.count_if(F.col("n") == 1) > 0).alias("several"))
+    several = phrases.groupBy("follow").agg((F.count_if(F.col("n") == 1) > 0).alias("several"), (F.count("*") > PART).alias("many"))
     known = kept.distinct().join(phrases.where("n > 1"), ["follow", "phrase"], "left").join(several, "follow")
+    is_open, leads = F.col("n").isNull(), F.col("several") & (F.col("lead") == F.col("id"))
+    pick = lambda rows, value: F.collect_set(F.when(rows, F.col(value)))
     lists = known.groupBy("id").agg(
-        F.collect_set(F.when(F.col("n").isNotNull(), F.col("phrase"))).alias("closed"),
-        F.collect_set(F.when(F.col("n").isNull(), F.col("follow"))).alias("open"),
-        F.collect_set(F.when(F.col("several") & (F.col("lead") == F.col("id")), F.col("phrase"))).alias("leading"),
+        pick(~is_open, "phrase").alias("closed"),
+        pick(is_open & ~F.col("many"), "follow").alias("open"),
+        pick(leads & ~F.col("many"), "phrase").alias("leading"),
+        pick(is_open & F.col("many"), "follow").alias("common"),
+        pick(leads & F.col("many"), "phrase").alias("common_leading"),
     )
-    texts = rows.where(F.octet_length("text") >= window).join(lists, "id").select("id", "text", "closed", "open", "leading")
+    texts = rows.where(F.octet_length("text") >= window).join(lists, "id").select("id", "text", "closed", "open", "leading", "common", "common_leading")
     texts = scratch.save(texts, "texts")
-    windows = scratch.save(texts.mapInArrow(_windows(window), "id long, print long, weight int"), "windows")
+    part = texts.select("id", "text", "closed", "open", "leading").mapInArrow(_dictionary(window), "id long, follow long, phrase long, weight int, body binary")
+    ordered = part.repartition("follow").sortWithinPartitions("follow")
+    runs = ordered.mapInArrow(_rank(window), "id long, phrase long, start int, stop int")
+    runs = runs.groupBy("id").agg(F.collect_list(F.struct("phrase", "start", "stop")).alias("runs"))
+    windows = scratch.save(texts.select("id", "text", "closed", "common", "common_leading").mapInArrow(_windows(window), "id long, print long, weight int"), "windows")
     again = windows.groupBy("print").agg(F.sum("weight").alias("times")).where("times > 1").select("print")
     found = windows.where("weight = 1").select("id", "print").join(again, "print").groupBy("id").agg(F.collect_set("print").alias("found"))
-    full = texts.join(found, "id", "left").select("id", "text", F.sha2("text", 256).alias("whole"), "closed", "open", "found")
+    full = texts.join(runs, "id", "left").join(found, "id", "left").select("id", "text", F.sha2("text", 256).alias("whole"), "closed", "runs", "common", "found")
     cut = full.mapInArrow(_cut(window), "id long, whole string, n_removed long, n_spans long, kept_sha256 string, kept binary")
     columns = ["n_removed", "n_spans", "kept_sha256", *(["kept"] if with_kept else [])]
     cut = scratch.save(cut.where("n_removed > 0").select("id", "whole", *columns).dropDuplicates(["id", "whole"]), "cut")

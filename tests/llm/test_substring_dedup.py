@@ -2,10 +2,12 @@ import hashlib
 import random
 from collections import Counter
 
+import numpy as np
 import pytest
 
+from sharedclust.llm import substring_dedup
 from sharedclust.llm.queries import QUERIES
-from sharedclust.llm.substring_dedup import remove_repeats
+from sharedclust.llm.substring_dedup import remove_repeats, suffix_ranks
 
 
 def brute(texts, window):
@@ -33,8 +35,23 @@ def test_query_equals_brute_force(spark, sf, texts):
     assert {r.doc_id: values(r) for r in QUERIES["op8_repeated_substrings"](spark, sf).collect()} == want
 
 
+def test_suffix_ranks_are_in_byte_order():
+    rng = random.Random(5)
+    data = bytes(rng.choice(b"ab\0\xff") for _ in range(3000))
+    for length in (8, 17, 40, 200):
+        ranks = suffix_ranks(np.frombuffer(data, np.uint8), length)
+        parts = [data[i : i + length] for i in range(len(data) - length + 1)]
+        order = {x: n for n, x in enumerate(sorted(set(parts)))}
+        mine = ranks[: len(parts)]
+        dense = np.unique(mine, return_inverse=True)[1]
+        assert dense.tolist() == [order[x] for x in parts]
+
+
+@pytest.mark.parametrize("part", [1000, 2])
 @pytest.mark.parametrize("window", [40, 200])
-def test_made_texts_equal_brute_force(spark, window):
+def test_made_texts_equal_brute_force(spark, window, part, monkeypatch):
+    """part: with 2, nearly all of the dictionary takes the way of common passages."""
+    monkeypatch.setattr(substring_dedup, "PART", part)
     rng = random.Random(window)
     part = lambda n, letters="abcdefghij é\n": "".join(rng.choice(letters) for _ in range(n))
     shared = [part(rng.randrange(window // 2, 3 * window)) for _ in range(10)] + ["a" * 2 * window, "ab" * window, part(window), part(window - 1)]
