@@ -67,7 +67,7 @@ def op9_kd_shards(spark, sf_dir):
         "text_crc32",
         F.lit("bytes").alias("law"),
         F.col("shard").cast("int").alias("shard"),
-        F.col("slot").cast("int").alias("slot"),
+        F.col("slot").cast("long").alias("slot"),
         F.lit(None).cast("int").alias("grown_shard"),
     )
 
