@@ -21,6 +21,7 @@ import pyarrow as pa
 import regex
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from .common import small_batches
 
@@ -28,6 +29,8 @@ from .common import small_batches
 PATTERN = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
 #: Entries of the memo of pre-tokens; it is emptied when full.
 MEMO = 400_000
+#: Bytes up to which a fragment is merged by plain lists.
+SHORT = 64
 
 
 def byte_symbols() -> dict[str, int]:
@@ -48,10 +51,12 @@ class ForcedBoundaryBPE:
         self.ids = {bytes(raw[c] for c in token): i for token, i in model["vocab"].items()}
         self.bytes_of = {i: token for token, i in self.ids.items()}
         merges = (m if isinstance(m, list) else m.split(" ") for m in model["merges"])
-        self.merges = {}
+        self.merges: dict[int, int] = {}
+        self.made: list[int] = []
         for rank, (left, right) in enumerate(merges):
             one, two = (bytes(raw[c] for c in part) for part in (left, right))
-            self.merges[self.ids[one], self.ids[two]] = rank, self.ids[one + two]
+            self.merges[self.ids[one] << 32 | self.ids[two]] = rank
+            self.made.append(self.ids[one + two])
         special = [t for t in spec.get("added_tokens", []) if not (t["single_word"] or t["lstrip"] or t["rstrip"])]
         if len(special) != len(spec.get("added_tokens", [])):
             raise ValueError("added tokens that strip or need word limits are not supported")
@@ -68,39 +73,54 @@ class ForcedBoundaryBPE:
 
     def fragments(self, raw: bytes) -> list[bytes]:
         """The pieces of `raw` between its certain cuts."""
-        inside, out, start = self.inside, [], 0
-        for i in range(1, len(raw)):
-            if not inside[raw[i - 1] << 8 | raw[i]]:
-                out.append(raw[start:i])
-                start = i
-        out.append(raw[start:])
-        return out
+        inside = self.inside
+        cuts = [i for i, (a, b) in enumerate(zip(raw, raw[1:], strict=False), 1) if not inside[a << 8 | b]]
+        return [raw[a:b] for a, b in zip([0, *cuts], [*cuts, len(raw)], strict=True)] if cuts else [raw]
 
     def merge(self, raw: bytes) -> list[int]:
-        """Ids of one fragment: the lowest rank merges first, leftmost of equals, on a heap."""
-        whole = self.ids.get(raw) if len(raw) < 2 else None
-        if whole is not None:
-            return [whole]
+        """Ids of one fragment: the lowest rank merges first, leftmost of equals."""
+        return self._merge_short(raw) if len(raw) <= SHORT else self._merge_long(raw)
+
+    def _merge_short(self, raw: bytes) -> list[int]:
+        ids, rank_of, made = [self.single[b] for b in raw], self.merges.get, self.made
+        none = len(made)
+        ranks = [rank_of(a << 32 | b, none) for a, b in zip(ids, ids[1:], strict=False)]
+        while ranks:
+            least = min(ranks)
+            if least == none:
+                break
+            i = ranks.index(least)
+            ids[i] = made[least]
+            del ids[i + 1], ranks[i]
+            if i:
+                ranks[i - 1] = rank_of(ids[i - 1] << 32 | ids[i], none)
+            if i < len(ranks):
+                ranks[i] = rank_of(ids[i] << 32 | ids[i + 1], none)
+        return ids
+
+    def _merge_long(self, raw: bytes) -> list[int]:
+        """As for short fragments, on a heap, so that the work grows hardly faster than the length."""
         ids: list[int] = [self.single[b] for b in raw]
-        after, before = list(range(1, len(ids) + 1)), list(range(-1, len(ids) - 1))
-        merges, alive = self.merges, [True] * len(ids)
-        heap = []
-        for i in range(len(ids) - 1):
-            if (found := merges.get((ids[i], ids[i + 1]))) is not None:
-                heap.append((found[0], i, ids[i], ids[i + 1], found[1]))
-        heapq.heapify(heap)
+        n = len(ids)
+        after, before = list(range(1, n + 1)), list(range(-1, n - 1))
+        alive, heap = [True] * n, []
+
+        def offer(a: int, b: int) -> None:
+            if a >= 0 and b < n and (rank := self.merges.get(ids[a] << 32 | ids[b])) is not None:
+                heapq.heappush(heap, (rank, a, ids[a], ids[b]))
+
+        for i in range(n - 1):
+            offer(i, i + 1)
         while heap:
-            _, i, left, right, new = heapq.heappop(heap)
-            j = after[i] if alive[i] else len(ids)
-            if j >= len(ids) or ids[i] != left or ids[j] != right:
+            rank, i, left, right = heapq.heappop(heap)
+            j = after[i] if alive[i] else n
+            if j >= n or ids[i] != left or ids[j] != right:
                 continue
-            ids[i], alive[j] = new, False
-            after[i] = after[j]
-            if after[j] < len(ids):
+            ids[i], alive[j], after[i] = self.made[rank], False, after[j]
+            if after[j] < n:
                 before[after[j]] = i
-            for a, b in ((before[i], i), (i, after[i])):
-                if a >= 0 and b < len(ids) and (found := merges.get((ids[a], ids[b]))) is not None:
-                    heapq.heappush(heap, (found[0], a, ids[a], ids[b], found[1]))
+            offer(before[i], i)
+            offer(i, after[i])
         return [x for x, live in zip(ids, alive, strict=True) if live]
 
     def piece(self, text: str) -> tuple[int, ...]:
@@ -172,3 +192,20 @@ def encode_digest(docs: DataFrame, vocabulary: str, id_col: str = "doc_id", text
     small_batches(docs.sparkSession)
     source = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text"))
     return source.mapInArrow(run, "id long, n_tokens long, ids_sha256 string, decoded_sha256 string")
+
+
+def encode_rows(docs: DataFrame, vocabulary: str, text_col: str = "text") -> DataFrame:
+    """`docs` with `ids`, and with `restored`: whether decoding gives the text (null as empty) back."""
+    small_batches(docs.sparkSession)
+    place = docs.columns.index(text_col)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        coder = _local(vocabulary)
+        for batch in batches:
+            texts = [t or "" for t in batch.column(place).to_pylist()]
+            ids = [coder.encode(t) for t in texts]
+            same = [coder.decode(x) == t for x, t in zip(ids, texts, strict=True)]
+            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(ids, pa.list_(pa.int32())), pa.array(same)], names=[*batch.schema.names, "ids", "restored"])
+
+    schema = T.StructType([*docs.schema.fields, T.StructField("ids", T.ArrayType(T.IntegerType())), T.StructField("restored", T.BooleanType())])
+    return docs.mapInArrow(run, schema)
