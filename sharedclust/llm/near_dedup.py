@@ -10,7 +10,6 @@ import hashlib
 from collections.abc import Iterator
 
 import numpy as np
-import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -23,8 +22,10 @@ from .common import Scratch, connected, small_batches
 #: a pair misses all 42 bands once in about 10**7.
 SLOTS, BAND = 211, 5
 BANDS = SLOTS // BAND
-#: A pair is verified if its estimated similarity is within four deviations of the threshold.
-DEVIATIONS = 4.0
+#: Links between the members of one bucket that a first pass confirms per row, if they share so many buckets.
+SURE = 3
+#: Least 32-bit hashes of a set that stand for it within a bucket; smaller sets are kept whole.
+SKETCH = 4096
 #: Rows of a block when the members of one bucket are compared by signature.
 BLOCK = 512
 
@@ -34,7 +35,7 @@ SIGNED = T.StructType(
         T.StructField("n", T.LongType()),
         T.StructField("digest", T.BinaryType()),
         T.StructField("bands", T.ArrayType(T.LongType())),
-        T.StructField("sig", T.BinaryType()),
+        T.StructField("sketch", T.BinaryType()),
     ]
 )
 
@@ -52,7 +53,7 @@ def _sign(k: int):
                 edge = np.concatenate(([0], np.cumsum(count)))
                 parts = signed[:, : BANDS * BAND].reshape(b - a, BANDS, BAND)
                 keys = K.mix((parts * weights).sum(axis=2, dtype=np.uint64) ^ salt).astype(np.int64)
-                low = K.mix(signed).astype(np.uint16)
+                low = (hashed >> np.uint64(32)).astype(np.uint32)
                 some = count > 0
                 yield pa.RecordBatch.from_arrays(
                     [
@@ -66,7 +67,7 @@ def _sign(k: int):
                             pa.binary(),
                         ),
                         pa.array([keys[i] if some[i] else None for i in range(b - a)], pa.list_(pa.int64())),
-                        pa.array([low[i].tobytes() if some[i] else None for i in range(b - a)], pa.binary()),
+                        pa.array([np.unique(low[edge[i] : edge[i + 1]])[:SKETCH].tobytes() if some[i] else None for i in range(b - a)], pa.binary()),
                     ],
                     names=SIGNED.names,
                 )
@@ -109,27 +110,60 @@ def _verify(k: int, percent: int):
 
 
 def _likely(percent: int):
-    """The pairs of one block of a bucket in different groups whose signatures agree enough."""
-    share = percent / 100
-    least = int(np.floor(SLOTS * (share - DEVIATIONS * np.sqrt(share * (1 - share) / SLOTS))))
+    """Links that the pairs of two blocks of a bucket may need: between different groups, at most a few a row.
+
+    A pair is looked at in the first bucket that it shares. Sets that are kept whole
+    decide surely, up to hash collisions, and then join their groups here, so that no further pair of the
+    two is sought; sketches leave a margin of five deviations. All that is returned is verified on full sets.
+    """
+    share, margin = percent / 100, 0.005
+
+    def alike(x: np.ndarray, y: np.ndarray) -> tuple[float, bool]:
+        whole = len(x) < SKETCH and len(y) < SKETCH
+        if not whole:
+            bound = np.union1d(x, y)[: min(SKETCH, max(len(x), len(y)))][-1]
+            x, y = x[x <= bound], y[y <= bound]
+        small, large = (x, y) if len(x) < len(y) else (y, x)
+        if not len(small):
+            return 0.0, whole
+        at = np.minimum(np.searchsorted(large, small), len(large) - 1)
+        both = int((large[at] == small).sum())
+        return both / (len(x) + len(y) - both), whole
 
     def run(key: tuple[pa.Scalar, ...], table: pa.Table) -> pa.Table:
-        node, group = table["id"].to_numpy(), table["component"].to_numpy()
-        here, there = table["here"].to_numpy(), (key[1].as_py(), key[2].as_py())
-        size = table["n"].to_numpy()
-        sig = np.frombuffer(b"".join(table["sig"].to_pylist()), np.uint16).reshape(len(node), SLOTS)
+        bucket, there = key[0].as_py(), (key[1].as_py(), key[2].as_py())
+        node, here, size = (table[c].to_numpy() for c in ("id", "here", "n"))
+        names, group = np.unique(table["component"].to_numpy(), return_inverse=True)
+        root = list(range(len(names)))
+
+        def find(x):
+            while root[x] != x:
+                root[x] = root[root[x]]
+                x = root[x]
+            return x
+
+        bands = table["bands"].combine_chunks().flatten().to_numpy().reshape(len(node), BANDS)
+        sketch = [np.frombuffer(x.as_py(), np.uint32) for x in table["sketch"]]
         left, right = np.flatnonzero(here == there[0]), np.flatnonzero(here == there[1])
-        out_a, out_b = [], []
+        out = []
         for i in left:
             other = right[(group[right] != group[i]) & (100 * size[right] >= percent * size[i]) & (percent * size[right] <= 100 * size[i])]
             if there[0] == there[1]:
                 other = other[node[other] > node[i]]
-            if len(other):
-                close = other[(sig[other] == sig[i]).sum(axis=1) >= least]
-                out_a.append(np.minimum(node[close], node[i]))
-                out_b.append(np.maximum(node[close], node[i]))
-        none = [np.zeros(0, np.int64)]
-        return pa.table({"a": np.concatenate(out_a or none), "b": np.concatenate(out_b or none)})
+            if not len(other):
+                continue
+            common = bands[other] == bands[i]
+            other = other[(bands[i][common.argmax(axis=1)] == bucket) & (common.sum(axis=1) >= 2)]
+            for j in other:
+                if find(group[i]) == find(group[j]):
+                    continue
+                value, whole = alike(sketch[i], sketch[j])
+                slack = margin if whole else 5 * np.sqrt(share * (1 - share) / SKETCH)
+                if value >= share - slack:
+                    out.append((min(node[i], node[j]), max(node[i], node[j])))
+                    if whole and value >= share + margin:
+                        root[find(group[j])] = find(group[i])
+        return pa.table({"a": pa.array([x for x, _ in out], pa.int64()), "b": pa.array([y for _, y in out], pa.int64())})
 
     return run
 
@@ -137,10 +171,11 @@ def _likely(percent: int):
 def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", shingle: int = 2, percent: int = 80) -> DataFrame:
     """(id, n_shingles, component) for each row of `docs`.
 
-    Texts with one and the same set collapse first. Buckets of a band link each member
-    to the bucket's most shared member, so a bucket costs as many pairs as it has rows;
-    verified links form groups, and members of a bucket that are still in different
-    groups are compared by signature, block by block, and verified too. No bucket is capped.
+    Texts with one and the same set collapse first. A first pass links each row to the hub that
+    it shares most buckets with, one pair a row, and the confirmed links form groups.
+    Members of a bucket that are still in different groups are then compared
+    within it, block by block, and what may link is verified too. No bucket is capped, and no
+    step gives out more pairs than rows it got, but for pairs at the threshold.
     """
     spark = docs.sparkSession
     small_batches(spark)
@@ -148,36 +183,29 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     texts = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text"))
     signed = scratch.save(texts.mapInArrow(_sign(shingle), SIGNED), "signed")
     alike = signed.where("digest is not null and id is not null").groupBy("digest").agg(F.min("id").alias("first"))
-    sole = (
-        signed.join(alike, (signed["digest"] == alike["digest"]) & (signed["id"] == alike["first"]))
-        .select("id", "n", "bands", "sig")
-        .dropDuplicates(["id"])
-    )
-    sole = scratch.save(sole, "sole")
+    sole = signed.select("id", "digest", "bands").join(alike, "digest").where("id = first")
     rows = sole.select("id", F.explode("bands").alias("key"))
-    shared = rows.groupBy("key").agg(F.count("*").alias("members")).where("members > 1")
-    rows = scratch.save(rows.join(shared, "key"), "buckets")
+    shared = rows.groupBy("key").agg(F.count("*").alias("members"), F.min("id").alias("lo"), F.max("id").alias("hi")).where("lo < hi")
+    rows = scratch.save(rows.join(shared.select("key", "members"), "key"), "buckets")
     weight = rows.groupBy("id").agg(F.sum("members").alias("weight"))
     hub = rows.join(weight, "id").groupBy("key").agg(F.max(F.struct("weight", (-F.col("id")).alias("low"))).alias("top"))
     star = (
         rows.join(hub.select("key", (-F.col("top.low")).alias("hub")), "key")
         .where("id <> hub")
-        .select(F.least("id", "hub").alias("a"), F.greatest("id", "hub").alias("b"))
+        .groupBy("id", "hub")
+        .agg(F.count("*").alias("times"))
+        .where(F.col("times") >= SURE)
+        .groupBy("id")
+        .agg(F.max(F.struct("times", (-F.col("hub")).alias("low"))).alias("top"))
+        .select(F.least("id", -F.col("top.low")).alias("a"), F.greatest("id", -F.col("top.low")).alias("b"))
         .distinct()
     )
-    least = int(np.floor(SLOTS * (percent / 100 - DEVIATIONS * np.sqrt(percent / 100 * (1 - percent / 100) / SLOTS))))
-    one, two = (sole.select(F.col("id").alias(x), F.col("n").alias(f"n_{x}"), F.col("sig").alias(f"sig_{x}")) for x in "ab")
-    star = (
-        star.join(one, "a")
-        .join(two, "b")
-        .where((F.least("n_a", "n_b") * 100 >= F.greatest("n_a", "n_b") * percent) & (_agreement("sig_a", "sig_b") >= least))
-        .select("a", "b")
-    )
     star = scratch.save(star, "star")
 
     def confirmed(pairs: DataFrame) -> DataFrame:
         needed = pairs.select(F.col("a").alias("id")).unionByName(pairs.select(F.col("b").alias("id"))).distinct()
-        kept = scratch.save(texts.join(needed, "id", "left_semi").dropDuplicates(["id"]), "texts")
+        # The ids grow with the rows, so they are never broadcast: the plan is the same at every size.
+        kept = scratch.save(texts.join(needed.hint("merge"), "id", "left_semi").dropDuplicates(["id"]), "texts")
         full = pairs.join(kept.select(F.col("id").alias("a"), F.col("text").alias("text_a")), "a").join(
             kept.select(F.col("id").alias("b"), F.col("text").alias("text_b")), "b"
         )
@@ -193,11 +221,11 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     open_keys = mine.groupBy("key").agg(F.min("component").alias("lo"), F.max("component").alias("hi")).where("lo < hi").select("key")
     split = (
         mine.join(open_keys, "key")
-        .join(sole.select("id", "n", "sig"), "id")
+        .join(signed.select("id", "n", "bands", "sketch"), "id")
         .withColumn("parts", F.ceil(F.col("members") / BLOCK).cast("int"))
         .withColumn("here", F.pmod(F.xxhash64("id"), F.col("parts")).cast("int"))
         .withColumn("other", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)))
-        .select("key", "id", "component", "n", "sig", "here", F.least("here", "other").alias("x"), F.greatest("here", "other").alias("y"))
+        .select("key", "id", "component", "n", "bands", "sketch", "here", F.least("here", "other").alias("x"), F.greatest("here", "other").alias("y"))
     )
     rest = split.groupBy("key", "x", "y").applyInArrow(_likely(percent), "a long, b long").distinct()
     rest = scratch.save(rest.join(star, ["a", "b"], "left_anti"), "rest")
@@ -208,12 +236,3 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     out = signed.select("id", "n", "digest").join(same, "digest", "left").join(groups, F.col("first") == F.col("node"), "left")
     return out.select("id", F.col("n").alias("n_shingles"), F.coalesce("component", "first", "id").alias("component"))
 
-
-def _agreement(left: str, right: str):
-    @F.pandas_udf("int")
-    def agree(x: pd.Series, y: pd.Series) -> pd.Series:
-        a = np.frombuffer(b"".join(x), np.uint16).reshape(len(x), SLOTS)
-        b = np.frombuffer(b"".join(y), np.uint16).reshape(len(y), SLOTS)
-        return pd.Series((a == b).sum(axis=1, dtype=np.int32))
-
-    return agree(left, right)
