@@ -9,7 +9,7 @@ from pyspark.sql import SparkSession
 
 from sharedclust import workloads as W
 
-HEADLINE = ("w3_tasks_2", "w3_tasks_5", "w4_mixedk_2", "w4_mixedk_5", "w5_k_40_60", "w5_k_40_200", "w5_k_100_200", "w6_manyk_5", "w8_attrs_2", "w8_attrs_6")
+HEADLINE = ("w4_records_2", "w8_records_2", "w3_tasks_2", "w3_tasks_5", "w4_mixedk_2", "w4_mixedk_5", "w5_k_40_60", "w5_k_40_200", "w5_k_100_200", "w6_manyk_5", "w8_attrs_2", "w8_attrs_6")
 
 
 def main() -> None:
@@ -25,13 +25,13 @@ def main() -> None:
     )
     spark.sparkContext.setLogLevel("ERROR")
     chosen = [w for w in W.all_workloads() if w.name in HEADLINE]
-    W.run(spark, folder, chosen[0])  # code is compiled and workers are started before anything is timed
+    W.run(spark, folder, chosen[2])  # code is compiled and workers are started before anything is timed
     seconds, gains = {}, {}
     for w in chosen:
         found = W.run(spark, folder, w)
         seconds |= {f"{w.name}.{m}": s for m, s in found["seconds"].items()}
-        gains[w.name] = {k: found[k] for k in ("gain_over_isolated", "gain_over_scan_merged", "alpha", "saving") if k in found}
-    total = sum(s for k, s in seconds.items() if k.endswith((".joint", ".hybrid")))
+        gains[w.name] = {k: v for k, v in found.items() if k not in ("workload", "seconds")}
+    total = sum(s for k, s in seconds.items() if k.endswith((".joint", ".hybrid", ".joint_records")))
     print(json.dumps({"metric": "shared k-means, three iterations, joint and hybrid modes", "value": round(total, 3), "unit": "sec", "queries": seconds, "gains": gains, "sf": os.path.basename(folder.rstrip("/"))}))
     spark.stop()
 

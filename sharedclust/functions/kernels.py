@@ -11,25 +11,25 @@ from .metrics import METRICS, lengths
 NEAR_TIE = 1e-12
 #: Terms of a direct form beyond which the product form goes first.
 DIRECT_TERMS = 24
+#: Points of one dense product; points and centroids that are worth a slice of their own.
+BLOCK, LEAST_SLICE, LEAST_PREFIX = 4096, 128, 12
 
 
-def nearest(x: np.ndarray, c: np.ndarray, metric: str = "euclidean") -> tuple[np.ndarray, np.ndarray]:
-    """(cluster, rank value) of each point; of equal ones the lowest cluster."""
+def nearest(x: np.ndarray, c: np.ndarray, metric: str = "euclidean", ranked: bool = True) -> tuple[np.ndarray, np.ndarray | None]:
+    """(cluster, rank value if `ranked`) of each point; of equal ones the lowest cluster."""
     if not len(x):
         return np.zeros(0, np.int64), np.zeros(0)
     form = METRICS[metric].block
     if metric not in ("euclidean", "squared_euclidean") or c.size <= DIRECT_TERMS:
         rank = form(x, c)
         best = rank.argmin(axis=1)
-        return best, rank[np.arange(len(x)), best]
-    size = np.einsum("ij,ij->i", x, x)
-    rough = np.einsum("ij,ij->i", c, c)[None, :] - 2 * (x @ c.T)
-    best = rough.argmin(axis=1)
-    slack = NEAR_TIE * (size + np.einsum("ij,ij->i", c, c).max())
-    low = rough[np.arange(len(x)), best]
-    close = (rough <= (low + slack)[:, None]).sum(axis=1) > 1
-    if close.any():
-        best[close] = form(x[close], c).argmin(axis=1)
+        return best, rank[np.arange(len(x)), best] if ranked else None
+    best = np.empty(len(x), np.int64)
+    norm = np.einsum("ij,ij->i", c, c)
+    for at in range(0, len(x), BLOCK):
+        best[at : at + BLOCK] = _nearest_product(x[at : at + BLOCK], c, norm, c)
+    if not ranked:
+        return best, None
     diff = x - c[best]
     rank = diff[:, 0] * diff[:, 0]
     for j in range(1, x.shape[1]):
@@ -37,26 +37,79 @@ def nearest(x: np.ndarray, c: np.ndarray, metric: str = "euclidean") -> tuple[np
     return best, rank
 
 
+def _nearest_product(x: np.ndarray, c: np.ndarray, norm: np.ndarray, exact: np.ndarray, numbers: np.ndarray | None = None) -> np.ndarray:
+    """Nearest by the product form; points with a second candidate within rounding are compared in the direct form.
+
+    c may hold centroids in any order; `numbers` are their clusters, and `exact` all centroids in cluster order.
+    """
+    rough = x @ (-2 * c.T)
+    rough += norm
+    best = rough.argmin(axis=1)
+    at = np.arange(len(x))
+    low = rough[at, best]
+    if len(c) > 1:
+        rough[at, best] = np.inf
+        slack = NEAR_TIE * (np.einsum("ij,ij->i", x, x) + norm.max())
+        close = np.flatnonzero(rough.min(axis=1) <= low + slack)
+    else:
+        close = at[:0]
+    out = best if numbers is None else numbers[best]
+    if len(close):
+        among = np.arange(len(exact)) if numbers is None else np.sort(numbers)
+        out[close] = among[METRICS["euclidean"].block(x[close], exact[among]).argmin(axis=1)]
+    return out
+
+
 def guided_block(x: np.ndarray, c: np.ndarray, table: G.GuideTable, anchor: np.ndarray, radius: np.ndarray, metric: str = "euclidean"):
     """(cluster, distances examined) by prefix slices.
 
     Sorted by anchor and radius, the points of one anchor need growing prefixes of its order,
-    so a slice is one dense search over the prefix of its last point.
+    so a slice is one dense search over the longest prefix that a point of it needs.
     """
-    counts = table.counts(anchor, radius)
-    out = np.empty(len(x), np.int64)
-    order = np.lexsort((counts, anchor))
-    ends = np.flatnonzero(np.diff(anchor[order]) | (np.diff(_steps(counts[order])) != 0)) + 1
-    for part in np.split(order, ends) if len(order) else []:
-        prefix = np.sort(table.order[anchor[part[0]], : counts[part].max()])
-        found, _ = nearest(x[part], c[prefix], metric)
-        out[part] = prefix[found]
+    k = table.gap.shape[1]
+    product = metric in ("euclidean", "squared_euclidean")
+    out, counts = np.empty(len(x), np.int64), np.empty(len(x), np.int64)
+    order = np.argsort(anchor.astype(np.uint16), kind="stable")  # a radix sort
+    sorted_x, limit = x[order], G.widened(2 * radius[order])
+    norm = np.einsum("ij,ij->i", c, c)
+    found, seen = np.empty(len(x), np.int64), np.empty(len(x), np.int64)
+    edge = np.searchsorted(anchor[order], np.arange(len(table.gap) + 1))
+    for a in np.flatnonzero(np.diff(edge)):
+        lo, hi = edge[a], edge[a + 1]
+        numbers, need = table.order[a], np.searchsorted(table.gap[a], limit[lo:hi], "right")
+        seen[lo:hi] = need
+        places, norms = c[numbers], norm[numbers]
+        for part, n in _slices(need):
+            points = sorted_x[lo:hi] if part is None else sorted_x[lo:hi][part]
+            if product:
+                best = np.concatenate([_nearest_product(points[i : i + BLOCK], places[:n], norms[:n], c, numbers[:n]) for i in range(0, len(points), BLOCK)])
+            else:
+                prefix = np.sort(numbers[:n])
+                best = prefix[nearest(points, c[prefix], metric, ranked=False)[0]]
+            if part is None:
+                found[lo:hi] = best
+            else:
+                found[lo:hi][part] = best
+    out[order], counts[order] = found, np.minimum(seen, k)
     return out, counts
 
 
-def _steps(counts: np.ndarray) -> np.ndarray:
-    """Few sizes of prefixes: powers of two."""
-    return np.ceil(np.log2(np.maximum(counts, 1)))
+def _slices(need: np.ndarray):
+    """(points, prefix) of one anchor's points: those that need at most about half of the longest prefix apart, again and again."""
+    most = int(need.max())
+    left = None
+    while True:
+        half = most // 2
+        mine = need if left is None else need[left]
+        low = mine <= half
+        few = int(low.sum())
+        if half < LEAST_PREFIX or few < LEAST_SLICE or len(mine) - few < LEAST_SLICE:
+            yield left, most
+            return
+        here = np.flatnonzero(~low) if left is None else left[~low]
+        yield here, most
+        left = np.flatnonzero(low) if left is None else left[low]
+        most = int(need[left].max())
 
 
 def guided_masked(x: np.ndarray, c: np.ndarray, mask: np.ndarray, metric: str = "euclidean"):
@@ -87,7 +140,6 @@ def guided_sequential(x: np.ndarray, c: np.ndarray, table: G.GuideTable, anchor:
     return out, seen
 
 
-def sums(cluster: np.ndarray, k: int, g: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """(counts, sums) a cluster; exact, as a batch's sums of grid values stay below 2**53."""
-    n = np.bincount(cluster, minlength=k)
-    return n, np.stack([np.bincount(cluster, weights=g[:, j], minlength=k) for j in range(g.shape[1])], axis=1).astype(np.int64)
+def sums(cluster: np.ndarray, k: int, columns: list[np.ndarray]) -> tuple[np.ndarray, np.ndarray]:
+    """(counts, sums of each column) a cluster; exact, as a block's sums of grid values stay below 2**53."""
+    return np.bincount(cluster, minlength=k), np.stack([np.bincount(cluster, weights=v, minlength=k) for v in columns], axis=1).astype(np.int64)

@@ -23,6 +23,8 @@ from ..plans.tasks import TaskGroup
 from .assign import label
 
 LIMB = 20
+#: With guided="auto", followers of so many clusters are guided; a dense search of fewer is as fast as a lookup.
+WORTH = 128
 
 
 def schema(width: int) -> str:
@@ -269,10 +271,10 @@ def make_spec(group: TaskGroup, models: dict[str, np.ndarray], guided: str | Non
         require_metric(anchor.metric)
         for t in followers:
             require_metric(t.metric)
-            if t.metric == anchor.metric and set(t.attributes) <= set(anchor.attributes):
+            if t.metric == anchor.metric and set(t.attributes) <= set(anchor.attributes) and (guided != "auto" or t.k >= WORTH):
                 places = [list(anchor.attributes).index(a) for a in t.attributes]
                 i = number[t.name]
-                spec.guided[i] = guided
+                spec.guided[i] = "nearest" if guided == "auto" else guided
                 spec.tables[i] = G.build(spec.models[spec.anchor][:, places], spec.models[i], t.metric)
         if guided == "chain":
             for at, t in enumerate(followers):
@@ -301,7 +303,7 @@ def assign_block(x: np.ndarray, spec: _Spec) -> tuple[dict[int, np.ndarray], dic
         mine = x[:, spec.places[i]]
         kind = spec.guided.get(i)
         if kind is None:
-            cluster[i], examined[i] = K.nearest(mine, c, metric)[0], np.full(len(x), len(c))
+            cluster[i], examined[i] = K.nearest(mine, c, metric, ranked=False)[0], np.full(len(x), len(c))
             continue
         table, form = spec.tables[i], METRICS[metric]
         # In the follower's own subspace, so that a subset of the anchor's attributes may be guided too.
@@ -330,7 +332,20 @@ def assign_block(x: np.ndarray, spec: _Spec) -> tuple[dict[int, np.ndarray], dic
     return cluster, examined
 
 
-def arrow_partials(points: DataFrame, group: TaskGroup, models: dict[str, np.ndarray], joint: bool, guided: str | None = None, rows: int = 10_000) -> DataFrame:
+def _blocks(batches: Iterator[pa.RecordBatch], width: int, rows: int) -> Iterator[np.ndarray]:
+    """Grid values in blocks of about `rows`, whatever the batches: slices of guided points need company."""
+    held, size = [], 0
+    for batch in batches:
+        held.append(np.stack([batch.column(j).to_numpy() for j in range(width)], axis=1).astype(np.int64))
+        size += len(held[-1])
+        if size >= rows:
+            yield np.concatenate(held)
+            held, size = [], 0
+    if size:
+        yield np.concatenate(held)
+
+
+def arrow_partials(points: DataFrame, group: TaskGroup, models: dict[str, np.ndarray], joint: bool, guided: str | None = None, rows: int = 65_536) -> DataFrame:
     """Sums in the batch, one row a partition and occupied (anchor cluster, task, cluster).
 
     joint: the rows of a partition and anchor cluster go as one row, with the others nested, dealt out by the anchor
@@ -347,42 +362,44 @@ def arrow_partials(points: DataFrame, group: TaskGroup, models: dict[str, np.nda
         tasks = spec.followers if joint and spec.followers else [spec.anchor, *spec.followers]
         for i in tasks:
             total[i] = np.zeros((k1, len(spec.models[i]), width + 4), np.int64)
-        for whole in batches:
-            for at in range(0, whole.num_rows, rows):
-                batch = whole.slice(at, rows)
-                g = np.stack([batch.column(j).to_numpy() for j in range(width)], axis=1).astype(np.int64)
-                cluster, examined = assign_block(g.astype(float), spec)
-                squares = g * g
-                for place, i in enumerate(tasks):
-                    k = len(spec.models[i])
-                    cell = cluster[i] + k * cluster[spec.anchor] if joint else cluster[i]
-                    q = squares[:, spec.places[i]].sum(axis=1)
-                    wanted = np.zeros(width, bool)
-                    wanted[list(range(width)) if joint and place == 0 else spec.places[i]] = True
-                    work = examined[i] + (examined[spec.anchor] if joint and place == 0 and spec.followers else 0)
-                    n, s = K.sums(cell, k1 * k, np.concatenate((np.where(wanted, g, 0), (q >> LIMB)[:, None], (q & ((1 << LIMB) - 1))[:, None], work[:, None]), axis=1))
-                    total[i] += np.concatenate((n[:, None], s), axis=1).reshape(k1, k, width + 4)
-        out = []
+        for g in _blocks(batches, width, rows):
+            cluster, examined = assign_block(g.astype(float), spec)
+            for place, i in enumerate(tasks):
+                k = len(spec.models[i])
+                cell = cluster[i] + k * cluster[spec.anchor] if joint else cluster[i]
+                own = g[:, spec.places[i]]
+                q = np.einsum("ij,ij->i", own, own)
+                wanted = range(width) if joint and place == 0 else spec.places[i]
+                work = examined[i] + (examined[spec.anchor] if joint and place == 0 and spec.followers else 0)
+                n, s = K.sums(cell, k1 * k, [*[g[:, j] for j in wanted], q >> LIMB, q & ((1 << LIMB) - 1), work])
+                flat = total[i].reshape(k1 * k, width + 4)
+                flat[:, 0] += n
+                flat[:, [1 + j for j in wanted] + [width + 1, width + 2, width + 3]] += s
+        flat = []
         for i in tasks:
-            for a, c in zip(*np.nonzero(total[i][:, :, 0]), strict=True):
-                out.append((int(a) if joint else None, i, int(c), *map(int, total[i][a, c])))
+            a, c = np.nonzero(total[i][:, :, 0])
+            flat.append(np.concatenate((a[:, None], np.full((len(a), 1), i), c[:, None], total[i][a, c]), axis=1))
+        cells = np.concatenate(flat) if flat else np.zeros((0, width + 7), np.int64)
         if joint:
-            nested: dict[int, list] = {}
-            for row in out:
-                nested.setdefault(row[0], []).append({"task": row[1], "cluster": row[2], "sums": row[3:]})
-            yield pa.RecordBatch.from_arrays([pa.array(list(nested), pa.int32()), pa.array(list(nested.values()), cell_type)], names=["anchor", "cells"])
+            cells = cells[np.argsort(cells[:, 0], kind="stable")]
+            anchors, first = np.unique(cells[:, 0], return_index=True)
+            sums = pa.ListArray.from_arrays(pa.array(np.arange(len(cells) + 1) * (width + 4), pa.int32()), pa.array(cells[:, 3:].ravel()))
+            parts = pa.StructArray.from_arrays([pa.array(cells[:, 1].astype(np.int32)), pa.array(cells[:, 2].astype(np.int32)), sums], names=["task", "cluster", "sums"])
+            nested = pa.ListArray.from_arrays(pa.array(np.append(first, len(cells)), pa.int32()), parts)
+            yield pa.RecordBatch.from_arrays([pa.array(anchors.astype(np.int32)), nested], names=["anchor", "cells"])
         else:
-            yield pa.RecordBatch.from_arrays([pa.array([r[j] for r in out], pa.int32() if j < 3 else pa.int64()) for j in range(width + 7)], names=names)
+            columns = [pa.nulls(len(cells), pa.int32()), *[pa.array(cells[:, j].astype(np.int32)) for j in (1, 2)], *[pa.array(cells[:, j]) for j in range(3, width + 7)]]
+            yield pa.RecordBatch.from_arrays(columns, names=names)
 
     names = ["anchor", "task", "cluster", "n", *[f"s{j}" for j in range(width)], "q_hi", "q_lo", "examined"]
-    cell_type = pa.list_(pa.struct([("task", pa.int32()), ("cluster", pa.int32()), ("sums", pa.list_(pa.int64()))]))
     source = points.select(*spec.union)
     values = names[3:]
     if joint and m > 1:
         shipped = source.mapInArrow(run, "anchor int, cells array<struct<task:int,cluster:int,sums:array<bigint>>>")
         cores = points.sparkSession.sparkContext.defaultParallelism
         salts = max(1, -(-cores // len(spec.models[spec.anchor])))
-        dealt = shipped.withColumn("salt", F.pmod(F.spark_partition_id(), F.lit(salts))).repartition("anchor", "salt")
+        # Dealt by the anchor alone, the sums below need no second shuffle.
+        dealt = shipped.repartition("anchor") if salts == 1 else shipped.withColumn("salt", F.pmod(F.spark_partition_id(), F.lit(salts))).repartition("anchor", "salt")
         rows_ = dealt.select("anchor", F.inline("cells")).select("anchor", "task", "cluster", *[F.get("sums", j).alias(v) for j, v in enumerate(values)])
         return rows_.groupBy("anchor", "task", "cluster").agg(*[F.sum(v).alias(v) for v in values])
     return source.mapInArrow(run, schema(width)).groupBy("task", "cluster").agg(F.first("anchor").alias("anchor"), *[F.sum(v).alias(v) for v in values]).select(*names)

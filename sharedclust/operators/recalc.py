@@ -38,6 +38,22 @@ def joint(partials: DataFrame, group: TaskGroup, total_from: str | None = None)
     return merge_partials(partials).unionByName(of_anchor.withColumn("examined", F.lit(0).cast("decimal(30,0)")))
 
 
+def joint_rows(partials: DataFrame, group: TaskGroup) -> list[dict]:
+    """As `joint`, for few cells: one row an anchor cluster and follower cluster comes to the driver and is merged here."""
+    anchor, followers = group.roles()
+    first, source = group.number(anchor.name), group.number(followers[0].name)
+    values = [c for c in partials.columns if c not in ("anchor", "task", "cluster")]
+    out: dict[tuple[int, int], dict] = {}
+    for r in _merged(partials, "anchor", "task", "cluster").toArrow().to_pylist():
+        for key, counts in (((r["task"], r["cluster"]), True), ((first, r["anchor"]), False)):
+            if key[0] == first and r["task"] != source:
+                continue
+            row = out.setdefault(key, {"task": key[0], "cluster": key[1]} | dict.fromkeys(values, 0))
+            for v in values:
+                row[v] += int(r[v]) if counts or v != "examined" else 0
+    return list(out.values())
+
+
 def totals(partials: DataFrame, group: TaskGroup) -> DataFrame:
     return joint(partials, group) if len(group.tasks) > 1 and partials.where("anchor is not null").limit(1).count() else finish(partials)
 

@@ -27,12 +27,18 @@ MODES = {
     "joint_raw": Joint(combine=False),
     "joint_nested": Joint(layout="nested"),
     "joint_guided": Joint(layout="nested", guided="nearest"),
+    "joint_auto": Joint(layout="nested", guided="auto"),
     "joint_dense": Joint(layout="dense"),
     "hybrid": Hybrid(),
+    "hybrid_auto": Hybrid(guided="auto"),
     "hybrid_unguided": Hybrid(guided=None),
 }
 
 
+#: Cells (k of the anchor times the ks of the followers) that are merged in the driver; beyond, by a second grouping.
+DRIVER_CELLS = 100_000
+
+
 @dataclass
 class ClusterModelSet:
     """models: centroids of each task in grid units; counts: points of each cluster; history: one entry an iteration and task."""
@@ -156,6 +162,9 @@ def _iterate(points, group, models, mode):
         return [r for p in parts for r in p]
     partials = mode.partials(points, group, models)
     if isinstance(mode, Joint) and len(group.tasks) > 1:
+        anchor, followers = group.roles()
+        if len(models[anchor.name]) * sum(len(models[t.name]) for t in followers) <= DRIVER_CELLS:
+            return recalc.joint_rows(partials, group)
         return recalc.joint(partials, group).collect()
     return recalc.finish(partials).collect()
 

@@ -21,8 +21,13 @@ from .plans import costmodel, lloyd
 from .plans.tasks import ClusterTask, StopRule, TaskGroup
 from .sources import views
 
-#: One kernel for all modes, so that only the sharing differs.
-COMPARED = {"isolated": "isolated_arrow", "scan_merged": "scan_merged_arrow", "joint": "joint_guided", "hybrid": "hybrid"}
+#: One engine for all modes of a comparison, so that only the sharing differs. With expressions, records
+#: are emitted as published, one a point and task or one a point; the batch kernel sums before it emits.
+COMPARED = {
+    "isolated": "isolated_arrow", "scan_merged": "scan_merged_arrow", "joint": "joint_auto", "hybrid": "hybrid_auto",
+    "isolated_records": "isolated", "scan_merged_records": "scan_merged", "joint_records": "joint_cells",
+}
+BATCH, RECORDS = ("isolated", "scan_merged", "joint", "hybrid"), ("isolated_records", "scan_merged_records", "joint_records")
 
 
 @dataclass(frozen=True)
@@ -32,7 +37,7 @@ class Workload:
     name: str
     view: str
     group: TaskGroup
-    modes: tuple[str, ...] = ("isolated", "scan_merged", "joint", "hybrid")
+    modes: tuple[str, ...] = BATCH
     extra: Callable | None = None
     iterations: int = 3
 
@@ -63,7 +68,8 @@ def all_workloads() -> list[Workload]:
     p = TaskGroup([ClusterTask("P", 40, g(4), 0), ClusterTask("Q", 10, g(6), 1), ClusterTask("R", 20, g(12), 2)])
     orders = [Workload(f"w10_{w.name}", w.view, w.group, w.modes, iterations=1) for w in _orders("ABC", a)]
     orders += [Workload(f"w11_{w.name}", w.view, w.group, w.modes, iterations=1) for w in _orders("PQR", p)]
-    return [Workload("w1_segmentation", "CU", tasks(2, 4, 2, d=4)), *same, *mixed, *large, *sizes, *attrs, *orders]
+    records = [Workload("w4_records_2", "P3", tasks(2, 4), RECORDS), Workload("w8_records_2", "P2", tasks(4, 4, 4, d=2), RECORDS)]
+    return [*records, Workload("w1_segmentation", "CU", tasks(2, 4, 2, d=4)), *same, *mixed, *large, *sizes, *attrs, *orders]
 
 
 def timed(points: DataFrame, group: TaskGroup, mode, iterations: int, models=None, trials: int = 1) -> float:
@@ -82,11 +88,11 @@ def run(spark: SparkSession, folder: str, w: Workload, trials: int = 1) -> dict:
     models = lloyd.start(points, w.group)
     seconds = {m: round(timed(points, w.group, COMPARED[m], w.iterations, models, trials), 3) for m in w.modes}
     out = {"workload": w.name, "seconds": seconds}
-    best = min((seconds[m] for m in ("joint", "hybrid") if m in seconds), default=None)
-    if "isolated" in seconds:
-        out["gain_over_isolated"] = round(costmodel.gain(best, seconds["isolated"]), 3)
-    if "scan_merged" in seconds:
-        out["gain_over_scan_merged"] = round(costmodel.gain(best, seconds["scan_merged"]), 3)
+    for end in ("", "_records"):
+        best = min((seconds[m + end] for m in ("joint", "hybrid") if m + end in seconds), default=None)
+        for other in ("isolated", "scan_merged"):
+            if best and other + end in seconds:
+                out[f"gain_over_{other}{end}"] = round(costmodel.gain(best, seconds[other + end]), 3)
     if w.extra:
         out |= w.extra(points, w.group, models)
     return out
