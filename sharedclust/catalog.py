@@ -642,7 +642,7 @@ def cluster_contingency(spark, sf):
 
 @query(
     "cluster_rank_window",
-    _label_chain((2, 4), "CU", 4).sql("SELECT c_custkey, rank() OVER w AS place, dense_rank() OVER w AS dense, ntile(4) OVER (PARTITION BY label_t1 ORDER BY c_acctbal, c_custkey) AS part, round(percent_rank() OVER w, 6) AS share FROM (" + _SEGMENTS + ") WINDOW w AS (PARTITION BY label_t1 ORDER BY c_acctbal)"),
+    _label_chain((2, 4), "CU", 4).sql("SELECT c_custkey, CAST(rank() OVER w AS INTEGER) AS place, CAST(dense_rank() OVER w AS INTEGER) AS dense, CAST(ntile(4) OVER (PARTITION BY label_t1 ORDER BY c_acctbal, c_custkey) AS INTEGER) AS part, round(percent_rank() OVER w, 6) AS share FROM (" + _SEGMENTS + ") WINDOW w AS (PARTITION BY label_t1 ORDER BY c_acctbal)"),
 )
 def cluster_rank_window(spark, sf):
     w = Window.partitionBy("label_t1").orderBy("c_acctbal")

@@ -175,7 +175,7 @@ def op_shared_groupby(spark, sf):
     return found.select("spec", F.array_join("keys", "|").alias("keys"), "n", F.round("v0", 2).alias("v0"), F.round("v1", 2).alias("v1"))
 
 
-@query("op_mixed_group", "SELECT l_returnflag, count(*) AS n, sum(l_linenumber) AS sum_l_linenumber FROM lineitem GROUP BY 1")
+@query("op_mixed_group", "SELECT l_returnflag, count(*) AS n, CAST(sum(l_linenumber) AS BIGINT) AS sum_l_linenumber FROM lineitem GROUP BY 1")
 def op_mixed_group(spark, sf):
     from .operators.features import to_grid
 
@@ -198,13 +198,13 @@ def op_outer_join(spark, sf):
     return rows.groupBy(F.coalesce("n_name", F.lit("none")).alias("n_name")).agg(F.count("c_custkey").alias("customers"), F.count_distinct("s_suppkey").alias("suppliers"))
 
 
-@query("op_lag_shift", "SELECT user_id, sum(CASE WHEN value > before THEN 1 ELSE 0 END) AS rises FROM (SELECT user_id, value, lag(value) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS before FROM events) GROUP BY 1")
+@query("op_lag_shift", "SELECT user_id, CAST(sum(CASE WHEN value > before THEN 1 ELSE 0 END) AS BIGINT) AS rises FROM (SELECT user_id, value, lag(value) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS before FROM events) GROUP BY 1")
 def op_lag_shift(spark, sf):
     before = F.lag("value").over(Window.partitionBy("user_id").orderBy("ts", "event_id"))
     return table(spark, sf, "events").withColumn("before", before).groupBy("user_id").agg(F.sum(F.when(F.col("value") > F.col("before"), 1).otherwise(0)).alias("rises"))
 
 
-@query("docs_features", "SELECT doc_id, length(coalesce(text, '')) AS n_chars, len(regexp_extract_all(coalesce(text, ''), '[A-Za-z]+')) AS n_words, length(coalesce(text, '')) - length(replace(coalesce(text, ''), chr(10), '')) + 1 AS n_lines, round(len(regexp_extract_all(coalesce(text, ''), '[0-9]')) / greatest(length(coalesce(text, '')), 1), 6) AS digit_share FROM documents")
+@query("docs_features", "SELECT doc_id, CAST(length(coalesce(text, '')) AS INTEGER) AS n_chars, CAST(len(regexp_extract_all(coalesce(text, ''), '[A-Za-z]+')) AS INTEGER) AS n_words, CAST(length(coalesce(text, '')) - length(replace(coalesce(text, ''), chr(10), '')) + 1 AS INTEGER) AS n_lines, round(len(regexp_extract_all(coalesce(text, ''), '[0-9]')) / greatest(length(coalesce(text, '')), 1), 6) AS digit_share FROM documents")
 def docs_features(spark, sf):
     return views.documents(spark, sf).withColumn("digit_share", F.round("digit_share", 6))
 
@@ -242,7 +242,7 @@ def vectors_agreement(spark, sf):
     return frames[0].unionByName(frames[1]).unionByName(frames[2])
 
 
-@query("udtf_nearest_k", "SELECT * FROM (VALUES (0, 0, 0.1), (0, 1, 0.4), (1, 1, 0.2), (1, 2, 0.3)) AS t(id, cluster, distance)")
+@query("udtf_nearest_k", "SELECT * FROM (VALUES (0, 0, 0.1::DOUBLE), (0, 1, 0.4::DOUBLE), (1, 1, 0.2::DOUBLE), (1, 2, 0.3::DOUBLE)) AS t(id, cluster, distance)")
 def udtf_nearest_k(spark, sf):
     udtf.register(spark)
     places = json.dumps([[0.1], [0.6], [1.1]])
