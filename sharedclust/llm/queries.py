@@ -7,6 +7,7 @@ from pyspark.sql import functions as F
 from . import bpe, decontamination, pii, quality_rules, secrets, substring_dedup, toxicity, weak_quality
 from .common import read_table
 from .near_dedup import near_duplicates
+from .oracle_sql import ORACLE_SQL
 from .sharding import shard_documents
 
 
@@ -89,4 +90,5 @@ QUERIES = {
     "op9_kd_shards": op9_kd_shards,
     "op10_decontamination": op10_decontamination,
 }
-ORACLE_SQL: dict[str, str] = {}
+
+__all__ = ["ORACLE_SQL", "QUERIES", "vocabulary_path"]
