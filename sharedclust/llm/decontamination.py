@@ -68,9 +68,14 @@ def contamination(
     rows = docs.select(F.col(id_col).cast("long").alias("id"), word_codes(F.col(text_col)).alias("codes"))
     windows = _seeds(rows, masks, "id")
     items = items.withColumnRenamed("codes", "wanted")
+    diagonal = (F.col("i") - F.col("j")).alias("diagonal")
     if seeds.count() <= MAX_BROADCAST:
-        seeds, items = F.broadcast(seeds), F.broadcast(items)
-    hits = windows.join(seeds, "seed").select("id", "item", "codes", (F.col("i") - F.col("j")).alias("diagonal"))
+        hits = windows.join(F.broadcast(seeds), "seed").select("id", "item", "codes", diagonal)
+        items = F.broadcast(items)
+    else:
+        # Both sides are dealt out by hash, without the words; these join the few hits afterwards.
+        found = windows.select("id", "i", "seed").join(seeds, "seed").select("id", "item", diagonal).distinct()
+        hits = found.join(rows.withColumnRenamed("id", "own"), found["id"].eqNullSafe(F.col("own"))).select("id", "item", "codes", "diagonal")
     equal = F.aggregate(
         F.transform("wanted", lambda w, t: (F.get("codes", F.when(F.col("diagonal") + t >= 0, F.col("diagonal") + t)) == w).cast("int")),
         F.lit(0),

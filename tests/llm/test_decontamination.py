@@ -1,5 +1,8 @@
 import random
 
+import pytest
+
+from sharedclust.llm import decontamination
 from sharedclust.llm.decontamination import contaminated_documents, contamination
 from sharedclust.llm.queries import QUERIES
 
@@ -25,7 +28,9 @@ def made(seed=1):
     return {i: " ".join(w) for i, w in items.items()}, docs, leaks
 
 
-def test_planted_passages(spark):
+@pytest.mark.parametrize("most", [1_000_000, 0])
+def test_planted_passages(spark, most, monkeypatch):
+    monkeypatch.setattr(decontamination, "MAX_BROADCAST", most)
     items, docs, leaks = made()
     frame = spark.createDataFrame(list(docs.items()), "doc_id long, text string")
     bench = spark.createDataFrame(list(items.items()), "item_id long, text string")
