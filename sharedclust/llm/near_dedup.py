@@ -182,7 +182,8 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     scratch = Scratch(spark, "near")
     texts = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text"))
     signed = scratch.save(texts.mapInArrow(_sign(shingle), SIGNED), "signed")
-    alike = signed.where("digest is not null and id is not null").groupBy("digest").agg(F.min("id").alias("first"))
+    # Written first, so that a join of a hot digest has two plain shuffles, which adaptive execution splits.
+    alike = scratch.save(signed.where("digest is not null and id is not null").groupBy("digest").agg(F.min("id").alias("first")), "alike")
     sole = signed.select("id", "digest", "bands").join(alike, "digest").where("id = first")
     rows = sole.select("id", F.explode("bands").alias("key"))
     shared = rows.groupBy("key").agg(F.count("*").alias("members"), F.min("id").alias("lo"), F.max("id").alias("hi")).where("lo < hi")
