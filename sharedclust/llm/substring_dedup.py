@@ -322,12 +322,14 @@ def remove_repeats(docs: DataFrame, window: int = 200, id_col: str = "doc_id", t
     scratch = Scratch(spark, "repeats")
     rows = docs.select(F.coalesce(F.col(id_col).cast("long"), F.lit(-(1 << 62))).alias("id"), F.coalesce(F.col(text_col), F.lit("")).alias("text"))
     parse = scratch.save(rows.mapInArrow(_phrases(window), "id long, follow long, phrase long"), "parse")
-    twice = parse.groupBy("follow").count().where("count > 1").select("follow")
+    # Counts are written before they are joined, so that hot keys meet in plain shuffles, which adaptive execution splits.
+    twice = scratch.save(parse.groupBy("follow").count().where("count > 1").select("follow"), "twice")
     kept = scratch.save(parse.join(twice, "follow"), "dictionary")
     scratch.drop(parse)
     phrases = kept.groupBy("follow", "phrase").agg(F.count("*").alias("n"), F.min("id").alias("lead"))
     phrases = scratch.save(phrases, "phrases")
     several = phrases.groupBy("follow").agg((F.count_if(F.col("n") == 1) > 0).alias("several"), (F.count("*") > PART).alias("many"))
+    several = scratch.save(several, "several")
     known = kept.distinct().join(phrases.where("n > 1"), ["follow", "phrase"], "left").join(several, "follow")
     is_open, leads = F.col("n").isNull(), F.col("several") & (F.col("lead") == F.col("id"))
     pick = lambda rows, value: F.collect_set(F.when(rows, F.col(value)))
@@ -345,7 +347,7 @@ def remove_repeats(docs: DataFrame, window: int = 200, id_col: str = "doc_id", t
     runs = ordered.mapInArrow(_rank(window), "id long, phrase long, start int, stop int")
     runs = runs.groupBy("id").agg(F.collect_list(F.struct("phrase", "start", "stop")).alias("runs"))
     windows = scratch.save(texts.select("id", "text", "closed", "common", "common_leading").mapInArrow(_windows(window), "id long, print long, weight int"), "windows")
-    again = windows.groupBy("print").agg(F.sum("weight").alias("times")).where("times > 1").select("print")
+    again = scratch.save(windows.groupBy("print").agg(F.sum("weight").alias("times")).where("times > 1").select("print"), "again")
     found = windows.where("weight = 1").select("id", "print").join(again, "print").groupBy("id").agg(F.collect_set("print").alias("found"))
     full = texts.join(runs, "id", "left").join(found, "id", "left").select("id", "text", F.sha2("text", 256).alias("whole"), "closed", "runs", "common", "found")
     cut = full.mapInArrow(_cut(window), "id long, whole string, n_removed long, n_spans long, kept_sha256 string, kept binary")
