@@ -21,8 +21,9 @@ SELECT doc_id, CAST(len(s) AS BIGINT) AS n_shingles, c AS component_id, doc_id =
 #: Every 200-byte window of every text, in hexadecimal.
 REPEATED_SUBSTRINGS = """
 WITH h AS (SELECT doc_id, lower(hex(encode(coalesce(text, '')))) AS h FROM documents),
-p AS (SELECT doc_id, h, unnest(range(0, length(h) // 2)) AS i FROM h),
-k AS (SELECT doc_id, i, CASE WHEN i + 200 <= length(h) // 2 THEN md5(substr(h, 2 * i + 1, 400)) END AS k, substr(h, 2 * i + 1, 2) AS x FROM p),
+c AS (SELECT doc_id, length(h) // 2 AS n, b, substr(h, 2000 * b + 1, 2398) AS piece FROM (SELECT doc_id, h, unnest(range(0, (length(h) // 2 + 999) // 1000)) AS b FROM h)),
+p AS (SELECT doc_id, n, piece, b * 1000 + o AS i, o FROM (SELECT *, unnest(range(0, least(1000, n - b * 1000))) AS o FROM c)),
+k AS (SELECT doc_id, i, CASE WHEN i + 200 <= n THEN md5(substr(piece, 2 * o + 1, 400)) END AS k, substr(piece, 2 * o + 1, 2) AS x FROM p),
 t AS (SELECT k FROM k WHERE k IS NOT NULL GROUP BY k HAVING count(*) > 1),
 m AS (SELECT doc_id, i, x, max(CASE WHEN t.k IS NOT NULL THEN 1 ELSE 0 END) OVER (PARTITION BY doc_id ORDER BY i ROWS BETWEEN 199 PRECEDING AND CURRENT ROW) AS gone FROM k LEFT JOIN t ON k.k = t.k),
 v AS (SELECT *, gone = 1 AND coalesce(lag(gone) OVER (PARTITION BY doc_id ORDER BY i), 0) = 0 AS starts FROM m),
