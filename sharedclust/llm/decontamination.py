@@ -3,7 +3,9 @@
 A mask selects some of the words of a window and ignores the others, so a window whose
 ignored words were substituted still has the same hash. Hashes of the benchmark's windows
 are joined with those of the documents' windows; around each hit the item is laid over
-the document on the hit's diagonal, and the equal words are counted.
+the document on the hit's diagonal, and the equal words are counted. The seeds are so many and
+so light that an item of which SHARE is left on one diagonal always has a hit there.
+A diagonal with less than that counts as a part of an item if one of the heavier MASKS fits on it.
 
 Defined results: a null or empty text, or a null benchmark text, matches nothing; items of
 fewer than five words cannot be told from ordinary speech and are left out; rows with a null id are
@@ -22,6 +24,10 @@ MASKS = ("11011011", "1110010111", "101101001101")
 LEAST_WORDS = 5
 #: Share of an item's words that must be found on the diagonals of its hits.
 SHARE = 0.7
+#: The masks that are sought. Of SHARE or more of any five or more words, one of the first five fits at some place
+#: (words that no window of five holds four of are at most three in five, but for items of seven and eight words,
+#: which the fifth is for); each of MASKS has one of the six within it.
+SEEDS = ("1111", "11101", "11011", "10111", "1100011", "101101001101")
 #: Windows of the benchmark that are broadcast, at most; beyond, both sides are dealt out by hash.
 MAX_BROADCAST = 1_000_000
 
@@ -62,11 +68,9 @@ def contamination(
         .where(F.size("codes") >= LEAST_WORDS)
         .select("item", "codes", F.size("codes").alias("length"))
     )
-    few = [r["length"] for r in items.where(F.col("length") < min(map(len, MASKS))).select("length").distinct().collect()]
-    masks = MASKS + tuple("1" * n for n in sorted(few))
-    seeds = _seeds(items, masks, "item").select("item", "seed", F.col("i").alias("j")).distinct()
+    seeds = _seeds(items, SEEDS, "item").select("item", "seed", F.col("i").alias("j")).distinct()
     rows = docs.select(F.col(id_col).cast("long").alias("id"), word_codes(F.col(text_col)).alias("codes"))
-    windows = _seeds(rows, masks, "id")
+    windows = _seeds(rows, SEEDS, "id")
     items = items.withColumnRenamed("codes", "wanted")
     diagonal = (F.col("i") - F.col("j")).alias("diagonal")
     if seeds.count() <= MAX_BROADCAST:
@@ -76,12 +80,13 @@ def contamination(
         # Both sides are dealt out by hash, without the words; these join the few hits afterwards.
         found = windows.select("id", "i", "seed").join(seeds, "seed").select("id", "item", diagonal).distinct()
         hits = found.join(rows.withColumnRenamed("id", "own"), found["id"].eqNullSafe(F.col("own"))).select("id", "item", "codes", "diagonal")
-    equal = F.aggregate(
-        F.transform("wanted", lambda w, t: (F.get("codes", F.when(F.col("diagonal") + t >= 0, F.col("diagonal") + t)) == w).cast("int")),
-        F.lit(0),
-        lambda a, x: a + F.coalesce(x, F.lit(0)),
-    )
-    found = hits.join(items, "item").select("id", "item", "diagonal", "length", equal.alias("equal"))
+    at = lambda t: F.get("codes", F.when(F.col("diagonal") + t >= 0, F.col("diagonal") + t))
+    same = F.array_join(F.transform("wanted", lambda w, t: F.when(at(t) == w, F.lit("1")).otherwise(F.lit("0"))), "")
+    equal = F.length(F.replace("same", F.lit("0"), F.lit("")))
+    found = hits.join(items, "item").select("id", "item", "diagonal", "length", same.alias("same")).withColumn("equal", equal)
+    fits = F.col("same").rlike("|".join(MASKS).replace("0", "."))
+    whole = (F.col("length") < min(map(len, MASKS))) & (F.col("equal") == F.col("length"))
+    found = found.where((F.col("equal") / F.col("length") >= share) | fits | whole)
     laid = found.groupBy("id", "item", "diagonal").agg(F.max("equal").alias("equal"), F.first("length").alias("length"))
     total = laid.groupBy("id", "item").agg((F.sum("equal") / F.first("length")).alias("share"))
     return total.where(F.col("share") >= share).select("id", "item", F.least("share", F.lit(1.0)).alias("share"))

@@ -40,6 +40,49 @@ def test_planted_passages(spark, most, monkeypatch):
     assert got == leaks
 
 
+def most_equal(n):
+    """The most words of n that can be equal although no seed fits anywhere; by the last words alone."""
+    best, span = {"": 0}, max(map(len, decontamination.SEEDS))
+    for _ in range(n):
+        new = {}
+        for before, count in best.items():
+            for c in "01":
+                now = before + c
+                if not any(len(now) >= len(m) and all(k == "0" or x == "1" for k, x in zip(m, now[-len(m) :], strict=True)) for m in decontamination.SEEDS):
+                    new[now[1 - span :]] = max(new.get(now[1 - span :], 0), count + int(c))
+        best = new
+    return max(best.values())
+
+
+def test_seeds_fit_whatever_is_substituted():
+    assert [n for n in range(decontamination.LEAST_WORDS, 80) if most_equal(n) >= -(-7 * n // 10)] == []
+
+
+def laid_over(text, item):
+    """The largest share of the item's words that lie over equal words, at any offset."""
+    text, item = text.split(), item.split()
+    return max((sum(0 <= g + k < len(text) and text[g + k] == w for k, w in enumerate(item)) for g in range(-len(item), len(text))), default=0) / len(item)
+
+
+@pytest.mark.parametrize("most", [1_000_000, 0])
+def test_substituted_items_equal_laying_over_everywhere(spark, most, monkeypatch):
+    monkeypatch.setattr(decontamination, "MAX_BROADCAST", most)
+    rng = random.Random(3)
+    items = {n: " ".join(f"i{n}x{k}" for k in range(n)) for n in range(5, 25)}
+    docs = {0: " ".join("changed" if k in (0, 5, 10) else f"i15x{k}" for k in range(15))}
+    for n, item in items.items():
+        for _ in range(25):
+            words = item.split()
+            for k in rng.sample(range(n), rng.choice([3 * n // 10, 3 * n // 10, 3 * n // 10 + 1])):
+                words[k] = "changed"
+            docs[len(docs)] = " ".join(["before"] * rng.randrange(3) + words + ["after"] * rng.randrange(3))
+    want = {(d, i) for d, text in docs.items() for i, item in items.items() if laid_over(text, item) >= decontamination.SHARE}
+    frame = spark.createDataFrame(list(docs.items()), "doc_id long, text string")
+    got = contamination(frame, spark.createDataFrame(list(items.items()), "item_id long, text string")).collect()
+    assert want - {(r.id, r.item) for r in got} == set() and (0, 15) in want
+    assert all(round(r.share, 6) == round(laid_over(docs[r.id], items[r.item]), 6) for r in got)
+
+
 def test_query_finds_whole_items(spark, sf, texts):
     bench = {r.item_id: r.text for r in spark.read.parquet(f"{sf}/benchmark.parquet").collect()}
     rows = {r.doc_id: r for r in QUERIES["op10_decontamination"](spark, sf).collect()}
