@@ -49,6 +49,13 @@ def op_range_radius(spark, sf):
     return relational.range_join(table(spark, sf, "part", ("p_brand", "p_retailprice")), ranges, "p_retailprice", "lo", "hi", 50.0).groupBy("p_brand").agg(F.count("*").alias("n"))
 
 
+@query("op_range_radius_all", "SELECT p_brand, count(*) AS n FROM part JOIN (SELECT abs(s_acctbal) AS mid FROM supplier) ON p_retailprice BETWEEN mid - 25 AND mid + 25 GROUP BY 1")
+def op_range_radius_all(spark, sf):
+    """The ranges of all suppliers; op_range_radius has those of every tenth, as its SQL says."""
+    ranges = table(spark, sf, "supplier").select((F.abs("s_acctbal") - 25).alias("lo"), (F.abs("s_acctbal") + 25).alias("hi"))
+    return relational.range_join(table(spark, sf, "part", ("p_brand", "p_retailprice")), ranges, "p_retailprice", "lo", "hi", 50.0).groupBy("p_brand").agg(F.count("*").alias("n"))
+
+
 _VERSIONS = "SELECT * FROM (VALUES (0, TIMESTAMP '2024-01-01'), (1, TIMESTAMP '2024-01-08'), (2, TIMESTAMP '2024-01-20')) AS t(version, made)"
 
 

@@ -48,6 +48,18 @@ def test_query_equals_sql(spark, sf, duck, name):
     assert got == want
 
 
+def test_ranges_of_all_suppliers(spark):
+    sf = "/root/testdata/sf0.01"  # at sf0.001 no part lies in any range
+    mids = [abs(float(r.s_acctbal)) for r in tables.table(spark, sf, "supplier").collect()]
+    want = {}
+    for r in tables.table(spark, sf, "part").collect():
+        n = sum(mid - 25 <= float(r.p_retailprice) <= mid + 25 for mid in mids)
+        want[r.p_brand] = want.get(r.p_brand, 0) + n
+    got = {r.p_brand: r.n for r in catalog.QUERIES["op_range_radius_all"](spark, sf).collect()}
+    assert got == {b: n for b, n in want.items() if n}
+    assert sum(got.values()) > sum(r.n for r in catalog.QUERIES["op_range_radius"](spark, sf).collect())
+
+
 def test_entry(spark):
     assert entry.entry(spark).count() == 12
     assert set(entry.oracle_sql()) <= set(entry.queries())
