@@ -153,7 +153,7 @@ def _likely(percent: int):
             if not len(other):
                 continue
             common = bands[other] == bands[i]
-            other = other[(bands[i][common.argmax(axis=1)] == bucket) & (common.sum(axis=1) >= 2)]
+            other = other[bands[i][common.argmax(axis=1)] == bucket]
             for j in other:
                 if find(group[i]) == find(group[j]):
                     continue

@@ -3,7 +3,7 @@ import re
 
 import pytest
 
-from sharedclust.llm import textkernel
+from sharedclust.llm import near_dedup, textkernel
 from sharedclust.llm.near_dedup import near_duplicates
 from sharedclust.llm.queries import QUERIES
 
@@ -71,6 +71,26 @@ def test_made_groups_equal_brute_force(spark, k):
     assert got == brute(texts, k)
 
 
+def test_one_common_band_is_enough():
+    import numpy as np
+    import pyarrow as pa
+
+    bands = np.arange(2 * near_dedup.BANDS).reshape(2, near_dedup.BANDS)
+    bands[:, 7] = 1000
+    table = pa.table(
+        {
+            "id": [1, 2],
+            "component": [1, 2],
+            "n": [100, 100],
+            "bands": bands.tolist(),
+            "sketch": [np.arange(100, dtype=np.uint32).tobytes()] * 2,
+            "here": [0, 0],
+        }
+    )
+    found = near_dedup._likely(80)((pa.scalar(1000), pa.scalar(0), pa.scalar(0)), table)
+    assert found.to_pylist() == [{"a": 1, "b": 2}]
+
+
 def test_odd_rows(odd, none):
     got = sorted(((r.id, r.n_shingles, r.component) for r in near_duplicates(odd).collect()), key=str)
     by_id = {r[0]: r[1:] for r in got}
