@@ -87,9 +87,11 @@ def contamination(
     fits = F.col("same").rlike("|".join(MASKS).replace("0", "."))
     whole = (F.col("length") < min(map(len, MASKS))) & (F.col("equal") == F.col("length"))
     found = found.where((F.col("equal") / F.col("length") >= share) | fits | whole)
-    laid = found.groupBy("id", "item", "diagonal").agg(F.max("equal").alias("equal"), F.first("length").alias("length"))
-    total = laid.groupBy("id", "item").agg((F.sum("equal") / F.first("length")).alias("share"))
-    return total.where(F.col("share") >= share).select("id", "item", F.least("share", F.lit(1.0)).alias("share"))
+    # An item's word counts once, however many diagonals hold it.
+    places = F.filter(F.sequence(F.lit(1), F.col("length")), lambda t: F.substring("same", t, F.lit(1)) == "1")
+    held = found.select("id", "item", "same", "length").distinct().select("id", "item", "length", F.explode(places).alias("place")).distinct()
+    total = held.groupBy("id", "item").agg((F.count("*") / F.first("length")).alias("share"))
+    return total.where(F.col("share") >= share).select("id", "item", "share")
 
 
 def contaminated_documents(docs: DataFrame, benchmark: DataFrame, **names) -> DataFrame:

@@ -83,6 +83,18 @@ def test_substituted_items_equal_laying_over_everywhere(spark, most, monkeypatch
     assert all(round(r.share, 6) == round(laid_over(docs[r.id], items[r.item]), 6) for r in got)
 
 
+def test_a_repeated_part_counts_once(spark):
+    item = [f"i{k}" for k in range(20)]
+    docs = {
+        1: item[:8] + ["between"] * 5 + item[:8],
+        2: item[:9] + ["between"] + item[9:],
+        3: item[:18] + ["between"] + item[:18],
+    }
+    frame = spark.createDataFrame([(d, " ".join(w)) for d, w in docs.items()], "doc_id long, text string")
+    got = contamination(frame, spark.createDataFrame([(7, " ".join(item))], "item_id long, text string")).collect()
+    assert {r.id: r.share for r in got} == {2: 1.0, 3: 0.9}
+
+
 def test_query_finds_whole_items(spark, sf, texts):
     bench = {r.item_id: r.text for r in spark.read.parquet(f"{sf}/benchmark.parquet").collect()}
     rows = {r.doc_id: r for r in QUERIES["op10_decontamination"](spark, sf).collect()}
