@@ -63,14 +63,10 @@ _VERSIONS = "SELECT * FROM (VALUES (0, TIMESTAMP '2024-01-01'), (1, TIMESTAMP '2
 def op_asof_model(spark, sf):
     made = spark.sql("SELECT * FROM VALUES (0, timestamp'2024-01-01'), (1, timestamp'2024-01-08'), (2, timestamp'2024-01-20') AS t(version, made)")
     events = table(spark, sf, "events", ("event_type", "ts")).withColumn("ts", F.col("ts").cast("timestamp"))
-    found = relational.asof_join(events, made.withColumn("event_type", F.explode(F.array(*map(F.lit, _types(spark, sf))))), "ts", "made", "version", ["event_type"])
+    found = relational.asof_join(events, made.crossJoin(events.select("event_type").distinct()), "ts", "made", "version", ["event_type"])
     return found.groupBy("event_type", "version").agg(F.count("*").alias("n"))
 
 
-def _types(spark, sf):
-    return [r[0] for r in table(spark, sf, "events", ("event_type",)).distinct().orderBy("event_type").limit(100).collect()]
-
-
 @query("op_interval_events", "SELECT a.user_id, count(*) AS n FROM events a JOIN events b ON a.user_id = b.user_id AND a.event_id < b.event_id AND abs(epoch_us(a.ts) // 1000000 - epoch_us(b.ts) // 1000000) <= 3600 GROUP BY 1")
 def op_interval_events(spark, sf):
     events = table(spark, sf, "events", ("event_id", "user_id", "ts")).select("event_id", "user_id", F.unix_timestamp(F.col("ts").cast("timestamp")).alias("at"))

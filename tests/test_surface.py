@@ -60,6 +60,13 @@ def test_ranges_of_all_suppliers(spark):
     assert sum(got.values()) > sum(r.n for r in catalog.QUERIES["op_range_radius"](spark, sf).collect())
 
 
+def test_versions_of_many_event_types(spark, tmp_path):
+    rows = spark.range(150).select(F.format_string("t%03d", "id").alias("event_type"), F.expr("timestamp'2024-01-10'").alias("ts"))
+    rows.write.parquet(str(tmp_path / "events.parquet"))
+    found = catalog.QUERIES["op_asof_model"](spark, str(tmp_path)).collect()
+    assert len(found) == 150 and {(r.version, r.n) for r in found} == {(1, 1)}
+
+
 def test_entry(spark):
     assert entry.entry(spark).count() == 12
     assert set(entry.oracle_sql()) <= set(entry.queries())
