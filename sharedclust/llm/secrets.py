@@ -28,8 +28,8 @@ TOKEN = r"([A-Za-z0-9+/_-]{20,}={0,2})"
 KINDS = (*BASE, "markov")
 
 ALPHABET = "abcdefghijklmnopqrstuvwxyzABCDEFGHIJKLMNOPQRSTUVWXYZ0123456789+/_-="
-#: Labelled documents, words of each and random strings that train the models, at most.
-MAX_DOCS, MAX_WORDS, RANDOM = 2_000, 400, 4_000
+#: Labelled documents, at most, with all their words, and digests of which random strings are drawn, that train the models.
+MAX_DOCS, RANDOM = 2_000, 4_000
 #: Nats that a token's log-likelihood ratio must reach, in all and a character.
 LEAST_TOTAL, LEAST_MEAN = 12.0, 0.45
 
@@ -84,7 +84,7 @@ def train(spark: SparkSession, docs: DataFrame, labels: DataFrame, id_col: str =
     wanted = (
         labels.where(F.col(id_col).isNotNull()).select(F.col(id_col).cast("long").alias("id")).distinct().orderBy(F.xxhash64("id"), "id").limit(MAX_DOCS)
     )
-    words = F.slice(F.regexp_extract_all(F.coalesce(F.col(text_col), F.lit("")), F.lit("([A-Za-z]{2,15})"), F.lit(1)), 1, MAX_WORDS)
+    words = F.regexp_extract_all(F.coalesce(F.col(text_col), F.lit("")), F.lit("([A-Za-z]{2,15})"), F.lit(1))
     few = docs.select(F.col(id_col).cast("long").alias("id"), words.alias("words")).join(F.broadcast(wanted), "id")
     word = lambda k: F.lower(F.coalesce(F.get("words", F.col("i") + k), F.lit("")))
     joined = few.select("words", F.explode(F.sequence(F.lit(0), F.size("words"))).alias("i")).select(

@@ -55,6 +55,12 @@ def test_models_tell_random_from_ordinary(spark, ratio):
     assert found == {0, 1, 2}
 
 
+def test_late_words_train_the_models(spark):
+    labels = spark.createDataFrame([(1, 1)], "doc_id long, quality int")
+    one, two = (spark.createDataFrame([(1, "plain " * 500 + late)], "doc_id long, text string") for late in ("", "qzqz " * 500))
+    assert secrets.train(spark, one, labels) != secrets.train(spark, two, labels)
+
+
 def test_odd_rows(spark, odd, none, ratio):
     assert secrets.find_secrets(odd, ratio).where("size(spans) > 0").count() == 0
     assert secrets.find_secrets(odd, ratio).count() == odd.count()
