@@ -16,7 +16,6 @@ IS_PART[[c for c in range(33, 127) if not chr(c).isalnum()]] = True
 LOWER = np.arange(256, dtype=np.uint8)
 LOWER[65:91] += 32
 _BASE = 0x9E3779B97F4A7C55
-_INVERSE = pow(_BASE, -1, 1 << 64)
 #: Bytes and rows of a block; bounds the working memory whatever the batch holds.
 BLOCK_BYTES, BLOCK_ROWS = 1 << 20, 2000
 
@@ -43,13 +42,14 @@ def _powers(base: int, n: int) -> np.ndarray:
 class Powers:
     """Powers of the hash base and of its inverse, grown on demand for a very long text."""
 
+    base = _BASE
     up = down = np.ones(1, np.uint64)
 
     @classmethod
     def of(cls, n: int) -> tuple[np.ndarray, np.ndarray]:
         if len(cls.up) < n:
             size = max(n, BLOCK_BYTES + 1)
-            cls.up, cls.down = _powers(_BASE, size), _powers(_INVERSE, size)
+            cls.up, cls.down = _powers(cls.base, size), _powers(pow(cls.base, -1, 1 << 64), size)
         return cls.up, cls.down
 
 

@@ -7,7 +7,7 @@ import pytest
 
 from sharedclust.llm import substring_dedup
 from sharedclust.llm.queries import QUERIES
-from sharedclust.llm.substring_dedup import remove_repeats, suffix_ranks
+from sharedclust.llm.substring_dedup import remove_repeats
 
 
 def brute(texts, window):
@@ -35,22 +35,53 @@ def test_query_equals_brute_force(spark, sf, texts):
     assert {r.doc_id: values(r) for r in QUERIES["op8_repeated_substrings"](spark, sf).collect()} == want
 
 
-def test_suffix_ranks_are_in_byte_order():
+def test_ranks_combine_to_equal_windows():
+    """The windows of phrases around a trigger, by dictionary and parse ranks, against the windows themselves."""
     rng = random.Random(5)
-    data = bytes(rng.choice(b"ab\0\xff") for _ in range(3000))
-    for length in (8, 17, 40, 200):
-        ranks = suffix_ranks(np.frombuffer(data, np.uint8), length)
-        parts = [data[i : i + length] for i in range(len(data) - length + 1)]
-        order = {x: n for n, x in enumerate(sorted(set(parts)))}
-        mine = ranks[: len(parts)]
-        dense = np.unique(mine, return_inverse=True)[1]
-        assert dense.tolist() == [order[x] for x in parts]
+    for window in (20, 40):
+        bodies, at = [], []
+        tails = [bytes(rng.choice(b"a\0") for _ in range(window)) for _ in range(3)]
+        for _ in range(200):
+            before = bytes(rng.choice(b"aaaa\0") for _ in range(rng.randrange(0, 12)))
+            after = bytearray(rng.choice(tails))
+            after[rng.randrange(window - 14, window)] = 98
+            short = rng.randrange(0, len(before) + 1)
+            bodies.append(before + bytes(after[: window - short]))
+            at.append(len(before))
+        weight = np.array([rng.choice([1, 1, 2]) for _ in bodies])
+        for lo, hi in ((0, 11), (2, 6), (5, 5)):
+            number, ahead = substring_dedup.repeated_places(bodies, np.array(at), weight, np.full(len(at), lo), np.full(len(at), hi), window)
+            own = [(at[n] - p, bodies[n][p : p + window], n) for n in range(len(at)) for p in range(len(bodies[n]) - window + 1) if lo <= at[n] - p <= hi]
+            times = Counter()
+            for a, x, n in own:
+                times[a, x] += int(weight[n])
+            want = sorted((n, a) for a, x, n in own if times[a, x] > 1 and weight[n] == 1)
+            assert want and sorted(zip(number.tolist(), ahead.tolist(), strict=True)) == want
+
+
+def test_a_passage_in_ever_new_surroundings(spark, monkeypatch):
+    """Its edges share their trigger in every text; splitting leaves them in parts that fit, and rows do not multiply."""
+    rng = random.Random(9)
+    word = lambda n: "".join(rng.choice("abcdefghijklmnop ") for _ in range(n))
+    passage = word(300)
+    texts = [word(rng.randrange(0, 120)) + passage + word(rng.randrange(0, 120)) for _ in range(5000)]
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").repartition(4)
+    seen = []
+    save = substring_dedup.Scratch.save
+    monkeypatch.setattr(substring_dedup.Scratch, "save", lambda self, frame, name="t": seen.append((name, save(self, frame, name).count())) or save(self, frame, name))
+    got = {r.id: values(r) for r in remove_repeats(docs, 200).collect()}
+    assert got == dict(enumerate(brute(texts, 200)))
+    made = Counter()
+    for name, n in seen:
+        made[name] += n
+    assert made["live"] and max(n for _, n in seen) <= 2 * made["open"]
+    assert made["runs"] + made["live"] <= 6 * made["open"]
 
 
 @pytest.mark.parametrize("part", [1000, 2])
 @pytest.mark.parametrize("window", [40, 200])
 def test_made_texts_equal_brute_force(spark, window, part, monkeypatch):
-    """part: with 2, nearly all of the dictionary takes the way of common passages."""
+    """part: with 2, nearly all parts are split."""
     monkeypatch.setattr(substring_dedup, "PART", part)
     rng = random.Random(window)
     part = lambda n, letters="abcdefghij é\n": "".join(rng.choice(letters) for _ in range(n))
