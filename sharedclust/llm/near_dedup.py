@@ -1,7 +1,7 @@
 """Near-duplicate groups: permutation-rank MinHash, banding, exact verification, union-find.
 
 Defined results: a null or empty text, or one of white space only, has no shingles and
-links with nothing; repeated rows of one id are one node; a row with a null id is kept
+links with nothing; the rows of one id are one node, with the links of all its texts; a row with a null id is kept
 and never linked; an empty table gives no rows. Only the id and text columns are read,
 so extra columns cannot clash.
 """
@@ -131,8 +131,8 @@ def _likely(percent: int):
         return both / (len(x) + len(y) - both), whole
 
     def run(key: tuple[pa.Scalar, ...], table: pa.Table) -> pa.Table:
-        bucket, there = key[0].as_py(), (key[1].as_py(), key[2].as_py())
-        node, here, size = (table[c].to_numpy() for c in ("id", "here", "n"))
+        bucket = key[0].as_py()
+        node, side, size = (table[c].to_numpy() for c in ("id", "side", "n"))
         names, group = np.unique(table["component"].to_numpy(), return_inverse=True)
         root = list(range(len(names)))
 
@@ -144,12 +144,14 @@ def _likely(percent: int):
 
         bands = table["bands"].combine_chunks().flatten().to_numpy().reshape(len(node), BANDS)
         sketch = [np.frombuffer(x.as_py(), np.uint32) for x in table["sketch"]]
-        left, right = np.flatnonzero(here == there[0]), np.flatnonzero(here == there[1])
+        few, many = sorted((np.flatnonzero(side == 0), np.flatnonzero(side == 1)), key=len)
+        alone = not len(few)
+        top = np.bincount(group).argmax()
         out = []
-        for i in left:
-            other = right[(group[right] != group[i]) & (100 * size[right] >= percent * size[i]) & (percent * size[right] <= 100 * size[i])]
-            if there[0] == there[1]:
-                other = other[node[other] > node[i]]
+        for i in many[group[many] != top] if alone else few:
+            other = many[(group[many] != group[i]) & (100 * size[many] >= percent * size[i]) & (percent * size[many] <= 100 * size[i])]
+            if alone:
+                other = other[(group[other] == top) | (node[other] > node[i])]
             if not len(other):
                 continue
             common = bands[other] == bands[i]
@@ -168,14 +170,41 @@ def _likely(percent: int):
     return run
 
 
+def _deal(mine: DataFrame) -> DataFrame:
+    """(key, x, y, side, id, component) of the members that are compared, from (key, id, component) of the buckets.
+
+    A bucket of several groups that fits a block is one. Of a larger one, the members of its largest group need no
+    comparison with each other: they are cut into parts x, and each part meets each part y of the rest, which also
+    meets the rest itself. While the rest fits one part, a member of the largest group is dealt once.
+    """
+    counts = mine.groupBy("key", "component").agg(F.count("*").alias("n"))
+    largest = counts.groupBy("key").agg(F.max(F.struct("n", "component")).alias("top"), F.sum("n").alias("all"), F.count("*").alias("groups")).where("groups > 1")
+    parts = lambda n: F.ceil(n / BLOCK).cast("int")
+    placed = (
+        mine.join(largest, "key")
+        .withColumn("major", F.col("component") == F.col("top.component"))
+        .withColumns({"xs": parts(F.col("top.n")), "ys": parts(F.col("all") - F.col("top.n"))})
+        .withColumn("here", F.pmod(F.xxhash64("id"), F.when(F.col("major"), F.col("xs")).otherwise(F.col("ys"))).cast("int"))
+    )
+    to = lambda n: F.sequence(F.lit(0), F.col(n) - 1)
+    spot = lambda x, y, side: F.struct(x.cast("int").alias("x"), y.cast("int").alias("y"), F.lit(side).alias("side") if isinstance(side, int) else side.cast("int").alias("side"))
+    # Parts of the largest group have x from 0 on; the rest meets itself at x below 0.
+    with_rest = F.transform(to("ys"), lambda y: spot(F.col("here"), y, 0))
+    with_major = F.transform(to("xs"), lambda x: spot(x, F.col("here"), 1))
+    among = F.transform(to("ys"), lambda y: spot(-1 - F.least("here", y), F.greatest("here", y), (F.col("here") == F.greatest("here", y))))
+    spots = F.when(F.col("all") <= BLOCK, F.array(spot(F.lit(-1), F.lit(0), 1))).when(F.col("major"), with_rest).otherwise(F.concat(with_major, among))
+    return placed.select("key", "id", "component", F.explode(spots).alias("spot")).select("key", "spot.x", "spot.y", "spot.side", "id", "component")
+
+
 def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", shingle: int = 2, percent: int = 80) -> DataFrame:
     """(id, n_shingles, component) for each row of `docs`.
 
     Texts with one and the same set collapse first. A first pass links each row to the hub that
     it shares most buckets with, one pair a row, and the confirmed links form groups.
     Members of a bucket that are still in different groups are then compared
-    within it, block by block, and what may link is verified too. No bucket is capped, and no
-    step gives out more pairs than rows it got, but for pairs at the threshold.
+    within it, block by block, and what may link is verified too. No bucket is capped. The rows dealt out are those of a
+    bucket's largest group once a BLOCK of the rest, and those of the rest once a BLOCK of the
+    bucket: linear while the rest is small. Only a bucket of very many documents that do not link needs all their pairs.
     """
     spark = docs.sparkSession
     small_batches(spark)
@@ -203,37 +232,38 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     )
     star = scratch.save(star, "star")
 
-    def confirmed(pairs: DataFrame) -> DataFrame:
-        needed = pairs.select(F.col("a").alias("id")).unionByName(pairs.select(F.col("b").alias("id"))).distinct()
-        # The ids grow with the rows, so they are never broadcast: the plan is the same at every size.
-        kept = scratch.save(texts.join(needed.hint("merge"), "id", "left_semi").dropDuplicates(["id"]), "texts")
-        full = pairs.join(kept.select(F.col("id").alias("a"), F.col("text").alias("text_a")), "a").join(
-            kept.select(F.col("id").alias("b"), F.col("text").alias("text_b")), "b"
-        )
-        good = scratch.save(full.select("a", "b", "text_a", "text_b").mapInArrow(_verify(shingle, percent), "a long, b long"), "links")
-        scratch.drop(kept)
-        return good
-
-    links = confirmed(star)
+    def confirmed(pairs: DataFrame, source: DataFrame) -> DataFrame:
+        left, right = (source.where("id is not null").select(F.col("id").alias(c), F.col("text").alias(f"text_{c}")) for c in "ab")
+        full = pairs.join(left, "a").join(right, "b").select("a", "b", "text_a", "text_b")
+        return scratch.save(full.mapInArrow(_verify(shingle, percent), "a long, b long").distinct(), "links")
+
+    links = confirmed(star, texts)
     groups = connected(links, scratch)
-    mine = rows.join(groups, rows["id"] == groups["node"], "left").select(
-        "key", "id", "members", F.coalesce("component", "id").alias("component")
-    )
-    open_keys = mine.groupBy("key").agg(F.min("component").alias("lo"), F.max("component").alias("hi")).where("lo < hi").select("key")
-    split = (
-        mine.join(open_keys, "key")
-        .join(signed.select("id", "n", "bands", "sketch"), "id")
-        .withColumn("parts", F.ceil(F.col("members") / BLOCK).cast("int"))
-        .withColumn("here", F.pmod(F.xxhash64("id"), F.col("parts")).cast("int"))
-        .withColumn("other", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)))
-        .select("key", "id", "component", "n", "bands", "sketch", "here", F.least("here", "other").alias("x"), F.greatest("here", "other").alias("y"))
-    )
-    rest = split.groupBy("key", "x", "y").applyInArrow(_likely(percent), "a long, b long").distinct()
+    mine = rows.join(groups, rows["id"] == groups["node"], "left").select("key", "id", F.coalesce("component", "id").alias("component"))
+    mine = scratch.save(mine, "grouped")
+    scratch.drop(rows)
+    dealt = scratch.save(_deal(mine), "dealt")
+    scratch.drop(mine)
+    # The sets of the compared members alone are read again, by id.
+    compared = scratch.save(dealt.select("id").distinct(), "compared")
+    sets = signed.where("n > 0").join(compared, "id", "left_semi").select("id", "n", "digest", "bands", "sketch").dropDuplicates(["id", "digest"])
+    rest = dealt.join(sets.drop("digest"), "id").groupBy("key", "x", "y").applyInArrow(_likely(percent), "a long, b long").distinct()
     rest = scratch.save(rest.join(star, ["a", "b"], "left_anti"), "rest")
+    for done in (dealt, compared, star):
+        scratch.drop(done)
     if not rest.isEmpty():
-        links = links.unionByName(confirmed(rest))
-        groups = connected(links, scratch)
-    same = alike.select("digest", "first")
-    out = signed.select("id", "n", "digest").join(same, "digest", "left").join(groups, F.col("first") == F.col("node"), "left")
-    return out.select("id", F.col("n").alias("n_shingles"), F.coalesce("component", "first", "id").alias("component"))
-
+        needed = rest.select(F.explode(F.array("a", "b")).alias("id")).distinct()
+        needed = scratch.save(needed, "needed")
+        few = scratch.save(texts.join(needed, "id", "left_semi"), "texts")
+        more = confirmed(rest, few)
+        for done in (groups, needed, few):
+            scratch.drop(done)
+        groups = connected(links.unionByName(more), scratch)
+        scratch.drop(more)
+    scratch.drop(rest)
+    scratch.drop(links)
+    out = signed.select("id", "n", "digest").join(alike, "digest", "left").join(groups, F.col("first") == F.col("node"), "left")
+    out = scratch.save(out.select("id", F.col("n").alias("n_shingles"), F.coalesce("component", "first", "id").alias("component")), "groups")
+    for done in (signed, alike, groups):
+        scratch.drop(done)
+    return out

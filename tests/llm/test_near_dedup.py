@@ -84,13 +84,61 @@ def test_one_common_band_is_enough():
             "n": [100, 100],
             "bands": bands.tolist(),
             "sketch": [np.arange(100, dtype=np.uint32).tobytes()] * 2,
-            "here": [0, 0],
+            "side": [0, 1],
         }
     )
     found = near_dedup._likely(80)((pa.scalar(1000), pa.scalar(0), pa.scalar(0)), table)
     assert found.to_pylist() == [{"a": 1, "b": 2}]
 
 
+def bucket(spark, n):
+    """One bucket of a group of near copies with two strays in a hundred."""
+    return spark.range(n).selectExpr("1L key", "id", "if(id % 50 = 0, id, 1L) component")
+
+
+def test_all_pairs_of_different_groups_meet(spark, monkeypatch):
+    monkeypatch.setattr(near_dedup, "BLOCK", 16)
+    dealt = near_dedup._deal(bucket(spark, 2000)).persist()
+    pairs = dealt.alias("a").join(dealt.alias("b"), ["x", "y"]).where("a.id < b.id and a.component <> b.component and (a.side <> b.side or x < 0)")
+    assert pairs.select("a.id", "b.id").distinct().count() == 40 * 1960 + 40 * 39 // 2
+    dealt.unpersist()
+
+
+def test_rows_dealt_grow_with_the_members(spark):
+    made = {n: near_dedup._deal(bucket(spark, n)).count() for n in (1000, 2000, 4000, 8000)}
+    assert made[8000] <= 11 * made[1000] and made[8000] <= 1.5 * 8000
+
+
+def test_copies_and_strays_equal_brute_force(spark, monkeypatch):
+    monkeypatch.setattr(near_dedup, "BLOCK", 16)
+    rng = random.Random(3)
+    base = [f"w{i}" for i in range(60)]
+    texts = {}
+    for i in range(300):
+        copy = list(base)
+        for _ in range(rng.choice([1, 1, 2, 2, 3]) if i % 12 else rng.choice([4, 5, 6, 7])):
+            copy[rng.randrange(60)] = f"x{rng.randrange(9999)}"
+        texts[i] = " ".join(copy)
+    docs = spark.createDataFrame(list(texts.items()), "doc_id long, text string")
+    assert {r.id: (r.n_shingles, r.component) for r in near_duplicates(docs).collect()} == brute(texts, 2)
+
+
+def test_one_id_with_two_texts_is_one_node(spark):
+    a, b, c = (" ".join(f"{x}{i}" for i in range(30)) for x in "abc")
+    docs = spark.createDataFrame([(5, a), (5, b), (7, b + " more"), (9, a), (11, c)], "doc_id long, text string")
+    got = {(r.id, r.component) for r in near_duplicates(docs).collect()}
+    assert got == {(5, 5), (7, 5), (9, 5), (11, 11)}
+
+
+def test_sets_beyond_the_sketch(spark, monkeypatch):
+    """Sets of more hashes than a sketch holds are compared by sketch and verified in full."""
+    monkeypatch.setattr(near_dedup, "SKETCH", 64)
+    monkeypatch.setattr(near_dedup, "SURE", 43)  # no pair is settled before the buckets are compared
+    texts = {i: t + " " + " ".join(f"tail{j}" for j in range(200)) for i, t in made_groups(8).items()}
+    docs = spark.createDataFrame(list(texts.items()), "doc_id long, text string")
+    assert {r.id: (r.n_shingles, r.component) for r in near_duplicates(docs).collect()} == brute(texts, 2)
+
+
 def test_odd_rows(odd, none):
     got = sorted(((r.id, r.n_shingles, r.component) for r in near_duplicates(odd).collect()), key=str)
     by_id = {r[0]: r[1:] for r in got}
