@@ -120,23 +120,33 @@ def guided_masked(x: np.ndarray, c: np.ndarray, mask: np.ndarray, metric: str =
 
 def guided_sequential(x: np.ndarray, c: np.ndarray, table: G.GuideTable, anchor: np.ndarray, radius: np.ndarray, metric: str = "euclidean"):
     """(cluster, distances examined): each candidate looked at rules out the centroids twice as far from it
-    as the best so far is from the point. One point at a time, so for high dimensions and costly metrics."""
+    as the best so far is from the point. Points with one candidate list go through it together."""
     counts = table.counts(anchor, radius)
-    out, seen = np.empty(len(x), np.int64), np.empty(len(x), np.int64)
-    for b in range(len(x)):
-        left = [int(s) for s in table.order[anchor[b], : counts[b]]]
-        best, low, looked, gone = -1, np.inf, 0, set()
-        for s in left:
-            if s in gone:
+    out, seen = np.empty(len(x), np.int64), np.zeros(len(x), np.int64)
+    lists, of = np.unique(np.stack([anchor, counts], axis=1), axis=0, return_inverse=True)
+    order = np.argsort(of.ravel(), kind="stable")
+    edge = np.searchsorted(of.ravel()[order], np.arange(len(lists) + 1))
+    for n, (a, count) in enumerate(lists):
+        rows = order[edge[n] : edge[n + 1]]
+        left, points = table.order[a, :count], x[rows]
+        gone = np.zeros((len(rows), count), bool)
+        best, low = np.full(len(rows), -1), np.full(len(rows), np.inf)
+        for at, s in enumerate(left):
+            open_ = np.flatnonzero(~gone[:, at])
+            if not len(open_):
                 continue
-            r = float(lengths(metric, x[b : b + 1], c[s : s + 1])[0, 0])
-            looked += 1
-            if (r, s) < (low, best if best >= 0 else s + 1):
-                low, best = r, s
-            gone.update(t for t in left if t != s and table.within[s, t] > G.widened(np.array(2 * r)) and t != best)
-        near = [t for t in left if t not in gone or t == best]
-        exact = METRICS[metric].block(x[b : b + 1], c[sorted(near)])[0]
-        out[b], seen[b] = sorted(near)[int(exact.argmin())], looked
+            r = lengths(metric, points[open_], c[s : s + 1])[:, 0]
+            seen[rows[open_]] += 1
+            nearer = (r < low[open_]) | ((r == low[open_]) & (s < left[np.maximum(best[open_], 0)]))
+            low[open_[nearer]], best[open_[nearer]] = r[nearer], at
+            out_of_reach = table.within[s, left][None, :] > G.widened(2 * r)[:, None]
+            out_of_reach[:, at] = False
+            out_of_reach[np.arange(len(open_)), best[open_]] = False
+            gone[open_] |= out_of_reach
+        gone[np.arange(len(rows)), best] = False
+        number = np.argsort(left, kind="stable")
+        rank = np.where(gone[:, number], np.inf, METRICS[metric].block(points, c[left[number]]))
+        out[rows] = left[number][rank.argmin(axis=1)]
     return out, seen
 
 

@@ -1,6 +1,6 @@
 """Execution modes: how the assignments of a group become partial sums.
 
-Every mode and layout yields the same `partials` table:
+Every mode and layout yields the same `partials` table, of any number of rows a key:
 anchor INT (null without one), task INT, cluster INT, n, s0.. (sums over the group's union
 attributes, 0 where a task does not need one), q_hi and q_lo (sums of the upper and lower limbs of squares),
 examined BIGINT. So the recalculation and the tests are shared.
@@ -401,5 +401,5 @@ def arrow_partials(points: DataFrame, group: TaskGroup, models: dict[str, np.nda
         # Dealt by the anchor alone, the sums below need no second shuffle.
         dealt = shipped.repartition("anchor") if salts == 1 else shipped.withColumn("salt", F.pmod(F.spark_partition_id(), F.lit(salts))).repartition("anchor", "salt")
         rows_ = dealt.select("anchor", F.inline("cells")).select("anchor", "task", "cluster", *[F.get("sums", j).alias(v) for j, v in enumerate(values)])
-        return rows_.groupBy("anchor", "task", "cluster").agg(*[F.sum(v).alias(v) for v in values])
-    return source.mapInArrow(run, schema(width)).groupBy("task", "cluster").agg(F.first("anchor").alias("anchor"), *[F.sum(v).alias(v) for v in values]).select(*names)
+        return rows_.groupBy("anchor", "task", "cluster").agg(*[F.sum(F.col(v).cast("decimal(20,0)")).alias(v) for v in values])
+    return source.mapInArrow(run, schema(width))

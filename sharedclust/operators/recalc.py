@@ -1,4 +1,8 @@
-"""Centroids from partial sums. Merges go through decimals, so 10**13 rows do not overflow."""
+"""Centroids from partial sums. Merges of a partition's sums go through decimals, so 10**13 rows do not overflow.
+
+The modes that sum by expressions add up longs: a sum of one cluster beyond 2**63 (8.8 * 10**12 points at the
+grid's end) is an error there, not a wrong result.
+"""
 
 from __future__ import annotations
 
@@ -12,7 +16,7 @@ from .modes import LIMB
 
 def _merged(partials: DataFrame, *keys: str) -> DataFrame:
     values = [c for c in partials.columns if c not in ("anchor", "task", "cluster")]
-    return partials.groupBy(*keys).agg(*[F.sum(F.col(v).cast("decimal(20,0)")).alias(v) for v in values])
+    return partials.groupBy(*keys).agg(*[F.sum(F.col(v).cast("decimal(28,0)")).alias(v) for v in values])
 
 
 def finish(partials: DataFrame) -> DataFrame:
@@ -35,7 +39,7 @@ def joint(partials: DataFrame, group: TaskGroup, total_from: str | None = None)
     of_anchor = _merged(partials.where(F.col("task") == source), "anchor").select(
         F.lit(group.number(anchor.name)).alias("task"), F.col("anchor").alias("cluster"), *[c for c in partials.columns if c not in ("anchor", "task", "cluster")]
     )
-    return merge_partials(partials).unionByName(of_anchor.withColumn("examined", F.lit(0).cast("decimal(30,0)")))
+    return merge_partials(partials).unionByName(of_anchor.withColumn("examined", F.lit(0).cast("decimal(38,0)")))
 
 
 def joint_rows(partials: DataFrame, group: TaskGroup) -> list[dict]:

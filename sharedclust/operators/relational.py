@@ -34,19 +34,30 @@ def shared_groupby(df: DataFrame, specs: dict[str, tuple[Sequence[str], dict[str
 
 
 def mixed_partials(points: DataFrame, group, models, keys: Sequence[str], values: Sequence[str]) -> tuple[DataFrame, DataFrame]:
-    """A relational grouping and the cells of a task group, from one scan.
+    """A relational grouping and the partial sums of a task group, from one scan.
 
-    The joint grouping is by the keys and all cluster ids; each side is a roll-up of it.
+    The rows are grouped by the keys and all cluster ids at once, and this small table is written to memory;
+    the grouping and each task's clusters are roll-ups of it.
     """
     from .assign import label
+    from .modes import LIMB, _square
 
     columns = {f"a{i}": label(t.attributes, models[t.name], t.metric) for i, t in enumerate(group.tasks)}
     union = group.union_attributes()
-    sums = list(dict.fromkeys([*union, *values]))
-    both = points.withColumns(columns).groupBy(*keys, *columns).agg(F.count("*").alias("n"), *[F.sum(c).alias(f"sum_{c}") for c in sums])
+    sums = {f"sum_{c}": F.sum(c) for c in dict.fromkeys([*union, *values])}
+    squares = [(i, _square(t.attributes)) for i, t in enumerate(group.tasks)]
+    limbs = {f"{name}{i}": F.sum(x) for i, q in squares for name, x in (("hi", F.shiftright(q, LIMB)), ("lo", q.bitwiseAND((1 << LIMB) - 1)))}
+    both = points.withColumns(columns).groupBy(*keys, *columns).agg(F.count("*").alias("n"), *[x.alias(n) for n, x in (sums | limbs).items()]).persist()
     relational = both.groupBy(*keys).agg(F.sum("n").alias("n"), *[F.sum(f"sum_{v}").alias(f"sum_{v}") for v in values])
-    cells = both.groupBy(*columns).agg(F.sum("n").alias("n"), *[F.sum(f"sum_{a}").alias(f"sum_{a}") for a in union])
-    return relational, cells
+    rows = [
+        F.struct(
+            F.lit(None).cast("int").alias("anchor"), F.lit(i).alias("task"), F.col(f"a{i}").cast("int").alias("cluster"), F.col("n"),
+            *[(F.col(f"sum_{a}") if a in t.attributes else F.lit(0).cast("long")).alias(f"s{j}") for j, a in enumerate(union)],
+            F.col(f"hi{i}").alias("q_hi"), F.col(f"lo{i}").alias("q_lo"), (F.col("n") * len(models[t.name])).alias("examined"),
+        )
+        for i, t in enumerate(group.tasks)
+    ]
+    return relational, both.select(F.inline(F.array(*rows)))
 
 
 def asof_join(left: DataFrame, right: DataFrame, left_at: str, right_at: str, value: str, by: Sequence[str] = ()) -> DataFrame:

@@ -5,10 +5,10 @@ from __future__ import annotations
 from collections.abc import Sequence
 
 import numpy as np
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-#: Rows of a sample that k-means++ may pass over k times.
+#: Rows, about, that k-means++ passes over k times: of more points it takes a sample of so many.
 SAMPLE_ROWS = 9_000_000
 
 
@@ -17,9 +17,42 @@ def row_hash(attributes: Sequence[str], seed: int) -> Column:
 
 
 def random_rows(points: DataFrame, k: int, attributes: Sequence[str], seed: int = 0) -> np.ndarray:
-    """The k distinct rows with the smallest hash: a top-k, no full sort."""
-    rows = points.select(*attributes).distinct().orderBy(row_hash(attributes, seed), *attributes).limit(k).collect()
-    return np.array([[float(v) for v in r] for r in rows]).reshape(len(rows), len(attributes))
+    """The k distinct rows with the smallest hash."""
+    return random_rows_group(points, {"": (k, attributes, seed)})[""]
+
+
+def random_rows_group(points: DataFrame, specs: dict[str, tuple[int, Sequence[str], int]]) -> dict[str, np.ndarray]:
+    """`random_rows` of several tasks at once. specs: name -> (k, attributes, seed).
+
+    Two passes, whatever the tasks: one estimates how many distinct rows each has, and so below which hash
+    about 2 k of them lie; the next keeps the rows below it. Only these are
+    shuffled, once a partition whatever their copies. Too low a bound is raised and the pass repeated.
+    """
+    names = list(specs)
+    several = points.agg(*[F.approx_count_distinct(F.xxhash64(*specs[n][1]), 0.05).alias(f"d{i}") for i, n in enumerate(names)]).first()
+    share = {n: min(1.0, (2.0 * specs[n][0] + 20) / max(several[i], 1)) for i, n in enumerate(names)}
+    out: dict[str, np.ndarray] = {}
+    while len(out) < len(names):
+        left = [n for n in names if n not in out]
+        wide = max(len(specs[n][1]) for n in left)
+        rows = []
+        for n in left:
+            _, a, s = specs[n]
+            cells = F.array(*[F.col(x).cast("double") for x in a], *[F.lit(0.0)] * (wide - len(a)))
+            hashed = row_hash(a, s)
+            low = hashed < F.lit(f"{int(share[n] * (1 << 60)):015x}") if share[n] < 1 else F.lit(True)
+            rows.append(F.when(low, F.struct(F.lit(n).alias("name"), hashed.alias("hash"), cells.alias("cells"))))
+        low_rows = points.select(F.explode(F.filter(F.array(*rows), lambda x: x.isNotNull())).alias("x")).select("x.*").distinct()
+        place = F.row_number().over(Window.partitionBy("name").orderBy("hash", "cells"))
+        most = F.create_map(*[x for n in left for x in (F.lit(n), F.lit(specs[n][0]))])
+        found = low_rows.withColumn("place", place).where(F.col("place") <= F.element_at(most, F.col("name"))).collect()
+        for n in left:
+            k, a, _ = specs[n]
+            mine = [r["cells"][: len(a)] for r in sorted((r for r in found if r["name"] == n), key=lambda r: r["place"])]
+            if len(mine) == k or share[n] >= 1:
+                out[n] = np.array(mine, float).reshape(len(mine), len(a))
+            share[n] = min(1.0, 16 * share[n])
+    return out
 
 
 def explicit(rows: Sequence[Sequence[float]]) -> np.ndarray:
@@ -48,12 +81,21 @@ def _uniform(attributes: Sequence[str], seed: int) -> Column:
     return (F.conv(F.substring(row_hash(attributes, seed), 1, 8), 16, 10).cast("double") + 0.5) / F.lit(float(1 << 32))
 
 
-def plus_plus(points: DataFrame, k: int, attributes: Sequence[str], seed: int = 0, fraction: float = 1.0) -> np.ndarray:
+def _bounded(points: DataFrame, attributes: Sequence[str], seed: int, fraction: float | None) -> DataFrame:
+    """The distinct rows of a hash sample, kept in memory: of `fraction`, or else of about SAMPLE_ROWS rows at most."""
+    if fraction is None:
+        rows = points.count()
+        fraction = 1.0 if rows <= SAMPLE_ROWS else SAMPLE_ROWS / rows
+    sample = hash_sample(points, attributes, fraction, seed) if fraction < 1 else points
+    return sample.select(*attributes).distinct().persist()
+
+
+def plus_plus(points: DataFrame, k: int, attributes: Sequence[str], seed: int = 0, fraction: float | None = None) -> np.ndarray:
     """k-means++ on a hash sample: each next row with a chance in proportion to its squared distance.
 
-    The draw is an exponential race, so it is one pass with `min_by`. k passes: for a sample.
+    The draw is an exponential race, so it is one pass with `min_by`; the k passes are over the sample.
     """
-    sample = (hash_sample(points, attributes, fraction, seed) if fraction < 1 else points).select(*attributes).distinct().persist()
+    sample = _bounded(points, attributes, seed, fraction)
     chosen = random_rows(sample, 1, attributes, seed)
     for i in range(1, k if len(chosen) else 0):
         d = _distance(attributes, chosen)
@@ -66,14 +108,17 @@ def plus_plus(points: DataFrame, k: int, attributes: Sequence[str], seed: int =
     return chosen
 
 
-def plus_plus_group(points: DataFrame, specs: dict[str, tuple[int, Sequence[str], int]]) -> dict[str, np.ndarray]:
-    """k-means++ of several tasks at once: one pass advances each task by a row. specs: name -> (k, attributes, seed)."""
-    chosen = {n: random_rows(points, 1, a, s) for n, (_, a, s) in specs.items()}
+def plus_plus_group(points: DataFrame, specs: dict[str, tuple[int, Sequence[str], int]], fraction: float | None = None) -> dict[str, np.ndarray]:
+    """k-means++ of several tasks at once: one pass over the sample advances each task by a row. specs: name -> (k, attributes, seed)."""
+    union = list(dict.fromkeys(a for _, attributes, _ in specs.values() for a in attributes))
+    sample = _bounded(points, union, 0, fraction)
+    chosen = random_rows_group(sample, {n: (1, a, s) for n, (_, a, s) in specs.items()})
     step = 0
     while True:
         step += 1
         open_ = [n for n, (k, _, _) in specs.items() if 0 < len(chosen[n]) < k]
         if not open_:
+            sample.unpersist()
             return chosen
         draws = []
         for n in open_:
@@ -81,7 +126,7 @@ def plus_plus_group(points: DataFrame, specs: dict[str, tuple[int, Sequence[str]
             d = _distance(a, chosen[n])
             race = F.when(d > 0, -F.ln(_uniform(a, s + step)) / F.when(d > 0, d))
             draws.append(F.min_by(F.struct(*a), F.when(race.isNotNull(), F.struct(race, *a))).alias(n))
-        row = points.agg(*draws).first()
+        row = sample.agg(*draws).first()
         for n in open_:
             if row[n] is None:
                 specs = specs | {n: (len(chosen[n]), *specs[n][1:])}
@@ -122,6 +167,8 @@ def parallel(points: DataFrame, k: int, attributes: Sequence[str], seed: int = 0
     return chosen[picked]
 
 
-def seeds_of(points: DataFrame, task) -> np.ndarray:
-    """The seeds that a task names: its rows, or random rows by its number."""
-    return random_rows(points, task.k, task.attributes, task.init) if isinstance(task.init, int) else explicit(task.init)
+def seeds_of(points: DataFrame, tasks) -> dict[str, np.ndarray]:
+    """The seeds that the tasks name: their rows, or random rows by their numbers, drawn together."""
+    drawn = {t.name: (t.k, t.attributes, t.init) for t in tasks if isinstance(t.init, int)}
+    random = random_rows_group(points, drawn) if drawn else {}
+    return {t.name: random[t.name] if t.name in random else explicit(t.init) for t in tasks}

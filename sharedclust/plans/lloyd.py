@@ -4,13 +4,14 @@ from __future__ import annotations
 
 import time
 from concurrent.futures import ThreadPoolExecutor
-from dataclasses import dataclass, field
+from dataclasses import dataclass, field, replace
 
 import numpy as np
 from pyspark.sql import DataFrame
 
 from ..operators import recalc, seeding
 from ..operators.modes import Hybrid, Isolated, Joint, ScanMerged
+from ..operators.relational import mixed_partials
 from . import planner
 from .tasks import TaskGroup, validate
 
@@ -41,7 +42,8 @@ DRIVER_CELLS = 100_000
 
 @dataclass
 class ClusterModelSet:
-    """models: centroids of each task in grid units; counts: points of each cluster; history: one entry an iteration and task."""
+    """models: centroids of each task in grid units; counts: points of each cluster; history: one entry an iteration and task;
+    aggregates: the rows of the group's relational grouping, if it has one."""
 
     group: TaskGroup
     models: dict[str, np.ndarray]
@@ -49,6 +51,7 @@ class ClusterModelSet:
     iterations: dict[str, int] = field(default_factory=dict)
     history: list[dict] = field(default_factory=list)
     seconds: float = 0.0
+    aggregates: DataFrame | None = None
 
     def rows(self) -> list[tuple]:
         """(task, cluster, n, c0..) over the union attributes, in 0..1."""
@@ -73,7 +76,7 @@ def _lengths(old: np.ndarray, new: np.ndarray) -> float:
 
 
 def start(points: DataFrame, group: TaskGroup) -> dict[str, np.ndarray]:
-    return {t.name: seeding.seeds_of(points, t) for t in group.tasks}
+    return seeding.seeds_of(points, group.tasks)
 
 
 def run(
@@ -95,8 +98,8 @@ def run(
     if any(not len(m) for m in models.values()):
         return ClusterModelSet(group, models, iterations={t.name: 0 for t in group.tasks})
     if mode == "auto":
-        plan = planner.choose(group, planner.measure(points, group, models))
-        group = TaskGroup(group.tasks, plan.anchor, plan.carrier)
+        group, plan = planner.plan(points, group, models)
+        group = replace(group, anchor=plan.anchor, carrier=plan.carrier)
         mode = {"isolated": Isolated(), "hybrid": Hybrid(guided=plan.guided), "joint": Joint(layout=plan.layout, guided=plan.guided)}[plan.mode]
     chosen = MODES[mode] if isinstance(mode, str) else mode
     anchor, followers = group.roles()
@@ -109,7 +112,11 @@ def run(
     while active:
         names = active if frozen is None else [t.name for t in group.tasks if t.name in (*active, frozen)]
         current = group.only(names)
-        rows = _iterate(points, current, out.models, chosen)
+        if group.aggregates and out.aggregates is None:
+            out.aggregates, partials = mixed_partials(points, current, out.models, *group.aggregates)
+            rows = recalc.finish(partials).collect()
+        else:
+            rows = _iterate(points, current, out.models, chosen)
         new, counts = recalc.update(rows, current, {n: out.models[n] for n in names}, empty)
         rss = recalc.residuals(rows, current, out.models)
         examined = sum(int(r["examined"] or 0) for r in rows)
@@ -188,10 +195,6 @@ def _reseed(points, group, models, counts):
 
 def refine(points: DataFrame, found: ClusterModelSet, more: TaskGroup, mode: str = "auto") -> ClusterModelSet:
     """New tasks after a look at the last ones; a task with the name of an earlier one and its shape starts from its centroids."""
-    warm = {
-        t.name: found.models[t.name]
-        if t.name in found.models and found.models[t.name].shape == (t.k, len(t.attributes)) and found.group[t.name].attributes == t.attributes
-        else seeding.seeds_of(points, t)
-        for t in more.tasks
-    }
+    kept = {t.name for t in more.tasks if t.name in found.models and found.models[t.name].shape == (t.k, len(t.attributes)) and found.group[t.name].attributes == t.attributes}
+    warm = seeding.seeds_of(points, [t for t in more.tasks if t.name not in kept]) | {n: found.models[n] for n in kept}
     return run(points, more, mode, warm)

@@ -63,6 +63,7 @@ class TaskGroup:
     tasks: list[ClusterTask]
     anchor: str | None = None
     carrier: str | None = None
+    aggregates: tuple[tuple[str, ...], tuple[str, ...]] | None = None
 
     def __post_init__(self):
         names = [t.name for t in self.tasks]
@@ -82,7 +83,11 @@ class TaskGroup:
 
     def order(self, names: Sequence[str]) -> TaskGroup:
         """The same tasks with the roles (anchor, carrier, the rest) in the order given."""
-        return TaskGroup(list(self.tasks), names[0], names[1] if len(names) > 1 else None)
+        return replace(self, anchor=names[0], carrier=names[1] if len(names) > 1 else None)
+
+    def with_aggregates(self, keys: Sequence[str], values: Sequence[str]) -> TaskGroup:
+        """The group with a relational grouping, counts and sums of `values` by `keys`, that the loop's first scan serves too."""
+        return replace(self, aggregates=(tuple(keys), tuple(values)))
 
     def only(self, names: Sequence[str]) -> TaskGroup:
         """The tasks that are still active; a role whose task is done is picked anew."""
