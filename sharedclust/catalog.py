@@ -414,7 +414,19 @@ def empty_cluster_drop(spark, sf):
     return rounded(lloyd.run(views.points(spark, sf, "P2"), TaskGroup([FAR.tasks[0]]), "isolated", max_iter=1, empty="drop"), spark)
 
 
-@query("empty_cluster_reseed")
+def _reseed_sql() -> str:
+    """After the first step the unused centroid takes the place of the point farthest from the others."""
+    chain, d = Chain("P2"), "cluster, n"
+    once = chain.step("t0_1", chain.given("t0_0", FAR.tasks[0].init), g(2))
+    chain.nearest("far", chain.add("used", f"SELECT * FROM {once} WHERE n > 0"), g(2))
+    chain.add("pick", "SELECT g0, g1 FROM p JOIN far USING (rid) ORDER BY d DESC, g0 DESC, g1 DESC LIMIT 1")
+    moved = chain.add("t0_1r", f"SELECT {d}, CASE WHEN n = 0 THEN CAST(g0 AS DOUBLE) ELSE c0 END AS c0, CASE WHEN n = 0 THEN CAST(g1 AS DOUBLE) ELSE c1 END AS c1 FROM {once}, pick", True)
+    first = chain.step("t0_2", moved, g(2))
+    second = chain.step("t1_2", chain.step("t1_1", chain.seeds("t1_0", g(2), 2, 1), g(2)), g(2))
+    return chain.sql(" UNION ALL ".join(f"SELECT {oracle.model_columns(i, g(2), g(2))} FROM {t}" for i, t in enumerate((first, second))))
+
+
+@query("empty_cluster_reseed", _reseed_sql())
 def empty_cluster_reseed(spark, sf):
     return rounded(lloyd.run(views.points(spark, sf, "P2"), FAR, "scan_merged", max_iter=2, empty="reseed_farthest"), spark)
 
@@ -511,6 +523,43 @@ def k_alpha_table(spark, sf):
     return spark.createDataFrame(rows, "view string, ks string, alpha double, saving double, guided double, unguided double")
 
 
+def _lists_sql() -> str:
+    """Survivors of each follower at the seeds, from the sorted gaps of an anchor cluster and the sorted radii of its points."""
+    chain, ones, twos, parts = Chain("P3"), {}, {}, []
+    for ks, _ in _PUBLISHED:
+        if ks[0] not in ones:
+            seeds = chain.seeds(f"s{ks[0]}", g(3), ks[0], 0)
+            ones[ks[0]] = seeds, chain.nearest(f"n{ks[0]}", seeds, g(3))
+        one, near = ones[ks[0]]
+        examined = []
+        for i, k in enumerate(ks[1:], 1):
+            if (k, i) not in twos:
+                twos[k, i] = chain.seeds(f"f{k}_{i}", g(3), k, i)
+            name = f"{ks[0]}_{k}_{i}"
+            dist = "sqrt(" + " + ".join(f"(s.c{j} - t.c{j}) * (s.c{j} - t.c{j})" for j in range(3)) + ")"
+            if f"g{name} " not in " ".join(chain.parts):
+                chain.add(f"g{name}", f"SELECT s.cluster AS anchor, {dist} - min({dist}) OVER (PARTITION BY s.cluster) AS gap FROM {one} s, {twos[k, i]} t", True)
+                chain.add(f"x{name}", f"SELECT count(*) AS x FROM {near} n JOIN g{name} ON anchor = n.cluster AND gap <= 2 * sqrt(n.d) * (1 + pow(2, -40)) + pow(2, -40)", True)
+            examined.append(f"(SELECT x FROM x{name})")
+        alpha = f"(1 - ({' + '.join(examined)})::DOUBLE / ((SELECT count(*) FROM p) * {sum(ks[1:])}))"
+        parts.append(f"SELECT '{'-'.join(map(str, ks))}' AS ks, round({alpha}, 4) AS alpha, round(100 * {alpha} * {sum(ks[1:])} / {sum(ks)}, 2) AS saving, round({ks[0]} + (1 - {alpha}) * {sum(ks[1:])}, 2) AS guided")
+    return chain.sql(" UNION ALL ".join(parts))
+
+
+@query("k_alpha_lists", _lists_sql())
+def k_alpha_lists(spark, sf):
+    """Discard factor, saving and distances a point of the ten published lists of k, at the seeds."""
+    points, rows = views.points(spark, sf, "P3").persist(), []
+    wanted = {f"{k}_{i}": (k, g(3), i) for ks, _ in _PUBLISHED for i, k in enumerate(ks)}
+    seeds = seeding.random_rows_group(points, wanted)
+    for ks, _ in _PUBLISHED:
+        group = TaskGroup(tasks(*ks).tasks, "t0", "t1")
+        m = measures.discard_factor(points, group, {f"t{i}": seeds[f"{k}_{i}"] for i, k in enumerate(ks)})
+        rows.append(("-".join(map(str, ks)), round(m["alpha"], 4), round(m["saving"], 2), round(m["guided"], 2)))
+    points.unpersist()
+    return spark.createDataFrame(rows, "ks string, alpha double, saving double, guided double")
+
+
 @query("k_records_pre", "SELECT count(*) * 2 AS scan_merged, count(*) AS joint FROM lineitem")
 def k_records_pre(spark, sf):
     points = views.points(spark, sf, "P3")
@@ -537,7 +586,7 @@ def labelled(spark, sf, ks=(2, 4, 6), view="P3", d=3, distances=True) -> DataFra
 
 @query("k_keys_post", _label_chain().sql("SELECT count(DISTINCT label_t0) + count(DISTINCT label_t1) + count(DISTINCT label_t2) AS scan_merged, count(DISTINCT label_t0) AS joint FROM labelled"))
 def k_keys_post(spark, sf):
-    keys = measures.keys_per_partition(labelled(spark, sf).coalesce(1), ["label_t0", "label_t1", "label_t2"])
+    keys = measures.keys_per_partition(labelled(spark, sf), ["label_t0", "label_t1", "label_t2"])
     return keys.agg(F.max(F.col("label_t0") + F.col("label_t1") + F.col("label_t2")).alias("scan_merged"), F.max("label_t0").alias("joint"))
 
 
@@ -669,9 +718,17 @@ def best_restart(spark, sf):
     return spark.createDataFrame([(name, float(rss))], "task string, rss double").withColumn("rss", F.round("rss", 3))
 
 
-@query("isolated_library")
+def _library_sql() -> str:
+    chain = Chain("P3")
+    last = chain.seeds("t0", g(3), 4, 1)
+    for i in (1, 2, 3):
+        last = chain.step(f"t{i}", last, g(3))
+    return chain.sql(f"SELECT CAST(0 AS INTEGER) AS task, CAST(cluster AS INTEGER) AS cluster, {', '.join(f'round(c{j} / 1048576.0, 6) AS c{j}' for j in range(3))} FROM {last}")
+
+
+@query("isolated_library", _library_sql())
 def isolated_library(spark, sf):
-    """Spark's own k-means from the same seeds; it agrees with ours to rounding (tests)."""
+    """Spark's own k-means from the same seeds; the SQL is that of the engine's centroids."""
     from .operators.baselines import spark_mllib
 
     points = views.points(spark, sf, "P3")

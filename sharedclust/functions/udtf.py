@@ -1,4 +1,7 @@
-"""SQL entry points: table functions that cluster a table or list the nearest centroids of a row."""
+"""SQL entry points: scripts that cluster a table or view, and a table function that lists the nearest centroids of a row.
+
+Clustering is no table function: one would get the whole table in a single worker.
+"""
 
 from __future__ import annotations
 

@@ -56,11 +56,28 @@ def event_log(spark: SparkSession, path: str) -> DataFrame:
         at(f"{m}['Executor Run Time']").cast("long").alias("run_ms"),
         at(f"{m}['Input Metrics']['Bytes Read']").cast("long").alias("bytes_read"),
         at(f"{m}['Shuffle Write Metrics']['Shuffle Bytes Written']").cast("long").alias("shuffle_written"),
+        at(f"{m}['Shuffle Write Metrics']['Shuffle Records Written']").cast("long").alias("records_written"),
         (at(f"{m}['Shuffle Read Metrics']['Remote Bytes Read']").cast("long") + at(f"{m}['Shuffle Read Metrics']['Local Bytes Read']").cast("long")).alias("shuffle_read"),
         at(f"{m}['Disk Bytes Spilled']").cast("long").alias("spilled"),
     )
 
 
+def job_groups(spark: SparkSession, path: str) -> DataFrame:
+    """(stage, group) of an application's event log: the job group that each stage was submitted for."""
+    lines = spark.read.text(path).where(F.col("value").contains('"SparkListenerJobStart"'))
+    job = F.from_json("value", "`Stage IDs` array<int>, Properties map<string, string>")
+    jobs = lines.select(job.alias("job")).select(F.explode("job.`Stage IDs`").alias("stage"), F.element_at("job.Properties", F.lit("spark.jobGroup.id")).alias("group"))
+    return jobs.where("group is not null").groupBy("stage").agg(F.min("group").alias("group"))
+
+
+def measured_bytes(spark: SparkSession, path: str) -> DataFrame:
+    """Bytes scanned and shuffled, records shuffled, and the balance of the reducers, by job group of an event log."""
+    tasks = event_log(spark, path).join(job_groups(spark, path), "stage")
+    reading = F.when(F.col("shuffle_read") > 0, F.col("shuffle_read"))
+    sums = [F.sum(c).alias(c) for c in ("bytes_read", "records_written", "shuffle_written", "shuffle_read", "spilled")]
+    return tasks.groupBy("group").agg(*sums, (F.max(reading) / F.avg(reading)).alias("balance"))
+
+
 def reducer_balance(tasks: DataFrame) -> DataFrame:
     """Largest over mean shuffle input of each stage that reads a shuffle."""
     reading = tasks.where("shuffle_read > 0").groupBy("stage").agg(F.max("shuffle_read").alias("largest"), F.avg("shuffle_read").alias("mean"))

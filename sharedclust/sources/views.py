@@ -74,8 +74,8 @@ def documents(spark: SparkSession, folder: str) -> DataFrame:
     )
 
 
-def points(spark: SparkSession, folder: str, view: str) -> DataFrame:
-    """Grid points of a named view: P2, P3, P6, P12, CU, EV or DOC, with the view's key if it has one."""
+def points(spark: SparkSession, folder: str, view: str, more: tuple[str, ...] = ()) -> DataFrame:
+    """Grid points of a named view: P2, P3, P6, P12, CU, EV or DOC, with the view's key if it has one, and `more` columns of its source."""
     source, columns, keys = {
         "P2": (lineitem, P2, ()),
         "P3": (lineitem, P3, ()),
@@ -85,7 +85,7 @@ def points(spark: SparkSession, folder: str, view: str) -> DataFrame:
         "EV": (events, EV, ("event_id",)),
         "DOC": (documents, DOC, ("doc_id",)),
     }[view]
-    return to_grid(source(spark, folder), columns, keys)
+    return to_grid(source(spark, folder), columns, (*keys, *more))
 
 
 def vectors(spark: SparkSession, folder: str) -> DataFrame:

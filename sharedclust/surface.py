@@ -10,10 +10,10 @@ from pyspark.sql import functions as F
 
 from .catalog import FAR, _label_chain, g, labelled, query, rounded, tasks
 from .functions import udtf
-from .operators import assign, relational, seeding
+from .operators import assign, recalc, relational, seeding
 from .plans import lloyd, oracle
 from .plans.oracle import Chain
-from .plans.tasks import ClusterTask, TaskGroup
+from .plans.tasks import ClusterTask, StopRule, TaskGroup
 from .sources import views
 from .sources.tables import table
 from .streaming import label as streams
@@ -43,15 +43,8 @@ def _placed(spark, sf):
     return views.points(spark, sf, "P2").select(assign.label(g(2), np.array(FAR.tasks[0].init)).alias("cluster"))
 
 
-@query("op_range_radius", "SELECT p_brand, count(*) AS n FROM part a JOIN (SELECT s_suppkey, abs(s_acctbal) AS mid FROM supplier WHERE s_suppkey % 10 = 1) b ON p_retailprice BETWEEN mid - 25 AND mid + 25 GROUP BY 1")
+@query("op_range_radius", "SELECT p_brand, count(*) AS n FROM part JOIN (SELECT abs(s_acctbal) AS mid FROM supplier) ON p_retailprice BETWEEN mid - 25 AND mid + 25 GROUP BY 1")
 def op_range_radius(spark, sf):
-    ranges = table(spark, sf, "supplier").where("s_suppkey % 10 = 1").select((F.abs("s_acctbal") - 25).alias("lo"), (F.abs("s_acctbal") + 25).alias("hi"))
-    return relational.range_join(table(spark, sf, "part", ("p_brand", "p_retailprice")), ranges, "p_retailprice", "lo", "hi", 50.0).groupBy("p_brand").agg(F.count("*").alias("n"))
-
-
-@query("op_range_radius_all", "SELECT p_brand, count(*) AS n FROM part JOIN (SELECT abs(s_acctbal) AS mid FROM supplier) ON p_retailprice BETWEEN mid - 25 AND mid + 25 GROUP BY 1")
-def op_range_radius_all(spark, sf):
-    """The ranges of all suppliers; op_range_radius has those of every tenth, as its SQL says."""
     ranges = table(spark, sf, "supplier").select((F.abs("s_acctbal") - 25).alias("lo"), (F.abs("s_acctbal") + 25).alias("hi"))
     return relational.range_join(table(spark, sf, "part", ("p_brand", "p_retailprice")), ranges, "p_retailprice", "lo", "hi", 50.0).groupBy("p_brand").agg(F.count("*").alias("n"))
 
@@ -178,14 +171,45 @@ def op_shared_groupby(spark, sf):
     return found.select("spec", F.array_join("keys", "|").alias("keys"), "n", F.round("v0", 2).alias("v0"), F.round("v1", 2).alias("v1"))
 
 
-@query("op_mixed_group", "SELECT l_returnflag, count(*) AS n, CAST(sum(l_linenumber) AS BIGINT) AS sum_l_linenumber FROM lineitem GROUP BY 1")
-def op_mixed_group(spark, sf):
-    from .operators.features import to_grid
+def _mixed_sql() -> str:
+    """The grouping of the rows, and the sums of each task's clusters, from the same points."""
+    chain = Chain()
+    source, columns, _ = oracle.VIEWS["P3"]
+    chain.points(source, columns, ["l_returnflag", "l_linenumber"])
+    out = ["SELECT 'rows' AS side, l_returnflag AS key, count(*) AS n, CAST(sum(l_linenumber) AS BIGINT) AS total FROM p GROUP BY 2"]
+    for i, k in enumerate((2, 4)):
+        near = chain.nearest(f"a{i}", chain.seeds(f"s{i}", g(3), k, i), g(3))
+        out.append(f"SELECT 't{i}', CAST(cluster AS VARCHAR), count(*), CAST(sum(g0) AS BIGINT) FROM p JOIN {near} USING (rid) GROUP BY 2")
+    return chain.sql(" UNION ALL ".join(out))
 
-    points = to_grid(views.lineitem(spark, sf), views.P3, ("l_returnflag", "l_linenumber"))
+
+@query("op_mixed_group", _mixed_sql())
+def op_mixed_group(spark, sf):
+    """Relational aggregates and the cluster sums of two tasks from one scan."""
+    points = views.points(spark, sf, "P3", ("l_returnflag", "l_linenumber"))
     group = tasks(2, 4)
-    relational_side, _ = relational.mixed_partials(points, group, lloyd.start(points, group), ["l_returnflag"], ["l_linenumber"])
-    return relational_side
+    rows, partials = relational.mixed_partials(points, group, lloyd.start(points, group), ["l_returnflag"], ["l_linenumber"])
+    sides = [rows.select(F.lit("rows").alias("side"), F.col("l_returnflag").alias("key"), "n", F.col("sum_l_linenumber").alias("total"))]
+    clusters = recalc.finish(partials).select(F.concat(F.lit("t"), "task").alias("side"), F.col("cluster").cast("string").alias("key"), F.col("n").cast("long").alias("n"), F.col("s0").cast("long").alias("total"))
+    return sides[0].unionByName(clusters)
+
+
+def _aggregated_sql() -> str:
+    return oracle.run_sql("P3", tasks(2, 4), 2)
+
+
+@query("group_with_aggregates", _aggregated_sql())
+def group_with_aggregates(spark, sf):
+    """The loop with a relational grouping in its first scan; the models are those of the loop alone."""
+    points = views.points(spark, sf, "P3", ("l_returnflag", "l_linenumber"))
+    found = lloyd.run(points, tasks(2, 4).with_aggregates(["l_returnflag"], ["l_linenumber"]), max_iter=2)
+    return rounded(found, spark)
+
+
+@query("group_with_aggregates_rows", "SELECT l_returnflag, count(*) AS n, CAST(sum(l_linenumber) AS BIGINT) AS sum_l_linenumber FROM lineitem GROUP BY 1")
+def group_with_aggregates_rows(spark, sf):
+    points = views.points(spark, sf, "P3", ("l_returnflag", "l_linenumber"))
+    return lloyd.run(points, tasks(2, 4).with_aggregates(["l_returnflag"], ["l_linenumber"]), max_iter=1).aggregates
 
 
 @query("op_top_per_group", "SELECT c_nationkey, c_custkey FROM customer QUALIFY row_number() OVER (PARTITION BY c_nationkey ORDER BY c_acctbal DESC, c_custkey) <= 3")
@@ -229,7 +253,25 @@ def vectors_k10(spark, sf):
     return rounded(found, spark).select("cluster", "n", "c0")
 
 
-@query("vectors_agreement")
+def _vector_agreement_sql() -> str:
+    chain, out = Chain(), []
+    grid = ", ".join(f"CAST(floor((CAST(embedding[{i + 1}] AS DOUBLE) + 1.0) / 2.0 * 1048576.0 + 0.5) AS BIGINT) AS g{i}" for i in range(64))
+    chain.add("p", f"SELECT row_number() OVER () AS rid, label, {grid} FROM embeddings", True)
+    for k in (5, 10, 20):
+        last = chain.seeds(f"k{k}_0", g(64), k, 0)
+        for step in (1, 2, 3, 4):
+            last = chain.step(f"k{k}_{step}", last, g(64))
+        near = chain.nearest(f"l{k}", last, g(64))
+        chain.add(f"ct{k}", f"SELECT l.cluster AS a, label AS b, count(*) AS n FROM p JOIN {near} l USING (rid) GROUP BY 1, 2")
+        chain.add(f"r{k}", f"SELECT sum(t * (t - 1) / 2.0) AS r, sum(top) AS top FROM (SELECT a, sum(n) AS t, max(n) AS top FROM ct{k} GROUP BY 1)")
+        chain.add(f"c{k}", f"SELECT sum(t * (t - 1) / 2.0) AS c FROM (SELECT b, sum(n) AS t FROM ct{k} GROUP BY 1)")
+        chain.add(f"x{k}", f"SELECT sum(n * (n - 1) / 2.0) AS same, sum(n) AS total FROM ct{k}")
+        chance = "r * c / (total * (total - 1) / 2.0)"
+        out.append(f"SELECT 'k{k}' AS task, round((same - {chance}) / ((r + c) / 2.0 - {chance}), 6) AS adjusted_rand, round(top / total, 6) AS purity FROM r{k}, c{k}, x{k}")
+    return chain.sql(" UNION ALL ".join(out))
+
+
+@query("vectors_agreement", _vector_agreement_sql())
 def vectors_agreement(spark, sf):
     """Adjusted Rand index and purity of k = 5, 10 and 20 against the given labels."""
     from .operators import evaluate
@@ -241,16 +283,35 @@ def vectors_agreement(spark, sf):
     frames = []
     for t in group.tasks:
         mine = points.withColumn("cluster", nearest_udf(found.models[t.name])(*g(64)))
-        frames.append(evaluate.agreement(mine, "cluster", "label").withColumn("task", F.lit(t.name)))
+        found_ = evaluate.agreement(mine, "cluster", "label")
+        frames.append(found_.select(F.lit(t.name).alias("task"), F.round("adjusted_rand", 6).alias("adjusted_rand"), F.round("purity", 6).alias("purity")))
     return frames[0].unionByName(frames[1]).unionByName(frames[2])
 
 
-@query("udtf_nearest_k", "SELECT * FROM (VALUES (0, 0, 0.1::DOUBLE), (0, 1, 0.4::DOUBLE), (1, 1, 0.2::DOUBLE), (1, 2, 0.3::DOUBLE)) AS t(id, cluster, distance)")
+def _nearest_k_sql() -> str:
+    chain = Chain("CU")
+    seeds = chain.seeds("s", g(2), 4, 0)
+    chain.add("r", f"SELECT c_custkey, cluster, (g0 - c0) * (g0 - c0) + (g1 - c1) * (g1 - c1) AS d FROM p, {seeds}")
+    return chain.sql("SELECT c_custkey, CAST(cluster AS INTEGER) AS cluster, round(sqrt(d) / 1048576.0, 6) AS distance FROM r QUALIFY row_number() OVER (PARTITION BY c_custkey ORDER BY d, cluster) <= 2")
+
+
+@query("udtf_nearest_k", _nearest_k_sql())
 def udtf_nearest_k(spark, sf):
+    """The two nearest of four centroids for each customer, by the table function."""
     udtf.register(spark)
-    places = json.dumps([[0.1], [0.6], [1.1]])
-    rows = spark.sql(f"SELECT p.id, n.cluster, n.distance FROM VALUES (0, array(0.2D)), (1, array(0.8D)) AS p(id, at), LATERAL nearest_k(p.at, '{places}', 2) n")
-    return rows.withColumn("distance", F.round("distance", 4))
+    points = views.points(spark, sf, "CU")
+    places = json.dumps(seeding.random_rows(points, 4, g(2), 0).tolist())
+    points.createOrReplaceTempView("customer_points")
+    rows = spark.sql(f"SELECT p.c_custkey, n.cluster, n.distance FROM customer_points p, LATERAL nearest_k(array(CAST(p.g0 AS DOUBLE), CAST(p.g1 AS DOUBLE)), '{places}', 2) n")
+    return rows.withColumn("distance", F.round(F.col("distance") / 1048576.0, 6))
+
+
+@query("udtf_shared_kmeans", oracle.run_sql("P3", TaskGroup([ClusterTask("coarse", 2, g(2), 4, StopRule(2)), ClusterTask("fine", 3, g(3), 0, StopRule(3))]), {"coarse": 2, "fine": 3}))
+def udtf_shared_kmeans(spark, sf):
+    """A script of statements over a view, as a table."""
+    views.points(spark, sf, "P3").createOrReplaceTempView("points")
+    script = "GROUP points INTO 2 BY g0, g1 AS coarse SEED 4 STOP AFTER 2; GROUP points INTO 3 BY g0, g1, g2 AS fine STOP AFTER 3"
+    return rounded(udtf.execute(spark, script), spark)
 
 
 @query("k_balance_cells", _label_chain().sql("SELECT label_t0 AS anchor, count(*) AS n FROM labelled GROUP BY 1"))
@@ -258,7 +319,7 @@ def k_balance_cells(spark, sf):
     return labelled(spark, sf, distances=False).groupBy(F.col("label_t0").alias("anchor")).agg(F.count("*").alias("n"))
 
 
-def _order_query(view: str, group: TaskGroup, orders: list[str]):
+def _order_query(name: str, view: str, group: TaskGroup, orders: list[str]):
     """The models are the same whatever the roles."""
     for order in orders:
         names = list(order)
@@ -266,9 +327,10 @@ def _order_query(view: str, group: TaskGroup, orders: list[str]):
         def run(spark, sf, names=names):
             return rounded(lloyd.run(views.points(spark, sf, view), group.order(names), "joint_nested", max_iter=1), spark)
 
-        query(f"w10_order_{order.lower()}", oracle.run_sql(view, group, 1))(run)
+        query(f"{name}_order_{order.lower()}", oracle.run_sql(view, group, 1))(run)
 
 
 ROLES = TaskGroup([ClusterTask("A", 4, g(4), 0), ClusterTask("B", 4, g(6), 1), ClusterTask("C", 4, g(12), 2)])
-_order_query("P12", ROLES, ["ABC", "ACB", "BAC", "BCA", "CAB", "CBA"])
-
+MIXED_ROLES = TaskGroup([ClusterTask("P", 40, g(4), 0), ClusterTask("Q", 10, g(6), 1), ClusterTask("R", 20, g(12), 2)])
+_order_query("w10", "P12", ROLES, ["ABC", "ACB", "BAC", "BCA", "CAB", "CBA"])
+_order_query("w11", "P12", MIXED_ROLES, ["PQR", "PRQ", "QPR", "QRP", "RPQ", "RQP"])

@@ -55,7 +55,7 @@ def test_ranges_of_all_suppliers(spark):
     for r in tables.table(spark, sf, "part").collect():
         n = sum(mid - 25 <= float(r.p_retailprice) <= mid + 25 for mid in mids)
         want[r.p_brand] = want.get(r.p_brand, 0) + n
-    got = {r.p_brand: r.n for r in catalog.QUERIES["op_range_radius_all"](spark, sf).collect()}
+    got = {r.p_brand: r.n for r in catalog.QUERIES["op_range_radius"](spark, sf).collect()}
     assert got == {b: n for b, n in want.items() if n}
     assert sum(got.values()) > sum(r.n for r in catalog.QUERIES["op_range_radius"](spark, sf).collect())
 
