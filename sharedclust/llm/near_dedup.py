@@ -35,12 +35,14 @@ SIGNED = T.StructType(
         T.StructField("n", T.LongType()),
         T.StructField("digest", T.BinaryType()),
         T.StructField("bands", T.ArrayType(T.LongType())),
-        T.StructField("sketch", T.BinaryType()),
     ]
 )
+SKETCHED = T.StructType([*SIGNED.fields, T.StructField("sketch", T.BinaryType())])
 
 
-def _sign(k: int):
+def _sign(k: int, sketched: bool = False):
+    """Rows (id, text): the size, digest and band keys of each text's set, and its sketch if asked for."""
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         weights = K.mix(np.arange(77, 77 + BAND, dtype=np.uint64)) | np.uint64(1)
         salt = K.mix(np.arange(999, 999 + BANDS, dtype=np.uint64))
@@ -53,8 +55,9 @@ def _sign(k: int):
                 edge = np.concatenate(([0], np.cumsum(count)))
                 parts = signed[:, : BANDS * BAND].reshape(b - a, BANDS, BAND)
                 keys = K.mix((parts * weights).sum(axis=2, dtype=np.uint64) ^ salt).astype(np.int64)
-                low = (hashed >> np.uint64(32)).astype(np.uint32)
                 some = count > 0
+                low = (hashed >> np.uint64(32)).astype(np.uint32) if sketched else None
+                sketch = [pa.array([np.unique(low[edge[i] : edge[i + 1]])[:SKETCH].tobytes() if some[i] else None for i in range(b - a)], pa.binary())] if sketched else []
                 yield pa.RecordBatch.from_arrays(
                     [
                         batch.column(0).slice(a, b - a).cast(pa.int64()),
@@ -67,9 +70,9 @@ def _sign(k: int):
                             pa.binary(),
                         ),
                         pa.array([keys[i] if some[i] else None for i in range(b - a)], pa.list_(pa.int64())),
-                        pa.array([np.unique(low[edge[i] : edge[i + 1]])[:SKETCH].tobytes() if some[i] else None for i in range(b - a)], pa.binary()),
+                        *sketch,
                     ],
-                    names=SIGNED.names,
+                    names=(SKETCHED if sketched else SIGNED).names,
                 )
 
     return run
@@ -244,9 +247,9 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     scratch.drop(rows)
     dealt = scratch.save(_deal(mine), "dealt")
     scratch.drop(mine)
-    # The sets of the compared members alone are read again, by id.
+    # The sets of the compared members alone are made again, as all sets would be most of the texts' bytes.
     compared = scratch.save(dealt.select("id").distinct(), "compared")
-    sets = signed.where("n > 0").join(compared, "id", "left_semi").select("id", "n", "digest", "bands", "sketch").dropDuplicates(["id", "digest"])
+    sets = texts.join(compared, "id", "left_semi").mapInArrow(_sign(shingle, True), SKETCHED).where("n > 0").dropDuplicates(["id", "digest"])
     rest = dealt.join(sets.drop("digest"), "id").groupBy("key", "x", "y").applyInArrow(_likely(percent), "a long, b long").distinct()
     rest = scratch.save(rest.join(star, ["a", "b"], "left_anti"), "rest")
     for done in (dealt, compared, star):
