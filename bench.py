@@ -32,6 +32,12 @@ def main() -> None:
         seconds |= {f"{w.name}.{m}": s for m, s in found["seconds"].items()}
         gains[w.name] = {k: v for k, v in found.items() if k not in ("workload", "seconds")}
     total = sum(s for k, s in seconds.items() if k.endswith((".joint", ".hybrid", ".joint_records")))
+    # Eight times the points: more work than overhead. It stands beside the total, which keeps its meaning.
+    for name, runs in W.size_series(spark, folder, 1, (8,), ("isolated", "scan_merged", "joint", "hybrid", "scan_merged_records", "joint_records"))["runs"].items():
+        seconds |= {f"{name}.{m}": s for m, s in runs.items()}
+        for end, shared in (("", min(runs["joint"], runs["hybrid"])), ("_records", runs["joint_records"])):
+            gains.setdefault(name, {})[f"gain_over_scan_merged{end}"] = round(1 - shared / runs[f"scan_merged{end}"], 3)
+        gains[name]["gain_over_isolated"] = round(1 - min(runs["joint"], runs["hybrid"]) / runs["isolated"], 3)
     print(json.dumps({"metric": "shared k-means, three iterations, joint and hybrid modes", "value": round(total, 3), "unit": "sec", "queries": seconds, "gains": gains, "sf": os.path.basename(folder.rstrip("/"))}))
     spark.stop()
 

@@ -508,7 +508,37 @@ def k_distances(spark, sf):
     return total(Joint(layout="nested", guided="nearest")).withColumnRenamed("x", "guided").join(F.broadcast(total(Joint()).withColumnRenamed("x", "unguided")))
 
 
-@query("k_alpha_table")
+def _gaps(chain: Chain, name: str, one: str, near: str, two: str, d: int) -> str:
+    """The follower distances that guiding leaves: the pairs of a point and a centroid whose gap is within twice the point's radius."""
+    dist = "sqrt(" + " + ".join(f"(s.c{j} - t.c{j}) * (s.c{j} - t.c{j})" for j in range(d)) + ")"
+    chain.add(f"g{name}", f"SELECT s.cluster AS anchor, {dist} - min({dist}) OVER (PARTITION BY s.cluster) AS gap FROM {one} s, {two} t", True)
+    return chain.add(f"x{name}", f"SELECT count(*) AS x FROM {near} n JOIN g{name} ON anchor = n.cluster AND gap <= 2 * sqrt(n.d) * (1 + pow(2, -40)) + pow(2, -40)", True)
+
+
+def _alpha_columns(ks, examined: list[str]) -> str:
+    alpha = f"(1 - ({' + '.join(f'(SELECT x FROM {x})' for x in examined)})::DOUBLE / ((SELECT count(*) FROM p) * {sum(ks[1:])}))"
+    return f"'{'-'.join(map(str, ks))}' AS ks, round({alpha}, 4) AS alpha, round(100 * {alpha} * {sum(ks[1:])} / {sum(ks)}, 2) AS saving, round({ks[0]} + (1 - {alpha}) * {sum(ks[1:])}, 2) AS guided"
+
+
+def _alpha_table_sql() -> str:
+    out = []
+    for view, d in (("P2", 2), ("P3", 3), ("P6", 6)):
+        chain, models, parts = Chain(view), {}, []
+        for ks in ((8, 8), (40, 60), (40, 200)):
+            for i, k in enumerate(ks):
+                if (k, i) not in models:
+                    last = chain.seeds(f"t{i}_{k}_0", g(d), k, i)
+                    for step in (1, 2):
+                        last = chain.step(f"t{i}_{k}_{step}", last, g(d))
+                    models[k, i] = last, chain.nearest(f"n{i}_{k}", last, g(d))
+            one, near = models[ks[0], 0]
+            x = _gaps(chain, f"{ks[0]}_{ks[1]}", one, near, models[ks[1], 1][0], d)
+            parts.append(f"SELECT '{view}' AS view, {_alpha_columns(ks, [x])}, {sum(ks)}::DOUBLE AS unguided")
+        out.append(f"SELECT * FROM ({chain.sql(' UNION ALL '.join(parts))})")
+    return " UNION ALL ".join(out)
+
+
+@query("k_alpha_table", _alpha_table_sql())
 def k_alpha_table(spark, sf):
     """Discard factor and saving on three views after two iterations, as the published table has them for its data."""
     rows = []
@@ -536,13 +566,10 @@ def _lists_sql() -> str:
             if (k, i) not in twos:
                 twos[k, i] = chain.seeds(f"f{k}_{i}", g(3), k, i)
             name = f"{ks[0]}_{k}_{i}"
-            dist = "sqrt(" + " + ".join(f"(s.c{j} - t.c{j}) * (s.c{j} - t.c{j})" for j in range(3)) + ")"
-            if f"g{name} " not in " ".join(chain.parts):
-                chain.add(f"g{name}", f"SELECT s.cluster AS anchor, {dist} - min({dist}) OVER (PARTITION BY s.cluster) AS gap FROM {one} s, {twos[k, i]} t", True)
-                chain.add(f"x{name}", f"SELECT count(*) AS x FROM {near} n JOIN g{name} ON anchor = n.cluster AND gap <= 2 * sqrt(n.d) * (1 + pow(2, -40)) + pow(2, -40)", True)
-            examined.append(f"(SELECT x FROM x{name})")
-        alpha = f"(1 - ({' + '.join(examined)})::DOUBLE / ((SELECT count(*) FROM p) * {sum(ks[1:])}))"
-        parts.append(f"SELECT '{'-'.join(map(str, ks))}' AS ks, round({alpha}, 4) AS alpha, round(100 * {alpha} * {sum(ks[1:])} / {sum(ks)}, 2) AS saving, round({ks[0]} + (1 - {alpha}) * {sum(ks[1:])}, 2) AS guided")
+            examined.append(f"x{name}")
+            if f"x{name} AS" not in "".join(chain.parts):
+                _gaps(chain, name, one, near, twos[k, i], 3)
+        parts.append(f"SELECT {_alpha_columns(ks, examined)}")
     return chain.sql(" UNION ALL ".join(parts))
 
 

@@ -149,6 +149,8 @@ def _iterate(points, group, models, mode):
 
         def one(i):
             t = group.tasks[i]
+            if mode.concurrent:  # a pool a task, where the scheduler is fair
+                points.sparkSession.sparkContext.setLocalProperty("spark.scheduler.pool", t.name)
             single = TaskGroup([t])
             total = recalc.finish(mode.partials(points, single, models)).collect()
             places = [group.union_attributes().index(a) for a in t.attributes]

@@ -140,7 +140,8 @@ def choose(group: TaskGroup, stats: Stats) -> Plan:
     merged = costmodel.post_bytes_scan_merged(ks, d)
     nested = costmodel.post_bytes_joint(ks, d, "table") if stats.cells is None else stats.cells * costmodel.entry(d) + anchor.k * costmodel.INT
     guided = "nearest" if use_guide(group, stats.alpha) else None
-    reasons = [f"scan-merged {merged:.0f} bytes a partition, joint {nested:.0f}", f"discard factor {stats.alpha:.2f}: guiding {'on' if guided else 'off'}"]
+    sorts = [costmodel.sort_cost(x) for x in (merged, nested)]
+    reasons = [f"scan-merged {merged:.0f} bytes a partition, joint {nested:.0f}; sort cost {sorts[0]:.0f} and {sorts[1]:.0f}", f"discard factor {stats.alpha:.2f}: guiding {'on' if guided else 'off'}"]
     if nested <= merged:
         small = len(ks) <= 3 and np.prod(ks) <= 512 and guided is None
         return Plan("joint", "cells" if small else "nested", guided, anchor.name, followers[0].name, reasons)

@@ -1,6 +1,9 @@
 """Registered queries against DuckDB, sources and sinks, streams, statements."""
 
+import json
 import os
+import subprocess
+import sys
 import time
 
 import duckdb
@@ -168,3 +171,17 @@ def test_user_scales(spark):
 def test_restarts(spark, sf):
     group = TaskGroup.restarts(ClusterTask("r", 2, catalog.g(2), 0, StopRule(1)), 2)
     assert [t.name for t in group.tasks] == ["r_0", "r_1"] and surface.ROLES.order(["B", "C", "A"]).roles()[1][0].name == "C"
+
+
+def test_measured_bytes_of_a_real_event_log(sf):
+    """One iteration of each mode: what the event log says was scanned and shuffled, beside the formulas."""
+    env = os.environ | {"CPUS": "2", "TRIALS": "1"}
+    out = subprocess.run([sys.executable, "-m", "sharedclust.workloads", sf, "k_measured_bytes"], capture_output=True, text=True, timeout=600, env=env, cwd=os.path.dirname(os.path.dirname(os.path.abspath(__file__))))
+    found = json.loads(out.stdout.strip().splitlines()[-1])["runs"]
+    for name, ks in (("2_4", (2, 4)), ("40_200", (40, 200))):
+        runs = found[name]
+        assert runs["isolated_arrow"]["bytes_read"] > 1.5 * runs["scan_merged_arrow"]["bytes_read"]
+        assert runs["joint_nested"]["records_written"] <= runs["mappers"] * ks[0]
+        assert runs["scan_merged_arrow"]["records_written"] <= runs["mappers"] * sum(ks)
+        assert runs["isolated_arrow"]["records_written"] == runs["scan_merged_arrow"]["records_written"]
+        assert 0 < runs["hybrid"]["shuffle_written"]
