@@ -27,12 +27,16 @@ def shared_folder(spark: SparkSession) -> str:
     return context.getCheckpointDir()
 
 
-#: Rows and bytes of an Arrow batch: a worker holds a few copies of one batch.
-BATCH = {"spark.sql.execution.arrow.maxRecordsPerBatch": 500, "spark.sql.execution.arrow.maxBytesPerBatch": 4 << 20}
+#: Rows and bytes of an Arrow batch, of which a worker holds a few copies, and rows of a column batch, which holds whole texts.
+BATCH = {
+    "spark.sql.execution.arrow.maxRecordsPerBatch": 500,
+    "spark.sql.execution.arrow.maxBytesPerBatch": 4 << 20,
+    "spark.sql.parquet.columnarReaderBatchSize": 512,
+}
 
 
 def small_batches(spark: SparkSession) -> None:
-    """Sets the session's Arrow batch limits to BATCH, to bound a worker's memory."""
+    """Sets the session's batch limits to BATCH, to bound the memory of executors and workers."""
     for name, most in BATCH.items():
         spark.conf.set(name, str(most))
 
@@ -41,13 +45,17 @@ class Scratch:
     """Written intermediate tables: each `save` cuts the lineage and survives lost executors.
 
     Tables live under the shared folder and go when dropped, or at the end of the
-    session for those that a lazy result still reads.
+    session for those that a lazy result still reads. `opened` lists all of a session, so that
+    whoever has written a result can clear what it was read from.
     """
 
+    opened: list[Scratch] = []
+
     def __init__(self, spark: SparkSession, purpose: str):
         self.spark = spark
         self.base = f"{shared_folder(spark).rstrip('/')}/{purpose}-{uuid.uuid4().hex}"
         self.used = 0
+        Scratch.opened.append(self)
         atexit.register(self.clear)
 
     def save(self, frame: DataFrame, name: str = "t") -> DataFrame:

@@ -20,7 +20,7 @@ from dataclasses import dataclass
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import Scratch
+from .common import Scratch, small_batches
 
 SPACES = " \t\n\x0b\x0c\r"
 SPACE_RUN = r"[\x20\x09-\x0D]+"
@@ -39,11 +39,15 @@ def base_statistics(text: Column) -> dict[str, Column]:
     return {"words": words}
 
 
-def with_statistics(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
-    """(id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, and the ratios of STATISTICS)."""
+def with_statistics(docs: DataFrame, id_col: str, text_col: str, keep: tuple[str, ...] = ()) -> DataFrame:
+    """(id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, and the ratios of STATISTICS).
+
+    keep: columns that go along in the struct `kept_row`.
+    """
     text = F.coalesce(F.col("text"), F.lit(""))
-    rows = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text"))
-    rows = rows.select("id", "text", base_statistics(F.col("text"))["words"].alias("words"))
+    along = ["kept_row"] if keep else []
+    rows = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text"), *([F.struct(*keep).alias("kept_row")] if keep else []))
+    rows = rows.select("id", *along, "text", base_statistics(F.col("text"))["words"].alias("words"))
     n = F.size("words")
     # A 32-bit hash of each 3-word window above its place: equal neighbours after a sort may repeat.
     packed = F.when(
@@ -58,6 +62,7 @@ def with_statistics(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
     lines = F.filter(F.split(text, "\n"), lambda x: x.rlike(r"[^\x20\x09-\x0D]"))
     rows = rows.select(
         "id",
+        *along,
         "words",
         packed.alias("packed"),
         F.when(text.contains("\n"), lines).alias("lines"),
@@ -100,7 +105,7 @@ def with_statistics(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
     )
     per_word, per_char = F.greatest("n_words", F.lit(1)), F.greatest("word_chars", F.lit(1))
     return rows.select(
-        "id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words",
+        "id", *along, "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words",
         F.log2(F.col("n_words") + 1.0).alias("log_words"),
         (F.col("word_chars") / per_word).alias("word_length"),
         (F.col("n_symbols") / per_word).alias("symbol_rate"),
@@ -214,10 +219,11 @@ def learn(labelled: DataFrame, seed: int = 7) -> list[Rule]:
     return rules
 
 
-def quality_verdicts(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", label_col: str = "quality") -> DataFrame:
-    """(id, the statistics, base_failed, rule, kept): `rule` is the first rule that rejects, 0 if none."""
+def quality_verdicts(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", label_col: str = "quality", keep: tuple[str, ...] = ()) -> DataFrame:
+    """(id, the statistics, base_failed, rule, kept, and `kept_row` if asked for) of each row: `rule` is the first rule that rejects, 0 if none."""
+    small_batches(docs.sparkSession)
     scratch = Scratch(docs.sparkSession, "rules")
-    stats = scratch.save(with_statistics(docs, id_col, text_col), "statistics")
+    stats = scratch.save(with_statistics(docs, id_col, text_col, keep), "statistics")
     wanted = (
         labels.where(F.col(label_col).isNotNull() & F.col(id_col).isNotNull())
         .select(F.col(id_col).cast("long").alias("id"), (F.col(label_col) == 0).alias("bad"))
@@ -227,8 +233,9 @@ def quality_verdicts(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id",
         .orderBy(F.xxhash64("id"), "id")
         .limit(MAX_LABELLED)
     )
-    labelled = scratch.save(stats.join(wanted, "id").repartition(8), "labelled")
+    labelled = scratch.save(stats.drop("kept_row").join(wanted, "id").repartition(8), "labelled")
     rules = learn(labelled)
+    scratch.drop(labelled)
     failed = (F.col("n_words") < 50) | (100 * F.col("n_repeat_words") > 50 * F.col("n_words"))
     out = stats.withColumn("base_failed", failed).withColumn("rule", verdict(rules))
     return out.withColumn("kept", ~F.col("base_failed") & (F.col("rule") == 0))

@@ -3,6 +3,7 @@ import re
 from collections import Counter
 
 import pytest
+from pyspark.sql import functions as F
 
 from sharedclust.llm.quality_rules import STATISTICS, learn, quality_verdicts, verdict, with_statistics
 from sharedclust.llm.queries import QUERIES
@@ -62,6 +63,17 @@ def test_verdicts_agree_with_labels(spark, labelled):
     assert sum(not r.kept for r in bad) >= 0.5 * len(bad)
 
 
+def test_rules_hold_on_rows_that_taught_nothing(spark):
+    sf = "/root/testdata/sf0.1"
+    labels = spark.read.parquet(f"{sf}/labels.parquet").where("quality is not null")
+    held = F.pmod(F.crc32(F.col("doc_id").cast("string").cast("binary")), F.lit(5)) == 0
+    rows = quality_verdicts(spark.read.parquet(f"{sf}/documents.parquet"), labels.where(~held))
+    judged = rows.where("not base_failed").join(labels.where(held).withColumnRenamed("doc_id", "id"), "id").select("kept", "quality").collect()
+    good, bad = ([r.kept for r in judged if r.quality == q] for q in (1, 0))
+    print("held-out rules", len(good), sum(good) / len(good), len(bad), 1 - sum(bad) / len(bad))
+    assert sum(good) >= 0.97 * len(good) and sum(bad) <= 0.4 * len(bad)
+
+
 def test_weak_scores_agree_with_labels(spark, labelled):
     rows = [r for r in QUERIES["op4_weak_quality"](spark, "/root/testdata/sf0.01").collect() if r.doc_id in labelled]
     good, bad = ([r.score for r in rows if labelled[r.doc_id] == q] for q in (1, 0))

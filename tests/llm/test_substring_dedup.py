@@ -101,6 +101,15 @@ def test_made_texts_equal_brute_force(spark, window, part, monkeypatch):
     assert {i: (got[i], texts[i]) for i in got if got[i] != want[i]} == {}
 
 
+def test_one_id_with_two_texts(spark):
+    rng = random.Random(4)
+    a, b, c = ("".join(rng.choice("abcdefgh ") for _ in range(300)) for _ in "abc")
+    rows = [(5, a), (5, b + c[:80]), (None, "x" + b), (None, c), (7, c[50:] + "y"), (7, c[50:] + "y")]
+    docs = spark.createDataFrame([(i, t, 1, "k") for i, t in rows], "doc_id long, text string, id int, whole string")
+    got = remove_repeats(docs, 200).collect()
+    assert Counter((r.id, values(r)) for r in got) == Counter(zip([i for i, _ in rows], brute([t for _, t in rows], 200), strict=True))
+
+
 def test_odd_rows(odd, none):
     rows = remove_repeats(odd, 40, with_kept=True).collect()
     want = Counter(brute([r.text for r in odd.collect()], 40))
