@@ -17,30 +17,43 @@ from sharedclust.llm.queries import vocabulary_path
 COLUMNS = ("doc_id", "text", "lang", "source", "n_chars")
 
 
-def _kept(docs: DataFrame, good_ids: DataFrame) -> DataFrame:
-    """The rows of `docs` whose id is in `good_ids`; a null id is an id like any other."""
-    ids = good_ids.select(F.col("id").alias("good_id")).distinct()
-    return docs.join(ids, docs["doc_id"].eqNullSafe(ids["good_id"]), "left_semi").select(*COLUMNS)
+def _numbered(spark: SparkSession, docs: DataFrame) -> DataFrame:
+    """`docs`, written with a number of its own for each row, so that rows are told apart whatever their ids."""
+    return Scratch(spark, "numbered").save(docs.select(*COLUMNS, F.monotonically_increasing_id().alias("row")), "rows")
+
+
+def _without(rows: DataFrame, numbers: DataFrame) -> DataFrame:
+    return rows.join(numbers, "row", "left_anti").select(*COLUMNS)
 
 
 def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents that the base rule or a learned rule rejects go."""
-    judged = quality_rules.quality_verdicts(docs, read_table(spark, sf_dir, "labels"))
-    return _kept(docs, judged.where("kept"))
+    """Documents that the base rule or a learned rule rejects go; each row is judged by its own text."""
+    judged = quality_rules.quality_verdicts(docs, read_table(spark, sf_dir, "labels"), keep=COLUMNS)
+    return judged.where("kept").select("kept_row.*")
 
 
 def near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document of each group of near copies (five-word shingles, 0.8) stays: the one with the smallest id."""
-    found = near_dedup.near_duplicates(docs, shingle=5, percent=80)
-    kept = _kept(docs, found.where("component is null or id = component"))
-    repeated = kept.groupBy("doc_id").count().where("doc_id is not null and count > 1").limit(1)
-    return kept if repeated.isEmpty() else kept.where("doc_id is null").unionByName(kept.where("doc_id is not null").dropDuplicates(["doc_id"]))
+    """One row of each group of near copies (five-word shingles, 0.8) stays: the one with the smallest id, null last.
+
+    Texts without words have no copies, and all stay.
+    """
+    rows = _numbered(spark, docs)
+    found = near_dedup.near_duplicates(rows, id_col="row", shingle=5, percent=80).select(F.col("id").alias("row"), "component")
+    order = F.struct(F.col("doc_id").isNull(), "doc_id", "row")
+    grouped = found.join(rows.select("row", "doc_id"), "row").select("component", "row", order.alias("place"))
+    scratch = Scratch(spark, "copies")
+    first = grouped.groupBy("component").agg(F.min("place").alias("first"), F.count("*").alias("members")).where("members > 1")
+    # Written before it is joined, so that a group of very many copies meets it in a plain shuffle, which adaptive execution splits.
+    first = scratch.save(first.select("component", F.col("first.row").alias("stays")), "first")
+    copies = scratch.save(grouped.join(first, "component").where("row <> stays").select("row"), "copies")
+    return _without(rows, copies)
 
 
 def decontaminate(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents that hold a benchmark item go."""
-    judged = decontamination.contaminated_documents(docs, read_table(spark, sf_dir, "benchmark"))
-    return _kept(docs, judged.where("not contaminated"))
+    """Documents that hold a benchmark item go; each row is judged by its own text."""
+    rows = _numbered(spark, docs)
+    held = decontamination.contamination(rows, read_table(spark, sf_dir, "benchmark"), id_col="row")
+    return _without(rows, Scratch(spark, "held").save(held.select(F.col("id").alias("row")).distinct(), "held"))
 
 
 def personal_data(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -67,7 +80,13 @@ ORACLE_SQL = None
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
     scratch = Scratch(spark, "pipeline")
-    docs = read_table(spark, sf_dir, "documents")
+    docs, before = read_table(spark, sf_dir, "documents"), None
     for name, stage in STAGES:
+        known = len(Scratch.opened)
         docs = scratch.save(stage(spark, docs, sf_dir), name)
+        for used in Scratch.opened[known:]:
+            used.clear()
+        if before is not None:
+            scratch.drop(before)
+        before = docs
     return docs
