@@ -77,8 +77,39 @@ def test_run_equals_the_stages(spark, sf, run):
     assert sorted(r.doc_id for r in found.select("doc_id").collect()) == sorted(run["encoding"][1].select("doc_id").toPandas()["doc_id"])
 
 
-def test_odd_rows_pass_every_stage(spark, sf, odd):
+def made(spark, rows):
+    return spark.createDataFrame([(i, t, "en", None, None) for i, t in rows], "doc_id long, text string, lang string, source string, n_chars long")
+
+
+def values(df):
+    return sorted(((r.doc_id, r.text) for r in df.collect()), key=str)
+
+
+def test_odd_rows_in_each_stage(spark, sf, odd):
     docs = odd.select("doc_id", "text", F.lit("en").alias("lang"), F.lit(None).cast("string").alias("source"), F.lit(None).cast("long").alias("n_chars"), "id", "component", "key")
+    stages = dict(P.STAGES)
+    whole = values(docs)
+    assert values(stages["quality_rules"](spark, docs, sf)) == []  # under 50 words each, or one word throughout
+    gone = [x for x in whole if x[0] in (5, 7)]  # copies of 4 and 6
+    assert len(gone) == 3 and values(stages["near_duplicates"](spark, docs, sf)) == [x for x in whole if x not in gone]
+    assert values(stages["decontamination"](spark, docs, sf)) == whole
+    private = stages["personal_data"](spark, docs, sf)
+    assert values(private) == whole and all(r.n_chars == len(r.text or "") for r in private.collect())
+    encoded = stages["encoding"](spark, docs, sf).collect()
+    assert sorted((r.doc_id for r in encoded), key=str) == sorted((i for i, _ in whole), key=str) and all(r.restored for r in encoded)
     for name, stage in P.STAGES:
-        assert stage(spark, docs, sf).count() <= docs.count(), name
         assert stage(spark, docs.limit(0), sf).count() == 0, name
+
+
+def test_one_id_with_two_texts(spark, sf):
+    """Each row is judged by its own text, whatever else has its id."""
+    a, b, c = (" ".join(f"{x}{i}" for i in range(60)) for x in "abc")
+    stages = dict(P.STAGES)
+    rows = [(5, a), (5, b), (7, a), (7, c), (None, b), (None, "x y z")]
+    assert values(stages["near_duplicates"](spark, made(spark, rows), sf)) == sorted([(5, a), (5, b), (7, c), (None, "x y z")], key=str)
+    item = next(r.text for r in spark.read.parquet(f"{sf}/benchmark.parquet").collect() if len(r.text.split()) > 20)
+    rows = [(5, a), (5, f"{a} {item} {b}"), (None, a), (None, item)]
+    assert values(stages["decontamination"](spark, made(spark, rows), sf)) == sorted([(5, a), (None, a)], key=str)
+    good = next(r.text for r in stages["quality_rules"](spark, spark.read.parquet(f"{sf}/documents.parquet"), sf).collect())
+    rows = [(5, good), (5, "too short"), (None, good), (None, None)]
+    assert values(stages["quality_rules"](spark, made(spark, rows), sf)) == sorted([(5, good), (None, good)], key=str)
