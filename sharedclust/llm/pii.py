@@ -6,7 +6,7 @@ address, an account or a number, and validates it.
 
 Base kinds are email, ip, card and phone; the method adds `url` (scheme anchors, with a
 host), `iban` (mod-97), `account` (a cue followed by an identifier with digits) and `ssn`.
-Added spans never replace base spans and are left out where they overlap one.
+Added spans never replace base spans and are left out where they overlap one. Cues and schemes count in either case.
 
 Defined results: a null text is empty and has no spans; spans of repeated rows repeat;
 an empty table gives no rows. Only the id and text columns are read, so extra columns
@@ -31,7 +31,12 @@ ADDED = ("url", "iban", "ssn", "account")
 KINDS = BASE + ADDED
 
 #: The identifier cues and schemes that anchor the added kinds.
-CUES = ("account", "acct", "iban", "ssn", "passport", "customer id", "patient id", "member id", "license no", "licence no")
+CUES = (
+    "account", "acct", "iban", "ssn", "passport", "customer", "patient", "member", "license", "licence",
+    "konto", "kontonummer", "kundennummer", "reisepass", "compte", "passeport", "cuenta", "pasaporte",
+)
+#: Cues that name nobody's data without a word for a number after them.
+NUMBERED = ("customer", "patient", "member", "license", "licence")
 SCHEMES = ("http://", "https://", "ftp://", "ssh://", "mailto:")
 
 _LOCAL = re.compile(r"[A-Za-z0-9._%+-]")
@@ -41,7 +46,10 @@ _CARD = re.compile(r"[0-9](?:[\x20-]?[0-9])+")
 _PHONE = re.compile(r"\+[0-9][\x20().0-9-]+[0-9]")
 _URL = re.compile(r"[^\s<>\"'`|\\^{}]+")
 _IBAN = re.compile(r"[A-Z]{2}[0-9]{2}(?:\x20?[A-Z0-9]{4}){2,7}(?:\x20?[A-Z0-9]{1,3})?(?![A-Za-z0-9])")
-_ACCOUNT = re.compile(r"(?:\x20?(?:number|num|no|nr|id))?\.?\x20?[:#=]?\x20{0,2}([A-Z0-9][A-Z0-9-]{4,33})(?![A-Za-z0-9])", re.ASCII)
+_ACCOUNT = re.compile(
+    r"s?(?P<label>[\x20_-]?(?:number|num|no|nr|nummer|id|n\xba|n\xb0))?(?![A-Za-z0-9])\.?(?:\x20(?:is|ist|est|es)(?=\x20))?\x20?[:#=]?\x20{0,2}#?([A-Z0-9][A-Z0-9-]{4,33})(?![A-Za-z0-9])",
+    re.ASCII | re.IGNORECASE,
+)
 _SSN = re.compile(r"(?<![0-9-])([0-9]{3})-([0-9]{2})-([0-9]{4})(?![0-9-])")
 _DIGIT_RUN = re.compile(r"[0-9]+")
 
@@ -74,15 +82,17 @@ class AnchorScanner:
             self.anchors.add_word(n, ("digit", 1))
         for kind, words in (("at", "@"), ("plus", [f"+{n}" for n in range(10)]), ("scheme", SCHEMES), ("cue", CUES)):
             for word in words:
-                for form in {word, word.upper(), word.capitalize()}:
-                    self.anchors.add_word(form, (kind, len(form)))
+                self.anchors.add_word(word, (kind, len(word)))
         self.anchors.make_automaton()
 
     def scan(self, text: str) -> list[tuple[str, int, int]]:
         spans: list[tuple[str, int, int]] = []
         added: list[tuple[str, int, int]] = []
         email_from = ip_from = card_from = phone_from = url_from = run_end = 0
-        for last, (anchor, length) in self.anchors.iter(text):
+        folded = text.lower()
+        if len(folded) != len(text):  # some letters are longer in lower case, and places must stay
+            folded = "".join(c if len(c) == 1 else "?" for c in map(str.lower, text))
+        for last, (anchor, length) in self.anchors.iter(folded):
             at = last + 1 - length
             if anchor == "digit":
                 if at < run_end:
@@ -119,8 +129,9 @@ class AnchorScanner:
                 if at >= url_from and (m := _URL.match(text, last + 1)) and any(c.isalnum() for c in m[0]):
                     url_from = last + 1 + len(m[0].rstrip(".,;:!?)]"))
                     added.append(("url", at, url_from))
-            elif (m := _ACCOUNT.match(text, last + 1)) and sum("0" <= c <= "9" for c in m[1]) >= 4:
-                added.append(("account", m.start(1), m.end(1)))
+            elif not (at and text[at - 1].isalnum()) and (m := _ACCOUNT.match(text, last + 1)) and sum("0" <= c <= "9" for c in m[2]) >= 4:
+                if m["label"] or folded[at : last + 1] not in NUMBERED:
+                    added.append(("account", m.start(2), m.end(2)))
         return spans + self._clear(spans, added)
 
     @staticmethod
@@ -189,12 +200,12 @@ def redact(text: str, spans) -> str:
 
 
 def personal_data_digest(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """(id, n_email, n_ip, n_card, n_phone, base_sha256, spans) of every whole text."""
+    """(id, n_email, n_ip, n_card, n_phone, base_sha256, spans, n_spans) of every whole text."""
 
     def row(scanner, text):
         spans = scanner.scan(text)
         base = [x for x in spans if x[0] in BASE]
         count = [sum(x[0] == k for x in base) for k in BASE]
-        return [*count, hashlib.sha256(join_spans(base).encode()).hexdigest(), join_spans(spans)]
+        return [*count, hashlib.sha256(join_spans(base).encode()).hexdigest(), join_spans(spans), len(spans)]
 
-    return _mapped(docs, id_col, text_col, row, "n_email long; n_ip long; n_card long; n_phone long; base_sha256 string; spans string")
+    return _mapped(docs, id_col, text_col, row, "n_email long; n_ip long; n_card long; n_phone long; base_sha256 string; spans string; n_spans long")

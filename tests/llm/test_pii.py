@@ -60,6 +60,28 @@ def test_added_kinds():
     assert not AnchorScanner().scan("the account of the ssn is not here; 12 apples, http:// nothing")
 
 
+CUED = (
+    "Account Number: 12345678", "ACCOUNT NO: 12345678", "account no. 12345678", "Acct #12345678", "acct: 12345678", "Accounts 12345678",
+    "Customer ID: 12345678", "CUSTOMER NUMBER 12345678", "Patient ID 12345678", "patient no: 12345678", "Member Id = 12345678", "Licence No 12345678",
+    "Passport 12345678", "your account is 12345678", "Konto-Nr. 12345678", "KONTONUMMER: 12345678", "compte no 12345678", "Cuenta n\xba 12345678",
+)
+
+
+def test_cues_in_any_case():
+    scanner = AnchorScanner()
+    for cue in CUED:
+        for text in (cue, f"x. {cue}, and", cue.replace("12345678", "ab-1234-5678")):
+            assert [(k, text[s:e]) for k, s, e in scanner.scan(text)] == [("account", text[text.index("ab" if "ab-" in text else "1234") :].split(",")[0])], text
+
+
+def test_cues_without_identifiers():
+    scanner = AnchorScanner()
+    for text in ("accounting 2024-2025", "the customer 123456 came", "subaccount 12345678", "account for 12345", "accounts12345678x", "member since 2019-2024", "passport office 10-12"):
+        assert scanner.scan(text) == [], text
+    text = "\u0130 HTTPS://Example.org, IBAN GB82 WEST 1234 5698 7654 32"
+    assert {text[s:e] for _, s, e in scanner.scan(text)} == {"HTTPS://Example.org", "GB82 WEST 1234 5698 7654 32"}
+
+
 def test_odd_rows_and_redaction(spark, odd, none):
     assert find_personal_data(odd).where("size(spans) > 0").count() == 0
     assert find_personal_data(none).collect() == []
