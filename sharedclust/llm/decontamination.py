@@ -9,7 +9,8 @@ A diagonal with less than that counts as a part of an item if one of the heavier
 
 Defined results: a null or empty text, or a null benchmark text, matches nothing; items of
 fewer than five words cannot be told from ordinary speech and are left out; rows with a null id are
-judged together; repeated rows give repeated results; an empty benchmark contaminates
+judged together; repeated rows give repeated results; repeated items count once, and an item id with several texts
+is found if one of them is; an empty benchmark contaminates
 nothing; an empty table gives no rows. Only the named columns are read, so extra columns
 cannot clash.
 """
@@ -19,6 +20,8 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from .common import small_batches
+
 #: The masks; 1 keeps a word, 0 ignores it. Items shorter than every mask use a full mask of their own length.
 MASKS = ("11011011", "1110010111", "101101001101")
 LEAST_WORDS = 5
@@ -33,9 +36,9 @@ MAX_BROADCAST = 1_000_000
 
 
 def word_codes(text: Column) -> Column:
-    """Hashes of the lower-case words; white space and ASCII punctuation part words."""
+    """64-bit hashes of the lower-case words; white space and ASCII punctuation part words."""
     words = F.split(F.lower(F.coalesce(text, F.lit(""))), r"[\s\p{Punct}]+")
-    return F.transform(F.filter(words, lambda w: w != ""), lambda w: F.hash(w))
+    return F.transform(F.filter(words, lambda w: w != ""), lambda w: F.xxhash64(w))
 
 
 def _windows(masks: tuple[str, ...]) -> Column:
@@ -63,15 +66,17 @@ def contamination(
     share: float = SHARE,
 ) -> DataFrame:
     """(id, item, share) for each document and each benchmark item that it holds."""
+    small_batches(docs.sparkSession)
     items = (
         benchmark.select(F.col(item_col).cast("long").alias("item"), word_codes(F.col(item_text)).alias("codes"))
         .where(F.size("codes") >= LEAST_WORDS)
         .select("item", "codes", F.size("codes").alias("length"))
+        .dropDuplicates(["item", "codes"])
     )
     seeds = _seeds(items, SEEDS, "item").select("item", "seed", F.col("i").alias("j")).distinct()
     rows = docs.select(F.col(id_col).cast("long").alias("id"), word_codes(F.col(text_col)).alias("codes"))
     windows = _seeds(rows, SEEDS, "id")
-    items = items.withColumnRenamed("codes", "wanted")
+    items = items.withColumnRenamed("codes", "wanted").withColumn("text", F.xxhash64("wanted"))
     diagonal = (F.col("i") - F.col("j")).alias("diagonal")
     if seeds.count() <= MAX_BROADCAST:
         hits = windows.join(F.broadcast(seeds), "seed").select("id", "item", "codes", diagonal)
@@ -83,15 +88,15 @@ def contamination(
     at = lambda t: F.get("codes", F.when(F.col("diagonal") + t >= 0, F.col("diagonal") + t))
     same = F.array_join(F.transform("wanted", lambda w, t: F.when(at(t) == w, F.lit("1")).otherwise(F.lit("0"))), "")
     equal = F.length(F.replace("same", F.lit("0"), F.lit("")))
-    found = hits.join(items, "item").select("id", "item", "diagonal", "length", same.alias("same")).withColumn("equal", equal)
+    found = hits.join(items, "item").select("id", "item", "text", "diagonal", "length", same.alias("same")).withColumn("equal", equal)
     fits = F.col("same").rlike("|".join(MASKS).replace("0", "."))
     whole = (F.col("length") < min(map(len, MASKS))) & (F.col("equal") == F.col("length"))
     found = found.where((F.col("equal") / F.col("length") >= share) | fits | whole)
     # An item's word counts once, however many diagonals hold it.
     places = F.filter(F.sequence(F.lit(1), F.col("length")), lambda t: F.substring("same", t, F.lit(1)) == "1")
-    held = found.select("id", "item", "same", "length").distinct().select("id", "item", "length", F.explode(places).alias("place")).distinct()
-    total = held.groupBy("id", "item").agg((F.count("*") / F.first("length")).alias("share"))
-    return total.where(F.col("share") >= share).select("id", "item", "share")
+    held = found.select("id", "item", "text", "same", "length").distinct().select("id", "item", "text", "length", F.explode(places).alias("place")).distinct()
+    total = held.groupBy("id", "item", "text", "length").agg((F.count("*") / F.col("length")).alias("share"))
+    return total.where(F.col("share") >= share).groupBy("id", "item").agg(F.max("share").alias("share"))
 
 
 def contaminated_documents(docs: DataFrame, benchmark: DataFrame, **names) -> DataFrame:

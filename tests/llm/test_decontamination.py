@@ -95,6 +95,16 @@ def test_a_repeated_part_counts_once(spark):
     assert {r.id: r.share for r in got} == {2: 1.0, 3: 0.9}
 
 
+def test_repeated_items_and_items_with_two_texts(spark):
+    one, two = (" ".join(f"{x}{k}" for k in range(12)) for x in "ab")
+    bench = spark.createDataFrame([(1, one), (1, one), (1, two), (2, one), (None, two)], "item_id long, text string")
+    docs = spark.createDataFrame([(1, one), (2, f"x {two} y"), (3, one[:20] + " " + two[:20])], "doc_id long, text string")
+    got = sorted((r.id, r.item, r.share) for r in contamination(docs, bench).where("item is not null").collect())
+    assert got == [(1, 1, 1.0), (1, 2, 1.0), (2, 1, 1.0)]
+    rows = {r.id: r for r in contaminated_documents(docs, bench.where("item_id is not null")).collect()}
+    assert (rows[1].n_items, rows[2].n_items, rows[3].contaminated) == (2, 1, False)
+
+
 def test_query_finds_whole_items(spark, sf, texts):
     bench = {r.item_id: r.text for r in spark.read.parquet(f"{sf}/benchmark.parquet").collect()}
     rows = {r.doc_id: r for r in QUERIES["op10_decontamination"](spark, sf).collect()}
