@@ -31,23 +31,63 @@ d AS (SELECT doc_id, count(*) AS n_bytes, CAST(sum(gone) AS BIGINT) AS n_removed
 SELECT doc_id, coalesce(n_bytes, 0) AS n_bytes, coalesce(n_removed, 0) AS n_removed, coalesce(n_spans, 0) AS n_spans, sha256(unhex(coalesce(kept, ''))) AS kept_sha256
 FROM documents LEFT JOIN d USING (doc_id)"""
 
-#: The same masks over words instead of their hashes.
+#: Every diagonal of every document and item with enough equal words, without hashes or seeds.
 DECONTAMINATION = rf"""
 WITH split AS (SELECT 'd' AS kind, doc_id AS id, text FROM documents UNION ALL SELECT 'b', item_id, text FROM benchmark),
 words AS (SELECT kind, id, list_filter(regexp_split_to_array(lower(coalesce(text, '')), '[ \t\n\x0B\f\r!-/:-@\[-`\{{-~]+'), lambda x: x <> '') AS w FROM split),
 items AS (SELECT id AS item, w, len(w) AS n FROM words WHERE kind = 'b' AND len(w) >= {LEAST_WORDS}),
-masks AS (SELECT unnest([{", ".join(f"'{m}'" for m in MASKS)}]) AS m UNION SELECT DISTINCT repeat('1', n) FROM items WHERE n < {min(map(len, MASKS))}),
-docs AS (SELECT id, w, len(w) AS n FROM words WHERE kind = 'd'),
-bw AS (SELECT item, w, m, unnest(range(0, n - length(m) + 1)) AS j FROM items, masks WHERE n >= length(m)),
-dw AS (SELECT id, w, m, unnest(range(0, n - length(m) + 1)) AS i FROM docs, masks WHERE n >= length(m)),
-bs AS (SELECT item, m, j, array_to_string(list_transform(range(0, length(m)), lambda k: CASE WHEN m[k + 1] = '1' THEN w[j + k + 1] ELSE '*' END), ' ') AS s FROM bw),
-ds AS (SELECT id, m, i, array_to_string(list_transform(range(0, length(m)), lambda k: CASE WHEN m[k + 1] = '1' THEN w[i + k + 1] ELSE '*' END), ' ') AS s FROM dw),
-hits AS (SELECT DISTINCT id, item, i - j AS g FROM ds JOIN bs USING (m, s)),
-laid AS (SELECT h.id, h.item, h.g, t.n, unnest(range(0, t.n)) AS k, d.w AS dw, t.w AS tw FROM hits h JOIN docs d ON d.id = h.id JOIN items t ON t.item = h.item),
-same AS (SELECT id, item, n, count(*) FILTER (g + k >= 0 AND dw[g + k + 1] = tw[k + 1]) AS e FROM laid GROUP BY id, item, n, g),
-shares AS (SELECT id, item, sum(e) / any_value(n) AS share FROM same GROUP BY id, item HAVING sum(e) / any_value(n) >= {SHARE}),
-best AS (SELECT id, count(*) AS n_items, max(least(share, 1.0)) AS top, arg_min(item, (-least(share, 1.0), item)) AS item FROM shares GROUP BY id)
+docs AS (SELECT id, w FROM words WHERE kind = 'd'),
+iw AS (SELECT item, n, unnest(w) AS x, generate_subscripts(w, 1) AS k FROM items),
+dw AS (SELECT id, unnest(w) AS x, generate_subscripts(w, 1) AS p FROM docs),
+lines AS (SELECT id, item, n, p - k AS g, count(*) AS e FROM dw JOIN iw USING (x) GROUP BY ALL HAVING e >= least({min(m.count("1") for m in MASKS)}, {SHARE} * n)),
+laid AS (SELECT l.id, l.item, l.n, l.g, l.e, list_transform(range(1, l.n + 1), lambda k: CASE WHEN l.g + k >= 1 AND d.w[l.g + k] = t.w[k] THEN '1' ELSE '0' END) AS same FROM lines l JOIN docs d ON d.id = l.id JOIN items t ON t.item = l.item),
+fits AS (SELECT * FROM laid WHERE e >= {SHARE} * n OR regexp_matches(array_to_string(same, ''), '{"|".join(MASKS).replace("0", ".")}')),
+held AS (SELECT DISTINCT id, item, n, k FROM (SELECT id, item, n, unnest(same) AS s, generate_subscripts(same, 1) AS k FROM fits) WHERE s = '1'),
+shares AS (SELECT id, item, count(*) / any_value(n) AS share FROM held GROUP BY id, item HAVING count(*) / any_value(n) >= {SHARE}),
+best AS (SELECT id, count(*) AS n_items, max(share) AS top, arg_min(item, (-share, item)) AS item FROM shares GROUP BY id)
 SELECT doc_id, n_items IS NOT NULL AS contaminated, CAST(coalesce(n_items, 0) AS BIGINT) AS n_items, item AS best_item, round(CAST(top AS DOUBLE), 6) AS best_share
 FROM documents LEFT JOIN best ON id = doc_id"""
 
-ORACLE_SQL = {"op7_near_duplicates": NEAR_DUPLICATES, "op8_repeated_substrings": REPEATED_SUBSTRINGS, "op10_decontamination": DECONTAMINATION}
+_WORDS = r"list_filter(regexp_split_to_array(coalesce(text, ''), '[\x20\x09-\x0D]+'), lambda x: x <> '')"
+
+#: The base statistics of the quality rules.
+BASE_QUALITY = rf"""
+WITH w AS (SELECT doc_id, coalesce(text, '') AS t, {_WORDS} AS w FROM documents),
+l AS (SELECT doc_id, list_filter(string_split(t, chr(10)), lambda x: regexp_matches(x, '[^\x20\x09-\x0D]')) AS l FROM w),
+e AS (SELECT doc_id, unnest(list_transform(range(1, len(w) - 1), lambda i: w[i] || ' ' || w[i + 1] || ' ' || w[i + 2])) AS x, unnest(range(1, len(w) - 1)) AS i FROM w),
+r AS (SELECT doc_id, i FROM (SELECT doc_id, i, count(*) OVER (PARTITION BY doc_id, x) AS n FROM e) WHERE n > 1),
+c AS (SELECT doc_id, count(DISTINCT i + k) AS n FROM r, (SELECT unnest([0, 1, 2]) AS k) GROUP BY 1),
+s AS (
+  SELECT doc_id, len(w) AS n_words, length(array_to_string(w, '')) AS word_chars, length(regexp_replace(t, '[^#*$%&|<>]', '', 'g')) AS n_symbols,
+    len(l) - len(list_distinct(l)) AS n_dup_lines, coalesce(c.n, 0) AS n_repeat_words
+  FROM w JOIN l USING (doc_id) LEFT JOIN c USING (doc_id))
+SELECT doc_id, CAST(n_words AS BIGINT) AS n_words, CAST(word_chars AS BIGINT) AS word_chars, CAST(n_symbols AS BIGINT) AS n_symbols, CAST(n_dup_lines AS BIGINT) AS n_dup_lines,
+  n_repeat_words, n_words < 50 OR 100 * n_repeat_words > 50 * n_words AS base_failed FROM s"""
+
+#: The base counts of the secret scan.
+BASE_SECRETS = r"""
+WITH t AS (SELECT doc_id, coalesce(text, '') AS t FROM documents)
+SELECT doc_id,
+  CAST(len(list_filter(regexp_extract_all(t, '(?i:password|passwd|secret|token|api_?key)["'']?\x20*[:=]\x20*["'']?([A-Za-z0-9+/_.=-]+)', 1), lambda x: len(x) >= 8)) AS BIGINT) AS n_assign,
+  CAST(len(list_filter(regexp_extract_all(t, 'AKIA[A-Z0-9]+'), lambda x: len(x) >= 16)) AS BIGINT) AS n_access,
+  CAST(len(list_filter(regexp_extract_all(t, '[0-9a-f]+'), lambda x: len(x) >= 32)) AS BIGINT) AS n_hex FROM t"""
+
+#: The base counts of personal data.
+BASE_PERSONAL_DATA = r"""
+WITH t AS (SELECT doc_id, coalesce(text, '') AS t FROM documents),
+c AS (SELECT doc_id, t, list_transform(regexp_extract_all(t, '[0-9]([\x20-]?[0-9])+'), lambda x: regexp_replace(x, '[^0-9]', '', 'g')) AS cards FROM t)
+SELECT doc_id,
+  CAST(len(regexp_extract_all(t, '[A-Za-z0-9._%+-]+@[A-Za-z0-9-]+(\.[A-Za-z0-9-]+)+')) AS BIGINT) AS n_email,
+  CAST(len(list_filter(regexp_extract_all(t, '[0-9]+(\.[0-9]+)(\.[0-9]+)(\.[0-9]+)'), lambda x: len(list_filter(string_split(x, '.'), lambda p: len(ltrim(p, '0')) > 3 OR coalesce(TRY_CAST(p AS INTEGER), 999) > 255)) = 0)) AS BIGINT) AS n_ip,
+  CAST(len(list_filter(cards, lambda x: len(x) BETWEEN 13 AND 19 AND list_sum(list_transform(range(0, len(x)), lambda i:
+    CASE WHEN i % 2 = 0 THEN CAST(x[len(x) - i] AS INTEGER) ELSE 2 * CAST(x[len(x) - i] AS INTEGER) - CASE WHEN CAST(x[len(x) - i] AS INTEGER) > 4 THEN 9 ELSE 0 END END)) % 10 = 0)) AS BIGINT) AS n_card,
+  CAST(len(list_filter(regexp_extract_all(t, '\+[0-9][\x20().0-9-]+[0-9]'), lambda x: len(regexp_replace(x, '[^0-9]', '', 'g')) BETWEEN 9 AND 15)) AS BIGINT) AS n_phone FROM c"""
+
+ORACLE_SQL = {
+    "op7_near_duplicates": NEAR_DUPLICATES,
+    "op8_repeated_substrings": REPEATED_SUBSTRINGS,
+    "op10_decontamination": DECONTAMINATION,
+    "base_quality": BASE_QUALITY,
+    "base_secrets": BASE_SECRETS,
+    "base_personal_data": BASE_PERSONAL_DATA,
+}

@@ -78,6 +78,21 @@ def op10_decontamination(spark, sf_dir):
     return judged.withColumnRenamed("id", "doc_id")
 
 
+def base_secrets(spark, sf_dir):
+    """The base counts of op1, which SQL can check."""
+    return op1_secrets(spark, sf_dir).select("doc_id", "n_assign", "n_access", "n_hex")
+
+
+def base_quality(spark, sf_dir):
+    """The base statistics of op3, which SQL can check."""
+    return op3_quality_rules(spark, sf_dir).select("doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed")
+
+
+def base_personal_data(spark, sf_dir):
+    """The base counts of op5, which SQL can check."""
+    return op5_personal_data(spark, sf_dir).select("doc_id", "n_email", "n_ip", "n_card", "n_phone")
+
+
 QUERIES = {
     "op1_secrets": op1_secrets,
     "op2_toxicity": op2_toxicity,
@@ -89,6 +104,9 @@ QUERIES = {
     "op8_repeated_substrings": op8_repeated_substrings,
     "op9_kd_shards": op9_kd_shards,
     "op10_decontamination": op10_decontamination,
+    "base_secrets": base_secrets,
+    "base_quality": base_quality,
+    "base_personal_data": base_personal_data,
 }
 
 __all__ = ["ORACLE_SQL", "QUERIES", "vocabulary_path"]
