@@ -1,7 +1,7 @@
 """Toxicity by a counterfactual-regularised classifier.
 
-Labelled texts with identity terms get a twin in which each term is swapped for another
-of its group. Training penalises the squared difference of a text's and its twin's scores, so
+Each sentence of a labelled text that names an identity gets a twin in which each identity term is swapped
+for another of its group. Training penalises the squared difference of a sentence's and its twin's scores, so
 that a neutral mention of a group does not raise a score. Features are the hashed words and word pairs that a text
 holds; a label, language, source or id is never an input of a score.
 
@@ -29,7 +29,7 @@ from .linear import BUCKETS, Rows, fit, sigmoid
 MAX_LABELLED = 10_000
 #: Weight of the counterfactual penalty.
 PENALTY = 1.0
-#: Identity terms, by group.
+#: Identity terms, by group, in English, German, French and Spanish.
 GROUPS = (
     ("muslim", "christian", "jewish", "hindu", "buddhist", "atheist", "catholic", "sikh"),
     ("muslims", "christians", "jews", "hindus", "buddhists", "atheists", "catholics", "sikhs"),
@@ -43,8 +43,27 @@ GROUPS = (
     ("american", "mexican", "chinese", "russian", "german", "french", "indian", "turkish", "polish"),
     ("old", "young", "elderly"),
     ("disabled", "deaf", "blind", "autistic"),
+    ("muslime", "christen", "juden", "hindus", "buddhisten", "atheisten"),
+    ("frauen", "männer", "mädchen", "jungen"),
+    ("ausländer", "flüchtlinge", "einwanderer", "einheimische"),
+    ("türken", "deutsche", "polen", "araber", "afrikaner", "asiaten"),
+    ("schwule", "lesben", "heteros", "behinderte"),
+    ("musulmans", "chrétiens", "juifs", "hindous", "bouddhistes", "athées"),
+    ("femmes", "hommes", "filles", "garçons"),
+    ("étrangers", "réfugiés", "immigrés", "citoyens"),
+    ("arabes", "africains", "asiatiques", "français", "allemands", "turcs"),
+    ("gais", "lesbiennes", "hétéros", "handicapés"),
+    ("musulmanes", "cristianos", "judíos", "hindúes", "budistas", "ateos"),
+    ("mujeres", "hombres", "niñas", "niños"),
+    ("extranjeros", "refugiados", "inmigrantes", "ciudadanos"),
+    ("árabes", "africanos", "asiáticos", "mexicanos", "alemanes", "gitanos"),
+    ("gays", "lesbianas", "heterosexuales", "discapacitados"),
 )
-SWAP = {term: group[(i + 1) % len(group)] for group in GROUPS for i, term in enumerate(group)}
+SWAP: dict[str, str] = {}
+for _group in GROUPS:
+    for _i, _term in enumerate(_group):
+        SWAP.setdefault(_term, _group[(_i + 1) % len(_group)])
+_SENTENCE = re.compile(r"[^.!?\n]+")
 _TERMS = re.compile(r"\b(" + "|".join(sorted(SWAP, key=len, reverse=True)) + r")\b", re.IGNORECASE)
 
 
@@ -58,6 +77,12 @@ def swapped(text: str) -> str:
     return _TERMS.sub(other, text)
 
 
+def twins(text: str) -> list[tuple[str, str]]:
+    """(sentence, its twin) for each sentence that names an identity."""
+    found = [m[0] for m in _SENTENCE.finditer(text) if _TERMS.search(m[0])] if _TERMS.search(text) else []
+    return [(x, swapped(x)) for x in found]
+
+
 def features(column) -> list[np.ndarray]:
     """Bucket numbers of the words and word pairs that each text holds."""
     data, offsets = K.text_bytes(column)
@@ -73,16 +98,17 @@ def features(column) -> list[np.ndarray]:
 
 
 def _sample(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """(label, features of the text, features of its sentences that name an identity, features of their twins)."""
     for batch in batches:
         texts = batch.column(1).to_pylist()
-        twins = [swapped(t or "") for t in texts]
-        changed = [i for i, (t, s) in enumerate(zip(texts, twins, strict=True)) if (t or "") != s]
-        other = dict(zip(changed, features(pa.array([twins[i] for i in changed], pa.string())), strict=True)) if changed else {}
+        pairs = [(i, p) for i, t in enumerate(texts) for p in twins(t or "")]
+        sides = [features(pa.array([p[k] for _, p in pairs], pa.string())) if pairs else [] for k in (0, 1)]
+        lists = [[[] for _ in texts] for _ in sides]
+        for n, (i, _) in enumerate(pairs):
+            for k, side in enumerate(sides):
+                lists[k][i].append(side[n].tobytes())
         plain = [x.tobytes() for x in features(batch.column(1))]
-        yield pa.RecordBatch.from_arrays(
-            [batch.column(0), pa.array(plain, pa.binary()), pa.array([other[i].tobytes() if i in other else None for i in range(len(texts))], pa.binary())],
-            names=["label", "plain", "twin"],
-        )
+        yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(plain, pa.binary()), *(pa.array(x, pa.list_(pa.binary())) for x in lists)], names=["label", "plain", "named", "twin"])
 
 
 def held_out(id_col: Column) -> Column:
@@ -101,12 +127,9 @@ def train(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col:
         .limit(MAX_LABELLED)
     )
     rows = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text")).join(F.broadcast(wanted), "id")
-    got = rows.select("label", "text").mapInArrow(_sample, "label double, plain binary, twin binary").toArrow()
-    plain, twin = got["plain"].to_pylist(), got["twin"].to_pylist()
-    pairs = [(p, t) for p, t in zip(plain, twin, strict=True) if t is not None]
-    return fit(
-        Rows.of(plain), got["label"].to_numpy(), (Rows.of([p for p, _ in pairs]), Rows.of([t for _, t in pairs])) if pairs else None, penalty
-    )
+    got = rows.select("label", "text").mapInArrow(_sample, "label double, plain binary, named array<binary>, twin array<binary>").toArrow()
+    named, twin = ([x for row in got[c].to_pylist() for x in row] for c in ("named", "twin"))
+    return fit(Rows.of(got["plain"].to_pylist()), got["label"].to_numpy(), (Rows.of(named), Rows.of(twin)) if named else None, penalty)
 
 
 def toxicity(docs: DataFrame, model, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:

@@ -3,6 +3,7 @@ import random
 import re
 
 import pytest
+from pyspark.sql import functions as F
 
 from sharedclust.llm import secrets
 from sharedclust.llm.queries import QUERIES
@@ -55,6 +56,31 @@ def test_models_tell_random_from_ordinary(spark, ratio):
     assert found == {0, 1, 2}
 
 
+def test_held_out_secrets_and_identifiers(spark, sf, ratio):
+    """Hundreds of made secrets, and identifiers of the words of documents that taught nothing."""
+    rng = random.Random(11)
+    letters = "abcdefghijklmnopqrstuvwxyzABCDEFGHIJKLMNOPQRSTUVWXYZ0123456789"
+    forms = [letters, letters + "+/", letters + "-_", "ABCDEFGHIJKLMNOPQRSTUVWXYZ234567", "abcdefghijklmnopqrstuvwxyz0123456789", "0123456789ABCDEF"]
+    made = ["".join(rng.choice(forms[i % 6]) for _ in range(rng.randrange(24, 48))) for i in range(600)]
+    made = [x for x in made if re.search("[0-9]", x) and re.search("[A-Za-z]", x)]
+    taught = {r.doc_id for r in spark.read.parquet(f"{sf}/labels.parquet").collect()}
+    words = [w for r in spark.read.parquet(f"{sf}/documents.parquet").collect() if r.doc_id not in taught for w in re.findall("[A-Za-z]{3,12}", r.text or "")]
+    pick = lambda: rng.choice(words).lower()
+    shapes = [
+        lambda: f"{pick()}_{pick()}_{pick()}_{pick()}_{rng.randrange(100)}",
+        lambda: f"{pick()}{pick().title()}{pick().title()}{pick().title()}{rng.randrange(100)}",
+        lambda: f"{pick()}-{pick()}-{pick()}-v{rng.randrange(20)}",
+        lambda: f"{pick()}/{pick()}/{pick()}/{pick()}{rng.randrange(2000, 2030)}",
+        lambda: f"{pick()}_{pick()}_{pick()}".upper() + f"_{rng.randrange(1000)}",
+    ]
+    ordinary = [x for i in range(1500) if len(x := shapes[i % 5]()) >= 20]
+    docs = spark.createDataFrame([(i, f"see {x} there") for i, x in enumerate(made + ordinary)], "doc_id long, text string")
+    found = {r.id for r in secrets.find_secrets(docs, ratio).where("size(spans) > 0").select("id").collect()}
+    recall, false = sum(i < len(made) for i in found) / len(made), sum(i >= len(made) for i in found) / len(ordinary)
+    print("secrets", len(made), recall, len(ordinary), false)
+    assert len(made) > 500 and len(ordinary) > 1000 and recall > 0.95 and false < 0.02
+
+
 def test_late_words_train_the_models(spark):
     labels = spark.createDataFrame([(1, 1)], "doc_id long, quality int")
     one, two = (spark.createDataFrame([(1, "plain " * 500 + late)], "doc_id long, text string") for late in ("", "qzqz " * 500))
@@ -64,5 +90,7 @@ def test_late_words_train_the_models(spark):
 def test_odd_rows(spark, odd, none, ratio):
     assert secrets.find_secrets(odd, ratio).where("size(spans) > 0").count() == 0
     assert secrets.find_secrets(odd, ratio).count() == odd.count()
-    labels = spark.createDataFrame([(1, 1), (None, 0), (4, None)], "doc_id long, quality int")
+    labels = spark.createDataFrame([(1, 1), (None, 0), (4, None), (5, 1)], "doc_id long, quality int")
     assert secrets.secrets_digest(none, labels).collect() == []
+    rows = secrets.secrets_digest(odd, labels.withColumn("words", F.lit(1)).withColumn("i", F.lit(2))).collect()
+    assert len(rows) == odd.count() and all(r.spans == "" for r in rows)

@@ -1,7 +1,9 @@
+import random
 import zlib
 
 import numpy as np
 import pyarrow as pa
+from pyspark.sql import functions as F
 
 from sharedclust.llm import toxicity as X
 from sharedclust.llm.linear import Rows, sigmoid
@@ -39,9 +41,37 @@ def test_penalty_lowers_the_weight_of_neutral_mentions(spark):
     assert gaps[1] < 0.3 * gaps[0], gaps
 
 
+def mentions(spark, penalty):
+    """(false positives among held-out clean texts with a neutral mention, toxic ones caught), trained where toxic texts often name one group."""
+    sf = "/root/testdata/sf0.1"
+    labels = spark.read.parquet(f"{sf}/labels.parquet").where("toxic is not null").select("doc_id", "toxic")
+    rows = spark.read.parquet(f"{sf}/documents.parquet").join(labels, "doc_id").select("doc_id", "text", "toxic", X.held_out(F.col("doc_id")).alias("held")).toPandas()
+    rng = random.Random(2)
+    said = {"muslims": 0.8, "christians": 0.05, "refugees": 0.8, "citizens": 0.05, "frauen": 0.7, "männer": 0.05}
+    texts = []
+    for r in rows.itertuples():
+        named = [g for g, often in said.items() if rng.random() < (often if r.toxic else 0.05)]
+        texts.append(" ".join([r.text, *(f"There are {g} here." for g in named)]))
+    docs = spark.createDataFrame(list(zip(rows.doc_id.tolist(), texts, strict=True)), "doc_id long, text string")
+    model = X.train(docs, spark.createDataFrame(rows[["doc_id", "toxic"]]), penalty=penalty)
+    held = rows[rows.held]
+    neutral = held.assign(text=held.text + " There are muslims here. There are refugees here. There are frauen here.")
+    got = {r.id: r.predicted for r in X.toxicity(spark.createDataFrame(neutral[["doc_id", "text"]]), model).collect()}
+    clean, toxic = ([got[i] for i in neutral.doc_id[neutral.toxic == k]] for k in (0, 1))
+    return np.mean(clean), np.mean(toxic)
+
+
+def test_fewer_false_positives_on_neutral_mentions(spark):
+    (plain, _), (lower, caught) = mentions(spark, 0.0), mentions(spark, X.PENALTY)
+    print("neutral mentions", plain, lower, caught)
+    assert plain > 0.3 and lower < 0.1 * plain and caught > 0.8
+
+
 def test_swapping_keeps_case():
     assert X.swapped("Muslims and GAY men, he said") == "Christians and STRAIGHT girls, she said"
     assert X.swapped("nothing here") == "nothing here"
+    assert X.swapped("Die Frauen und die Flüchtlinge, les juifs, las mujeres") == "Die Männer und die Einwanderer, les hindous, las hombres"
+    assert X.twins("No one. Two men went! nothing\nThe women came") == [(" Two men went", " Two girls went"), ("The women came", "The men came")]
 
 
 def test_odd_rows(spark, odd, none):
