@@ -5,7 +5,7 @@ metadata dimension, until every leaf holds one shard's share. Only one line a bo
 reaches the driver: its bounds, its weight and its cut.
 
 Defined results: a null text weighs as an empty one; repeated rows keep a slot each;
-null ids are placed by their text alone; an empty table gives no rows. Only the named
+rows with a null id are placed by their text and, where a cut passes through it, by chance; an empty table gives no rows. Only the named
 columns are read, so extra columns cannot clash.
 """
 
@@ -14,7 +14,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .common import Scratch
+from .common import Scratch, small_batches
 
 #: Steps of a dimension's scale, and bins of one refinement of a median.
 GRID, BINS = 1 << 20, 4096
@@ -139,6 +139,7 @@ def gapless(rows: DataFrame, shard: str, order: list[str], salt: Column, scratch
 
 def shard_documents(docs: DataFrame, shards: int = 24, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """(id, size, text_crc32, shard, slot): near-equal bytes, equal texts together unless a cut must pass through them."""
+    small_batches(docs.sparkSession)
     scratch = Scratch(docs.sparkSession, "shards")
     text = F.col(text_col)
     rows = docs.select(
@@ -146,9 +147,11 @@ def shard_documents(docs: DataFrame, shards: int = 24, id_col: str = "doc_id", t
         (F.coalesce(F.octet_length(text), F.lit(0)) + 8).cast("long").alias("size"),
         F.crc32(F.coalesce(text, F.lit("")).cast("binary")).alias("text_crc32"),
         *[c.alias(f"meta_{n}") for n, c in text_metadata(text).items()],
-    ).withColumn("tie", F.shiftrightunsigned(F.xxhash64("id"), 12))
-    rows = scratch.save(rows, "rows")
+    )
+    # Rows without an id are told apart by their places; written, as a place is not the same twice.
+    tie = F.xxhash64(F.coalesce("id", F.xxhash64(F.monotonically_increasing_id(), F.lit("place"))))
+    rows = scratch.save(rows.withColumn("tie", F.shiftrightunsigned(tie, 12)), "rows")
     dims = [c for c in rows.columns if c.startswith("meta_")]
     placed = kd_shards(rows, "size", dims, "text_crc32", "tie", shards, scratch).withColumnRenamed("leaf", "shard")
     placed = placed.select("id", "size", "text_crc32", "tie", "shard")
-    return gapless(placed, "shard", ["text_crc32", "size", "tie"], F.col("text_crc32") + F.pmod(F.col("tie"), F.lit(64)), scratch).drop("tie")
+    return gapless(placed, "shard", ["text_crc32", "size", "tie"], F.col("tie"), scratch).drop("tie")

@@ -131,17 +131,13 @@ def _blocks(column):
         yield a, b, data[offsets[a] : offsets[b]], offsets[a : b + 1] - offsets[a]
 
 
-def _vote(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+def _read(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Rows (id, text): the votes on each text and its buckets, in one parse."""
     for batch in batches:
         for a, b, part, at in _blocks(batch.column(1)):
             joined = ["".join(map(str, v)) for v in votes(statistics(part, at))]
-            yield pa.RecordBatch.from_arrays([batch.column(0).slice(a, b - a), pa.array(joined)], names=["id", "votes"])
-
-
-def _shape(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    for batch in batches:
-        for a, b, part, at in _blocks(batch.column(1)):
-            yield pa.RecordBatch.from_arrays([batch.column(0).slice(a, b - a), pa.array([x.tobytes() for x in _features(part, at)], pa.binary())], names=["posterior", "held"])
+            held = pa.array([x.tobytes() for x in _features(part, at)], pa.binary())
+            yield pa.RecordBatch.from_arrays([batch.column(0).slice(a, b - a), pa.array(joined, pa.string()), held], names=["id", "votes", "held"])
 
 
 def weak_quality(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", least: float = 0.5) -> DataFrame:
@@ -150,27 +146,26 @@ def weak_quality(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
     small_batches(spark)
     scratch = Scratch(spark, "weak")
     rows = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text"))
-    voted = scratch.save(rows.mapInArrow(_vote, "id long, votes string"), "votes")
-    seen = voted.groupBy("votes").count().collect()  # patterns of twelve labellers, whatever the rows
+    read = scratch.save(rows.mapInArrow(_read, "id long, votes string, held binary"), "read")
+    seen = read.groupBy("votes").count().collect()  # patterns of twelve labellers, whatever the rows
     patterns = np.array([[int(c) for c in r["votes"]] for r in seen])
     good = dict(zip([r["votes"] for r in seen], estimate(patterns, np.array([r["count"] for r in seen], float)).tolist(), strict=True))
     table = F.broadcast(spark.createDataFrame([(k, round(v, 9)) for k, v in good.items()] or [("", 0.5)], "votes string, posterior double"))
     sample = (
-        voted.where("id is not null").groupBy("id").agg(F.min("votes").alias("votes")).orderBy(F.xxhash64("id"), "id").limit(MAX_SAMPLE).join(table, "votes").select("id", "posterior")
+        read.where("id is not null").groupBy("id").agg(F.min("votes").alias("votes")).orderBy(F.xxhash64("id"), "id").limit(MAX_SAMPLE).join(table, "votes").select("id", "posterior")
     )
-    got = rows.join(F.broadcast(sample), "id").select("posterior", "text").mapInArrow(_shape, "posterior double, held binary").toArrow()
+    got = read.select("id", "held").join(F.broadcast(sample), "id").select("posterior", "held").toArrow()
     weights, bias = fit(Rows.of(got["held"].to_pylist()), got["posterior"].to_numpy())
     shared = spark.sparkContext.broadcast((weights.astype(np.float32), float(bias), good))
 
     def score(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         weights, bias, good = shared.value
         for batch in batches:
-            for a, b, part, at in _blocks(batch.column(1)):
-                joined = ["".join(map(str, v)) for v in votes(statistics(part, at))]
-                value = sigmoid(np.array([float(weights[x].sum(dtype=np.float64)) for x in _features(part, at)]) + bias)
-                yield pa.RecordBatch.from_arrays(
-                    [batch.column(0).slice(a, b - a), pa.array(joined), pa.array([good.get(v, 0.5) for v in joined]), pa.array(value), pa.array(value >= least)],
-                    names=["id", "votes", "posterior", "score", "kept"],
-                )
-
-    return rows.mapInArrow(score, "id long, votes string, posterior double, score double, kept boolean")
+            joined = batch.column(1).to_pylist()
+            value = sigmoid(np.array([float(weights[np.frombuffer(x, np.int32)].sum(dtype=np.float64)) for x in batch.column(2).to_pylist()]) + bias)
+            yield pa.RecordBatch.from_arrays(
+                [batch.column(0), batch.column(1), pa.array([good.get(v, 0.5) for v in joined], pa.float64()), pa.array(value, pa.float64()), pa.array(value >= least, pa.bool_())],
+                names=["id", "votes", "posterior", "score", "kept"],
+            )
+
+    return read.mapInArrow(score, "id long, votes string, posterior double, score double, kept boolean")

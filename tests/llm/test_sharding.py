@@ -38,6 +38,13 @@ def test_hot_group_splits_and_others_stay_together(spark):
     assert sum(len(s) > 1 for s in groups.values()) <= 24
 
 
+def test_a_hot_text_without_ids_splits(spark):
+    docs = spark.range(4000).selectExpr("if(id % 4 = 0, id, null) doc_id", "if(id % 2 = 0, 'the same text', concat('text ', id)) text")
+    got = shard_documents(docs, 8).groupBy("shard").agg(F.sum("size").alias("size"), F.count("*").alias("n"), F.count_distinct("slot").alias("slots")).collect()
+    assert len(got) == 8 and all(r.n == r.slots for r in got)
+    assert max(r["size"] for r in got) - min(r["size"] for r in got) < 120
+
+
 def test_odd_rows(odd, none):
     got = shard_documents(odd, 4)
     assert got.count() == odd.count()
