@@ -6,8 +6,10 @@ trials, three unless set, $CPUS the cores. Three iterations, combining on, label
 
 from __future__ import annotations
 
+import atexit
 import json
 import os
+import shutil
 import sys
 import tempfile
 import time
@@ -75,17 +77,25 @@ def all_workloads() -> list[Workload]:
     return [*records, Workload("w1_segmentation", "CU", tasks(2, 4, 2, d=4)), *same, *mixed, *large, *attrs, *orders]
 
 
+_STORED: dict[tuple[str, str, str], str] = {}
+
+
 def _input(spark: SparkSession, folder: str, view: str) -> DataFrame:
-    """The points of a view; the wide one is joined once and stored, as every iteration would join it anew."""
-    points = views.points(spark, folder, view)
-    if view != "P12":
-        return points
-    shared = spark.conf.get("spark.checkpoint.dir", None)
-    if not shared and not spark.sparkContext.master.startswith("local"):
-        raise ValueError("set spark.checkpoint.dir to a folder that all executors share")
-    path = f"{(shared or tempfile.mkdtemp(prefix='sharedclust-')).rstrip('/')}/points-{uuid.uuid4().hex}"
-    points.write.parquet(path)
-    return spark.read.parquet(path)
+    """The points of a view as a stored table of a file a core, as published: normalised once, before anything is timed.
+
+    The given tables have one row group each, which one task reads, whatever the cores.
+    """
+    key = (spark.sparkContext.applicationId, folder, view)
+    if key not in _STORED:
+        shared = spark.conf.get("spark.checkpoint.dir", None)
+        if not shared and not spark.sparkContext.master.startswith("local"):
+            raise ValueError("set spark.checkpoint.dir to a folder that all executors share")
+        if not shared:
+            shared = tempfile.mkdtemp(prefix="sharedclust-")
+            atexit.register(shutil.rmtree, shared, ignore_errors=True)
+        _STORED[key] = f"{shared.rstrip('/')}/points-{uuid.uuid4().hex}"
+        views.points(spark, folder, view).repartition(spark.sparkContext.defaultParallelism).write.parquet(_STORED[key])
+    return spark.read.parquet(_STORED[key])
 
 
 def timed(points: DataFrame, group: TaskGroup, mode, iterations: int, models=None, trials: int = 1) -> float:
@@ -116,7 +126,7 @@ def run(spark: SparkSession, folder: str, w: Workload, trials: int = 1) -> dict:
 
 def seeding_matrix(spark: SparkSession, folder: str, trials: int = 1) -> dict:
     """Random and k-means++ seeds, isolated, scan-merged and joint, to convergence (at most ten iterations, shift below 0.01)."""
-    points, out = views.points(spark, folder, "P3"), {}
+    points, out = _input(spark, folder, "P3"), {}
     stop = StopRule(10, shift=0.01)
     for ks in ((2, 4), (2, 8)):
         group = tasks(*ks, stop=stop)
@@ -136,7 +146,7 @@ def seeding_matrix(spark: SparkSession, folder: str, trials: int = 1) -> dict:
 
 def combiner(spark: SparkSession, folder: str, trials: int = 1) -> dict:
     """One task with k = 200, sums before the shuffle or not."""
-    points, group = views.points(spark, folder, "P6"), tasks(200, d=6)
+    points, group = _input(spark, folder, "P6"), tasks(200, d=6)
     models = lloyd.start(points, group)
     return {"workload": "w13_combine", "seconds": {m: round(timed(points, group, m, 1, models, trials), 3) for m in ("isolated_arrow", "isolated", "isolated_raw")}}
 
@@ -151,11 +161,11 @@ def size_series(spark: SparkSession, folder: str, trials: int = 1, scales: tuple
     """The times of all modes as the points grow: once, and eight times over."""
     out = {}
     for times in scales:
-        points = views.points(spark, folder, "P3")
+        points = _input(spark, folder, "P3")
         points = enlarged(points, times) if times > 1 else points
         for m in (2, 4):
             group = tasks(*[2, 4, 6, 8][:m])
-            models = lloyd.start(views.points(spark, folder, "P3"), group)
+            models = lloyd.start(_input(spark, folder, "P3"), group)
             out[f"w7_x{times}_tasks_{m}"] = {x: round(timed(points, group, COMPARED[x], 3, models, trials), 3) for x in modes}
     return {"workload": "w7_sizes", "runs": out}
 
@@ -167,7 +177,7 @@ def measured(spark: SparkSession, folder: str, log: str) -> dict:
     """
     out = {}
     for name, group in (("2_4", tasks(2, 4)), ("40_200", TaskGroup(tasks(40, 200).tasks, "t0", "t1"))):
-        points = views.points(spark, folder, "P3")
+        points = _input(spark, folder, "P3")
         models = lloyd.start(points, group)
         mappers, ks = points.rdd.getNumPartitions(), [t.k for t in group.tasks]
         for mode in ("isolated_arrow", "scan_merged_arrow", "joint_nested", "hybrid", "isolated", "scan_merged", "joint_cells"):
@@ -210,12 +220,12 @@ def main(args: list[str]) -> None:
     run(spark, folder, Workload("warm", "P3", tasks(2, 4)))
     if wanted("k_measured_bytes"):
         print(json.dumps(measured(spark, folder, log)), flush=True)
-    for w in all_workloads():
-        if wanted(w.name):
-            print(json.dumps(run(spark, folder, w, trials)), flush=True)
     for name, f in (("w7_sizes", size_series), ("w12_seeding", seeding_matrix), ("w13_combine", combiner)):
         if wanted(name):
             print(json.dumps(f(spark, folder, trials)), flush=True)
+    for w in all_workloads():
+        if wanted(w.name):
+            print(json.dumps(run(spark, folder, w, trials)), flush=True)
 
 
 if __name__ == "__main__":
