@@ -6,7 +6,7 @@ import pytest
 from sharedclust import catalog
 from sharedclust.sources import tables
 
-GUIDED = ["assign_guided_allguides", "assign_guided_chain"]
+GUIDED = ["assign_guided_allguides", "assign_guided_chain", "assign_guided_nearest"]
 
 
 @pytest.fixture(scope="module")
