@@ -6,7 +6,7 @@ import pytest
 from sharedclust import catalog
 from sharedclust.sources import tables
 
-GUIDED = ["assign_guided_allguides", "assign_guided_chain", "assign_guided_nearest", "assign_guided_bounds", "assign_guided_intra"]
+GUIDED = ["assign_guided_allguides", "assign_guided_chain", "assign_guided_nearest", "assign_guided_bounds", "assign_guided_intra", "assign_guided_subset"]
 
 
 @pytest.fixture(scope="module")
