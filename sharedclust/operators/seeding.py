@@ -108,30 +108,46 @@ def plus_plus(points: DataFrame, k: int, attributes: Sequence[str], seed: int =
     return chosen
 
 
-def plus_plus_group(points: DataFrame, specs: dict[str, tuple[int, Sequence[str], int]], fraction: float | None = None) -> dict[str, np.ndarray]:
-    """k-means++ of several tasks at once: one pass over the sample advances each task by a row. specs: name -> (k, attributes, seed)."""
-    union = list(dict.fromkeys(a for _, attributes, _ in specs.values() for a in attributes))
-    sample = _bounded(points, union, 0, fraction)
-    chosen = random_rows_group(sample, {n: (1, a, s) for n, (_, a, s) in specs.items()})
+def _races(rows: DataFrame, specs: dict[str, tuple[int, Sequence[str], int]]) -> dict[str, np.ndarray]:
+    """k-means++ of all tasks, a row of each a pass. specs: name -> (k, attributes, seed).
+
+    The draw is an exponential race, so a pass is one least value, the first by the bare hash. Copies of a row tie with it,
+    so `rows` need not be distinct; nothing is shuffled but the winners of the partitions.
+    """
+    chosen = {n: np.zeros((0, len(a))) for n, (_, a, _) in specs.items()}
+    open_ = [n for n in specs if specs[n][0] > 0]
     step = 0
-    while True:
-        step += 1
-        open_ = [n for n, (k, _, _) in specs.items() if 0 < len(chosen[n]) < k]
-        if not open_:
-            sample.unpersist()
-            return chosen
-        draws = []
+    while open_:
+        races = {}
         for n in open_:
             _, a, s = specs[n]
-            d = _distance(a, chosen[n])
-            race = F.when(d > 0, -F.ln(_uniform(a, s + step)) / F.when(d > 0, d))
-            draws.append(F.min_by(F.struct(*a), F.when(race.isNotNull(), F.struct(race, *a))).alias(n))
-        row = sample.agg(*draws).first()
-        for n in open_:
-            if row[n] is None:
-                specs = specs | {n: (len(chosen[n]), *specs[n][1:])}
+            if step:
+                d = _distance(a, chosen[n])
+                races[n] = F.when(d > 0, -F.ln(_uniform(a, s + step)) / F.when(d > 0, d))
             else:
-                chosen[n] = np.vstack([chosen[n], [float(v) for v in row[n]]])
+                races[n] = row_hash(a, s)
+        # In a column first, as the least value would work each out twice.
+        run = rows.withColumns({f"race{i}": races[n] for i, n in enumerate(open_)})
+        least = [F.min(F.when(F.col(f"race{i}").isNotNull(), F.struct(f"race{i}", *specs[n][1]))).alias(f"x{i}") for i, n in enumerate(open_)]
+        found = dict(zip(open_, run.agg(*least).first(), strict=True))
+        for n in open_:
+            if found[n] is not None:
+                chosen[n] = np.vstack([chosen[n], [float(v) for v in found[n][1:]]])
+        open_ = [n for n in open_ if found[n] is not None and len(chosen[n]) < specs[n][0]]
+        step += 1
+    return chosen
+
+
+def plus_plus_group(points: DataFrame, specs: dict[str, tuple[int, Sequence[str], int]], fraction: float | None = None) -> dict[str, np.ndarray]:
+    """k-means++ of several tasks at once: one pass over the points, or the sample, advances each task by a row. specs: name -> (k, attributes, seed)."""
+    union = list(dict.fromkeys(a for _, attributes, _ in specs.values() for a in attributes))
+    if fraction is None:
+        return _races(points.select(*union), specs)
+    sample = _bounded(points, union, 0, fraction)
+    try:
+        return _races(sample, specs)
+    finally:
+        sample.unpersist()
 
 
 def parallel(points: DataFrame, k: int, attributes: Sequence[str], seed: int = 0, rounds: int = 4, oversampling: float = 2.0) -> np.ndarray:

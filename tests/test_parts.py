@@ -4,9 +4,11 @@ import duckdb
 import pytest
 
 from sharedclust import catalog
+from sharedclust.operators import seeding
 from sharedclust.sources import tables
 
 GUIDED = ["assign_guided_allguides", "assign_guided_chain", "assign_guided_nearest", "assign_guided_bounds", "assign_guided_intra", "assign_guided_subset"]
+SEEDS = ["seed_group"]
 
 
 @pytest.fixture(scope="module")
@@ -32,3 +34,9 @@ def test_guided_sums_over_several_files(spark, parts, name):
         assert sorted(map(tuple, got.collect())) == wanted(parts, name)
     finally:
         spark.conf.unset("spark.sql.files.openCostInBytes")
+
+
+@pytest.mark.parametrize("name", SEEDS)
+def test_seeds_of_all_rows(spark, parts, monkeypatch, name):
+    monkeypatch.setattr(seeding, "SAMPLE_ROWS", 100, raising=False)  # where more rows than so many were sampled
+    assert sorted(map(tuple, catalog.QUERIES[name](spark, parts).collect())) == wanted(parts, name)
