@@ -90,24 +90,6 @@ def _bounded(points: DataFrame, attributes: Sequence[str], seed: int, fraction:
     return sample.select(*attributes).distinct().persist()
 
 
-def plus_plus(points: DataFrame, k: int, attributes: Sequence[str], seed: int = 0, fraction: float | None = None) -> np.ndarray:
-    """k-means++ on a hash sample: each next row with a chance in proportion to its squared distance.
-
-    The draw is an exponential race, so it is one pass with `min_by`; the k passes are over the sample.
-    """
-    sample = _bounded(points, attributes, seed, fraction)
-    chosen = random_rows(sample, 1, attributes, seed)
-    for i in range(1, k if len(chosen) else 0):
-        d = _distance(attributes, chosen)
-        race = -F.ln(_uniform(attributes, seed + i)) / d
-        row = sample.where(d > 0).agg(F.min_by(F.struct(*attributes), F.struct(race, *attributes)).alias("x")).first()["x"]
-        if row is None:
-            break
-        chosen = np.vstack([chosen, [float(v) for v in row]])
-    sample.unpersist()
-    return chosen
-
-
 def _races(rows: DataFrame, specs: dict[str, tuple[int, Sequence[str], int]]) -> dict[str, np.ndarray]:
     """k-means++ of all tasks, a row of each a pass. specs: name -> (k, attributes, seed).
 
@@ -138,6 +120,18 @@ def _races(rows: DataFrame, specs: dict[str, tuple[int, Sequence[str], int]]) ->
     return chosen
 
 
+def plus_plus(points: DataFrame, k: int, attributes: Sequence[str], seed: int = 0, fraction: float | None = None) -> np.ndarray:
+    """k-means++: each next row with a chance in proportion to its squared distance, in k passes over all points,
+    whatever their number, or over a hash sample if a fraction is named."""
+    if fraction is None:
+        return _races(points.select(*attributes), {"": (k, attributes, seed)})[""]
+    sample = _bounded(points, attributes, seed, fraction)
+    try:
+        return _races(sample, {"": (k, attributes, seed)})[""]
+    finally:
+        sample.unpersist()
+
+
 def plus_plus_group(points: DataFrame, specs: dict[str, tuple[int, Sequence[str], int]], fraction: float | None = None) -> dict[str, np.ndarray]:
     """k-means++ of several tasks at once: one pass over the points, or the sample, advances each task by a row. specs: name -> (k, attributes, seed)."""
     union = list(dict.fromkeys(a for _, attributes, _ in specs.values() for a in attributes))

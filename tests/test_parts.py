@@ -8,7 +8,7 @@ from sharedclust.operators import seeding
 from sharedclust.sources import tables
 
 GUIDED = ["assign_guided_allguides", "assign_guided_chain", "assign_guided_nearest", "assign_guided_bounds", "assign_guided_intra", "assign_guided_subset"]
-SEEDS = ["seed_group"]
+SEEDS = ["seed_group", "seed_plus_plus_k4"]
 
 
 @pytest.fixture(scope="module")
