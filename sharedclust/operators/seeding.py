@@ -8,9 +8,6 @@ import numpy as np
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-#: Rows, about, that k-means++ passes over k times: of more points it takes a sample of so many.
-SAMPLE_ROWS = 9_000_000
-
 
 def row_hash(attributes: Sequence[str], seed: int) -> Column:
     return F.md5(F.concat_ws("|", *[F.col(a).cast("string") for a in attributes], F.lit(str(seed))))
@@ -81,15 +78,6 @@ def _uniform(attributes: Sequence[str], seed: int) -> Column:
     return (F.conv(F.substring(row_hash(attributes, seed), 1, 8), 16, 10).cast("double") + 0.5) / F.lit(float(1 << 32))
 
 
-def _bounded(points: DataFrame, attributes: Sequence[str], seed: int, fraction: float | None) -> DataFrame:
-    """The distinct rows of a hash sample, kept in memory: of `fraction`, or else of about SAMPLE_ROWS rows at most."""
-    if fraction is None:
-        rows = points.count()
-        fraction = 1.0 if rows <= SAMPLE_ROWS else SAMPLE_ROWS / rows
-    sample = hash_sample(points, attributes, fraction, seed) if fraction < 1 else points
-    return sample.select(*attributes).distinct().persist()
-
-
 def _races(rows: DataFrame, specs: dict[str, tuple[int, Sequence[str], int]]) -> dict[str, np.ndarray]:
     """k-means++ of all tasks, a row of each a pass. specs: name -> (k, attributes, seed).
 
@@ -120,28 +108,27 @@ def _races(rows: DataFrame, specs: dict[str, tuple[int, Sequence[str], int]]) ->
     return chosen
 
 
-def plus_plus(points: DataFrame, k: int, attributes: Sequence[str], seed: int = 0, fraction: float | None = None) -> np.ndarray:
-    """k-means++: each next row with a chance in proportion to its squared distance, in k passes over all points,
-    whatever their number, or over a hash sample if a fraction is named."""
-    if fraction is None:
-        return _races(points.select(*attributes), {"": (k, attributes, seed)})[""]
-    sample = _bounded(points, attributes, seed, fraction)
+def _of_all_or_sample(points: DataFrame, specs: dict[str, tuple[int, Sequence[str], int]], attributes: Sequence[str], seed: int, fraction: float | None) -> dict[str, np.ndarray]:
+    """`_races` over all points, or over the distinct rows of a hash sample, which are kept in memory, if a fraction is named."""
+    if fraction is None or fraction >= 1:
+        return _races(points.select(*attributes), specs)
+    sample = hash_sample(points, attributes, fraction, seed).select(*attributes).distinct().persist()
     try:
-        return _races(sample, {"": (k, attributes, seed)})[""]
+        return _races(sample, specs)
     finally:
         sample.unpersist()
 
 
+def plus_plus(points: DataFrame, k: int, attributes: Sequence[str], seed: int = 0, fraction: float | None = None) -> np.ndarray:
+    """k-means++: each next row with a chance in proportion to its squared distance, in k passes over all points,
+    whatever their number, or over a hash sample if a fraction is named."""
+    return _of_all_or_sample(points, {"": (k, attributes, seed)}, attributes, seed, fraction)[""]
+
+
 def plus_plus_group(points: DataFrame, specs: dict[str, tuple[int, Sequence[str], int]], fraction: float | None = None) -> dict[str, np.ndarray]:
     """k-means++ of several tasks at once: one pass over the points, or the sample, advances each task by a row. specs: name -> (k, attributes, seed)."""
     union = list(dict.fromkeys(a for _, attributes, _ in specs.values() for a in attributes))
-    if fraction is None:
-        return _races(points.select(*union), specs)
-    sample = _bounded(points, union, 0, fraction)
-    try:
-        return _races(sample, specs)
-    finally:
-        sample.unpersist()
+    return _of_all_or_sample(points, specs, union, 0, fraction)
 
 
 def parallel(points: DataFrame, k: int, attributes: Sequence[str], seed: int = 0, rounds: int = 4, oversampling: float = 2.0) -> np.ndarray:

@@ -42,3 +42,17 @@ def test_group_draws_from_all_rows(df):
     for n, (k, a, s) in specs.items():
         assert found[n].tolist() == brute(ROWS, k, [int(x[1]) for x in a], s).tolist()
     assert [len(x) for x in seeding.plus_plus_group(df.limit(0), specs).values()] == [0, 0, 0]
+
+
+def test_one_task_draws_from_all_rows(df):
+    for k, a, s in ((5, ("g0", "g1", "g2"), 2), (3, ("g2",), 7)):
+        assert seeding.plus_plus(df, k, a, s).tolist() == brute(ROWS, k, [int(x[1]) for x in a], s).tolist()
+    assert len(seeding.plus_plus(df.limit(0), 3, ("g0",), 1)) == 0
+
+
+def test_only_a_named_fraction_samples(df):
+    a, fraction, seed = ("g0", "g1", "g2"), 0.5, 3
+    half = [r for r in ROWS if int(hashlib.md5("|".join(map(str, (*r, seed))).encode()).hexdigest()[:8], 16) < int(fraction * 2**32)]
+    assert 100 < len(half) < 200
+    assert seeding.plus_plus(df, 4, a, seed, fraction).tolist() == brute(half, 4, (0, 1, 2), seed).tolist()
+    assert seeding.plus_plus(df, 4, a, seed, 1.0).tolist() == brute(ROWS, 4, (0, 1, 2), seed).tolist()
