@@ -15,10 +15,13 @@ from .metrics import lengths, require_metric
 
 #: Rounding must never discard the winner.
 SLACK = 2.0**-40
+#: What rounding adds to a length at most, as a share of it. A gap has it from lengths that may be far above the limit.
+ROUNDING = 2.0**-44
 
 
-def widened(limit: np.ndarray) -> np.ndarray:
-    return limit * (1 + SLACK) + SLACK
+def widened(limit: np.ndarray, longest: float | np.ndarray = 0.0) -> np.ndarray:
+    """The limit with room for its own rounding and for that of the lengths, up to `longest`, whose difference it bounds."""
+    return limit * (1 + SLACK) + SLACK + longest * ROUNDING
 
 
 @dataclass(frozen=True)
@@ -39,6 +42,10 @@ class GuideTable:
             out[here] = np.searchsorted(self.gap[i], limit[here], "right")
         return out
 
+    @property
+    def longest(self) -> float:
+        return float(self.across.max(initial=0.0))
+
     @property
     def by_centroid(self) -> np.ndarray:
         """The gap of each follower centroid, in the follower's own numbering."""
@@ -50,7 +57,7 @@ class GuideTable:
 def build(anchors: np.ndarray, followers: np.ndarray, metric: str = "euclidean") -> GuideTable:
     require_metric(metric)
     across = lengths(metric, anchors, followers)
-    gap = across - across.min(axis=1, keepdims=True)
+    gap = across - across.min(axis=1, keepdims=True, initial=np.inf)  # without points there are no centroids
     order = np.argsort(gap, axis=1, kind="stable")
     return GuideTable(order, np.take_along_axis(gap, order, axis=1), across, lengths(metric, followers, followers))
 
@@ -97,11 +104,11 @@ def surviving(kind: str, tables: dict[str, GuideTable], name: str, radii: np.nda
     table = tables[name]
     at = np.arange(len(anchor))
     if kind == "nearest":
-        return table.by_centroid[anchor] <= widened(2 * radii[at, anchor])[:, None]
+        return table.by_centroid[anchor] <= widened(2 * radii[at, anchor], table.longest)[:, None]
     if kind == "all":
         gaps, out = table.by_centroid, np.ones((len(anchor), table.gap.shape[1]), bool)
         for i in range(radii.shape[1]):
-            out &= gaps[i][None, :] <= widened(2 * radii[:, i])[:, None]
+            out &= gaps[i][None, :] <= widened(2 * radii[:, i], table.longest)[:, None]
         return out
     if kind == "bounds":
         low = np.zeros((len(anchor), table.across.shape[1]))

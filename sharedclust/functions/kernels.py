@@ -70,15 +70,16 @@ def guided_block(x: np.ndarray, c: np.ndarray, table: G.GuideTable, anchor: np.n
     product = metric in ("euclidean", "squared_euclidean")
     out, counts = np.empty(len(x), np.int64), np.empty(len(x), np.int64)
     order = np.argsort(anchor.astype(np.uint16), kind="stable")  # a radix sort
-    sorted_x, limit = x[order], G.widened(2 * radius[order])
+    sorted_x, limit = x[order], 2 * radius[order]
     norm = np.einsum("ij,ij->i", c, c)
     found, seen = np.empty(len(x), np.int64), np.empty(len(x), np.int64)
     edge = np.searchsorted(anchor[order], np.arange(len(table.gap) + 1))
     for a in np.flatnonzero(np.diff(edge)):
         lo, hi = edge[a], edge[a + 1]
-        numbers, need = table.order[a], np.searchsorted(table.gap[a], limit[lo:hi], "right")
-        seen[lo:hi] = need
-        places, norms = c[numbers], norm[numbers]
+        numbers, places, norms = table.order[a], c[table.order[a]], norm[table.order[a]]
+        seen[lo:hi] = np.searchsorted(table.gap[a], G.widened(limit[lo:hi]), "right")
+        # What rounding may have put beyond the limit is searched too, though the rule does not count it.
+        need = np.searchsorted(table.gap[a], G.widened(limit[lo:hi], table.longest), "right")
         for part, n in _slices(need):
             points = sorted_x[lo:hi] if part is None else sorted_x[lo:hi][part]
             if product:

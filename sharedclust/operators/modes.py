@@ -315,13 +315,13 @@ def assign_block(x: np.ndarray, spec: _Spec) -> tuple[dict[int, np.ndarray], dic
             else:
                 radius = form.length(_to_own(mine, inner, p, form))
             if kind == "chain":
-                mask = table.by_centroid[p] <= G.widened(2 * radius)[:, None]
+                mask = table.by_centroid[p] <= G.widened(2 * radius, table.longest)[:, None]
                 for j in cluster:
                     if (j, i) in spec.chain:
                         # A follower that has its clusters already guides the next one as an anchor does.
                         other = x[:, spec.places[j]]
                         own = form.length(_to_own(other, spec.models[j], cluster[j], form))
-                        mask &= spec.chain[j, i].by_centroid[cluster[j]] <= G.widened(2 * own)[:, None]
+                        mask &= spec.chain[j, i].by_centroid[cluster[j]] <= G.widened(2 * own, spec.chain[j, i].longest)[:, None]
                 cluster[i], examined[i] = K.guided_masked(mine, c, mask, metric)
                 continue
             search = K.guided_block if kind == "nearest" else K.guided_sequential
