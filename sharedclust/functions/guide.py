@@ -116,5 +116,5 @@ def surviving(kind: str, tables: dict[str, GuideTable], name: str, radii: np.nda
         for i in range(radii.shape[1]):
             low = np.maximum(low, np.abs(table.across[i][None, :] - radii[:, i, None]))
             best = np.minimum(best, table.across[i].min() + radii[:, i])
-        return low <= widened(best)[:, None]
+        return low <= widened(best, table.longest + radii.max(axis=1))[:, None]
     raise ValueError(f"unknown guide {kind}")

@@ -9,7 +9,9 @@ from sharedclust import catalog
 
 #: Grid places on the diagonal: 524295 has two nearest of the eight seeds, one on each side, so far off that the rounding of their lengths exceeds its radius's.
 BOTH_SIDES = [0, 14258, 75277, 262658, 269704, 524288, 524295, 524298, 524300, 778872, 785918, 973299, 1034318, 1048576]
-LINES = [("assign_guided_nearest", BOTH_SIDES), ("assign_guided_allguides", BOTH_SIDES), ("assign_guided_chain", BOTH_SIDES)]
+#: A crowd in a corner, and one far point whose lengths to the crowd round by more than the least distances in it allow for.
+CORNER = [*range(0, 84, 7), 1048576]
+LINES = [("assign_guided_nearest", BOTH_SIDES), ("assign_guided_allguides", BOTH_SIDES), ("assign_guided_chain", BOTH_SIDES), ("assign_guided_bounds", CORNER)]
 
 
 def lineitem(spark, folder, places):
