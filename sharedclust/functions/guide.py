@@ -35,7 +35,7 @@ class GuideTable:
 
     def counts(self, anchor: np.ndarray, radius: np.ndarray) -> np.ndarray:
         """Survivors of each point: the prefix of its anchor's order within the limit."""
-        limit = widened(2 * radius)
+        limit = widened(2 * radius, self.longest)
         out = np.empty(len(anchor), np.int64)
         for i in np.unique(anchor):
             here = anchor == i

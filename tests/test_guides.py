@@ -11,7 +11,7 @@ from sharedclust import catalog
 BOTH_SIDES = [0, 14258, 75277, 262658, 269704, 524288, 524295, 524298, 524300, 778872, 785918, 973299, 1034318, 1048576]
 #: A crowd in a corner, and one far point whose lengths to the crowd round by more than the least distances in it allow for.
 CORNER = [*range(0, 84, 7), 1048576]
-LINES = [("assign_guided_nearest", BOTH_SIDES), ("assign_guided_allguides", BOTH_SIDES), ("assign_guided_chain", BOTH_SIDES), ("assign_guided_bounds", CORNER)]
+LINES = [("assign_guided_nearest", BOTH_SIDES), ("assign_guided_allguides", BOTH_SIDES), ("assign_guided_chain", BOTH_SIDES), ("assign_guided_bounds", CORNER), ("assign_guided_intra", BOTH_SIDES)]
 
 
 def lineitem(spark, folder, places):
