@@ -6,6 +6,7 @@ import math
 import numpy as np
 import pytest
 
+from sharedclust import catalog
 from sharedclust.operators import seeding
 
 ROWS = [(i * 7919 % 1000, i % 6, i * i % 97) for i in range(300)]
@@ -56,3 +57,9 @@ def test_only_a_named_fraction_samples(df):
     assert 100 < len(half) < 200
     assert seeding.plus_plus(df, 4, a, seed, fraction).tolist() == brute(half, 4, (0, 1, 2), seed).tolist()
     assert seeding.plus_plus(df, 4, a, seed, 1.0).tolist() == brute(ROWS, 4, (0, 1, 2), seed).tolist()
+
+
+def test_group_of_an_empty_table(spark, sf, tmp_path):
+    spark.read.parquet(f"{sf}/lineitem.parquet").limit(0).write.parquet(f"{tmp_path}/lineitem.parquet")
+    got = catalog.QUERIES["seed_group"](spark, str(tmp_path))  # the SQL has no rows either
+    assert got.columns == ["task", "cluster", "c0", "c1", "c2"] and got.collect() == []
